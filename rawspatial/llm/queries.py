@@ -59,3 +59,10 @@ def op10_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import quality
 
     return quality.measure(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+@query
+def op1_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import substring
+
+    return substring.digests(table(spark, sf_dir, "documents"))
