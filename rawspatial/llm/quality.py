@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from . import chain, common
 
-SAMPLE = 3000
+SAMPLE = 2000
 MIN_WORDS, REPEAT_PERCENT, CONTENT_SHARE = 50, 50, 0.5
 SYMBOLS = b"#*$%&|<>"
 _WHITE, _SYMBOL, _DIGIT, _UPPER, _LOWER, _END, _COMMA, _MORE = (1 << i for i in range(8))
@@ -133,11 +133,16 @@ def fit(texts: list[bytes | None], good: list[int]) -> Model:
     return Model(weights, trans)
 
 
+def sampled(labels: DataFrame, column: str, sample: int) -> DataFrame:
+    """doc_id and label of at most `sample` labelled ids, those of least hash; ids whose labels differ are left out."""
+    known = labels.where(f"doc_id is not null and {column} is not null").groupBy("doc_id").agg(F.min(column).alias("_label"), F.max(column).alias("_high")).where("_label = _high")
+    return known.select(F.col("doc_id").cast("bigint").alias("doc_id"), "_label").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
+
+
 def fit_on(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
-    """Fits on at most `sample` labelled documents, those of least hash; labels of one document that differ cancel it."""
-    known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("_low"), F.max("quality").alias("_high")).where("_low = _high")
-    picked = docs.select("doc_id", "text").join(known, "doc_id").select("doc_id", "text", "_low")
-    rows = picked.orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("text")).limit(sample).collect()
+    """Fits on the documents of at most `sample` labelled ids; only those ids' texts leave the scan."""
+    picked = docs.select("doc_id", "text").join(F.broadcast(sampled(labels, "quality", sample)), "doc_id")
+    rows = sorted(picked.collect(), key=lambda r: (r[0], r[1] or ""))
     return fit([(r[1] or "").encode() for r in rows], [int(r[2] > 0) for r in rows])
 
 
