@@ -66,3 +66,10 @@ def op1_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import substring
 
     return substring.digests(table(spark, sf_dir, "documents"))
+
+
+@query
+def op8_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import neardup
+
+    return neardup.digests(table(spark, sf_dir, "documents"))
