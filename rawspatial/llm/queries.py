@@ -73,3 +73,17 @@ def op8_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import neardup
 
     return neardup.digests(table(spark, sf_dir, "documents"))
+
+
+@query
+def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import language
+
+    return language.predict(table(spark, sf_dir, "documents"))
+
+
+@query
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import toxicity
+
+    return toxicity.predict(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
