@@ -56,6 +56,8 @@ def sketch(df: DataFrame, keys_of, shape: Shape, text: str | None = None) -> Dat
                 held, size = [], 0
         if size:
             yield common.as_batch(partial_counts(np.concatenate(held), shape), schema)
+            held = []
+        common.trim()
 
     return df.mapInArrow(run, _SCHEMA)
 

@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
+import uuid
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -27,14 +30,29 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+_FOLDERS: dict[str, str] = {}
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """Cuts the lineage with a reliable checkpoint in the folder that the session names."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(
-            sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-")
-        )
-    return df.checkpoint()
+    """Cuts the lineage: writes a table into the shared folder that the session names, and reads it again.
+
+    A written table survives lost executors, is read in packed partitions and tells the planner its size.
+    """
+    spark = df.sparkSession
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not root:
+        app = spark.sparkContext.applicationId
+        root = _FOLDERS.setdefault(app, _FOLDERS.get(app) or tempfile.mkdtemp(prefix="tables-"))
+    path = f"{root.rstrip('/')}/tables/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def trim() -> None:
+    """Gives memory that a task has freed back to the system, since workers live on."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
 def crc_of_id(column: str = "doc_id"):
@@ -65,12 +83,13 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
                 yield batch.slice(int(a), int(b - a))
 
 
-def map_arrow(df: DataFrame, work: Callable, schema: str, text: str = "text") -> DataFrame:
+def map_arrow(df: DataFrame, work: Callable, schema: str, text: str = "text", most: int = SLICE_BYTES) -> DataFrame:
     """Narrow Arrow map: work(record batch slice) -> dict of columns or record batch."""
 
     def run(batches):
-        for part in slices(batches, text):
+        for part in slices(batches, text, most):
             yield as_batch(work(part), schema_of)
+        trim()
 
     schema_of = arrow_schema(schema)
     return df.mapInArrow(run, schema)

@@ -6,10 +6,12 @@ a band of their MinHash samples agrees; the chance to miss a pair at the thresho
 which two sketches differ estimate their similarity, and candidate pairs estimated far below the
 threshold (`MARGIN`, over seven standard errors) go. The rest are confirmed on the full sets.
 
-Pairs inside a bucket are never all written out: first each member meets the bucket's least member;
-then members that are still outside their bucket's main component meet their best partners in
-other components, in ever larger numbers, until no candidate pair between components is left. Large
-buckets are dealt out in chunks.
+Pairs inside a bucket are never all written out. First each member meets the bucket's least member.
+What is then still apart within a bucket is compared by odd sketches of the whole sets, whose parity
+bits give the number of elements that two sets do not share almost exactly. Members outside their
+bucket's main component meet their best partners (`FAN`) in other components, which joins most of
+them; for the rest every pair that the sketches leave possible (seven standard errors) is confirmed.
+Large buckets are dealt out in chunks.
 
 Empty or null texts have empty sets and no links. A null id is linked with nothing and kept. Rows of
 equal id are one node. Extra columns pass through `keep`.
@@ -28,8 +30,8 @@ from .components import components
 
 SHINGLE, PERCENT = 5, 80
 BANDS, ROWS, SKETCH_BITS, MARGIN = 32, 4, 512, 0.25
-CHUNK = 4096
-FANS = (4, 64, 1 << 40)
+FINE_BITS, ERRORS = 4096, 7
+CHUNK, FAN = 4096, 2
 _A = np.random.default_rng(20).integers(0, 1 << 63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
@@ -80,17 +82,29 @@ def signatures(docs: DataFrame, size: int, bands: int = BANDS, rows: int = ROWS,
             "bands": lists(band), "sketch": lists(odd),
         }
 
-    return common.map_arrow(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text"), work, _SIGNED)
+    return common.map_arrow(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text"), work, _SIGNED, most=1 << 20)
 
 
 def estimate(differ, samples: int, bits: int):
     """Similarity from the number of differing bits, for columns or arrays."""
     if isinstance(differ, np.ndarray):
-        inside = np.maximum(1 - 2 * differ / bits, 1e-9)
-        return 1 + bits / (4 * samples) * np.log(inside)
+        return 1 + bits / (4 * samples) * np.log(np.maximum(1 - 2 * differ / bits, 1e-9))
     return 1 + bits / (4 * samples) * F.log(F.greatest(1 - 2 * differ / bits, F.lit(1e-9)))
 
 
+def unshared(differ: np.ndarray, bits: int) -> np.ndarray:
+    """Estimated number of elements in just one of two sets, from the differing bits of their sketches."""
+    return -bits / 2 * np.log(np.maximum(1 - 2 * differ / bits, 1e-9))
+
+
+def most_unshared(total: np.ndarray, percent: int, bits: int) -> np.ndarray:
+    """The largest estimate that still allows the threshold, for sets of `total` elements together."""
+    limit = total * (100 - percent) / (100 + percent)
+    fade = np.exp(-4 * limit / bits)
+    variance = np.maximum(bits / 4 * (1 - fade) - limit * fade, 0)
+    return limit + 1 + ERRORS * np.sqrt(variance) / np.sqrt(fade)
+
+
 def _likely(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) whose sizes allow the threshold and whose sketches do not speak against it."""
     left = reps.select(F.col("rep").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
@@ -115,6 +129,7 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
             part = part.filter(pa.array(likely))
             sets = shingle_sets(common.binary_list(part.column("text")), size)
             yield common.as_batch({"rep": part.column("doc_id"), "set": [s.tobytes() for s in sets]}, schema)
+        common.trim()
 
     rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
     return rows.mapInArrow(run, "rep bigint, set binary").join(wanted, "rep", "left_semi")
@@ -135,41 +150,67 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                 keep.append(100 * shared >= percent * (len(x) + len(y) - shared))
             part = b.filter(pa.array(keep, pa.bool_()))
             yield pa.RecordBatch.from_arrays([part.column("a"), part.column("b")], schema=schema)
+        common.trim()
 
     return both.select("a", "b", "sa", "sb").mapInArrow(run, "u bigint, v bigint")
 
 
-def _partners(members: DataFrame, labels: DataFrame, reps: DataFrame, percent: int, fan: int) -> DataFrame:
-    """Candidate pairs (a, b, more) between components that share a bucket, the best `fan` of each outsider."""
+def _fine(sets: DataFrame, wanted: DataFrame) -> DataFrame:
+    """rep, n and the odd sketch of the whole set, of wanted sets."""
+    ddl = "rep bigint, n bigint, sketch array<bigint>"
+    schema = common.arrow_schema(ddl)
+
+    def run(batches):
+        for b in batches:
+            out, sizes = [], []
+            for blob in common.binary_list(b.column("set")):
+                values = np.frombuffer(blob, np.uint64)
+                flips = np.bincount((common.mix(values ^ np.uint64(3)) % np.uint64(FINE_BITS)).astype(np.int64), minlength=FINE_BITS) & 1
+                out.append(np.packbits(flips.astype(np.uint8), bitorder="little").view(np.int64).tolist())
+                sizes.append(len(values))
+            yield common.as_batch({"rep": b.column("rep"), "n": sizes, "sketch": out}, schema)
+        common.trim()
+
+    return sets.join(wanted, "rep", "left_semi").mapInArrow(run, ddl)
+
+
+def _apart(members: DataFrame, labels: DataFrame) -> DataFrame:
+    """key, size, main, rep, label of the buckets that hold more than one component."""
     named = members.join(labels, members.rep == labels.node, "left").select("key", "rep", F.coalesce("label", "rep").alias("label"))
-    mixed = named.groupBy("key").agg(F.min("label").alias("_low"), F.max("label").alias("_high"), F.count("*").alias("size")).where("_low < _high")
-    sizes = named.join(mixed.select("key"), "key", "left_semi").groupBy("key", "label").agg(F.count("*").alias("_n"))
-    main = sizes.groupBy("key").agg(F.max(F.struct("_n", "label")).alias("_main"))
-    inside = named.join(mixed.select("key", "size"), "key").join(main.select("key", F.col("_main.label").alias("_main")), "key")
-    full = inside.join(reps.select("rep", "n", "sketch"), "rep")
+    sizes = named.groupBy("key", "label").agg(F.count("*").alias("_n"))
+    mixed = sizes.groupBy("key").agg(F.sum("_n").alias("size"), F.count("*").alias("_labels"), F.max(F.struct("_n", "label")).alias("_main")).where("_labels > 1")
+    return named.join(mixed.select("key", "size", F.col("_main.label").alias("main")), "key")
+
+
+def _partners(apart: DataFrame, sketches: DataFrame, percent: int, fan: int | None = None) -> DataFrame:
+    """Candidate pairs (a, b) between components that share a bucket: all, or the best `fan` of each outsider.
+
+    A pair that shares several buckets is looked at in that of its first common band alone.
+    """
+    full = apart.join(sketches.select("rep", "n", "sketch", "bands"), "rep")
     chunks = F.ceil(F.col("size") / CHUNK).cast("int")
-    own = full.select("key", F.pmod(F.xxhash64("rep"), chunks).cast("int").alias("chunk"), "rep", "label", "n", "sketch", F.lit(False).alias("asks"))
-    asks = full.where("label <> _main").select("key", F.explode(F.sequence(F.lit(0), chunks - 1)).alias("chunk"), "rep", "label", "n", "sketch", F.lit(True).alias("asks"))
-    least = percent / 100 - MARGIN
+    own = full.select("key", F.pmod(F.xxhash64("rep"), chunks).cast("int").alias("chunk"), "rep", "label", "n", "sketch", "bands", F.lit(False).alias("asks"))
+    asks = full.where("label <> main").select("key", F.explode(F.sequence(F.lit(0), chunks - 1)).alias("chunk"), "rep", "label", "n", "sketch", "bands", F.lit(True).alias("asks"))
 
     def meet(table: pa.Table) -> pa.Table:
         rep, label, n = (table.column(c).to_numpy() for c in ("rep", "label", "n"))
-        asks_ = table.column("asks").to_numpy()
-        sketch = np.array(table.column("sketch").to_pylist(), np.int64).view(np.uint64)
-        m, found = np.flatnonzero(~asks_), []
-        for q in np.flatnonzero(asks_):
-            differ = np.bitwise_count(sketch[m] ^ sketch[q]).sum(axis=1, dtype=np.int64)
-            guess = estimate(differ, BANDS * ROWS, SKETCH_BITS)
-            fine = (label[m] != label[q]) & (guess >= least) & (100 * np.minimum(n[m], n[q]) >= percent * np.maximum(n[m], n[q]))
-            order = np.flatnonzero(fine)
-            order = order[np.argsort(-guess[order], kind="stable")]
-            more = len(order) > fan
-            found += [(min(rep[q], rep[m[i]]), max(rep[q], rep[m[i]]), more) for i in order[:fan]]
-        columns = list(zip(*found, strict=True)) if found else [(), (), ()]
-        return pa.table({"a": pa.array(columns[0], pa.int64()), "b": pa.array(columns[1], pa.int64()), "more": pa.array(columns[2], pa.bool_())})
-
-    pairs = own.unionByName(asks).groupBy("key", "chunk").applyInArrow(meet, "a bigint, b bigint, more boolean")
-    return pairs.groupBy("a", "b").agg(F.max("more").alias("more"))
+        asking = table.column("asks").to_numpy()
+        sketch, bands = (np.concatenate([c.flatten().to_numpy() for c in table.column(x).chunks]).reshape(len(rep), -1) for x in ("sketch", "bands"))
+        sketch, key = sketch.view(np.uint64), table.column("key")[0].as_py()
+        m, found = np.flatnonzero(~asking), []
+        for q in np.flatnonzero(asking):
+            at = m[(label[m] != label[q]) & (100 * np.minimum(n[m], n[q]) >= percent * np.maximum(n[m], n[q]))]
+            apart_by, total = unshared(np.bitwise_count(sketch[at] ^ sketch[q]).sum(axis=1, dtype=np.int64), FINE_BITS), n[at] + n[q]
+            order = np.flatnonzero(apart_by <= most_unshared(total, percent, FINE_BITS))
+            first = (bands[at[order]] == bands[q]).argmax(axis=1)
+            order = order[bands[q][first] == key]
+            if fan is not None and len(order) > fan:
+                order = order[np.argsort((apart_by / total)[order], kind="stable")[:fan]]
+            found.append(np.stack([np.minimum(rep[q], rep[at[order]]), np.maximum(rep[q], rep[at[order]])]))
+        pairs = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
+        return pa.table({"a": pa.array(pairs[0], pa.int64()), "b": pa.array(pairs[1], pa.int64())})
+
+    return own.unionByName(asks).groupBy("key", "chunk").applyInArrow(meet, "a bigint, b bigint").distinct()
 
 
 def labelled(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -186,19 +227,19 @@ def labelled(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> Da
     sets = cut(_sets_of(docs, members.select("rep").distinct(), size).dropDuplicates(["rep"]))
     tried = cut(pairs)
     links = cut(_confirmed(tried, sets, percent))
-    repeated = alive.groupBy("doc_id").agg(F.countDistinct("k1", "k2", "n").alias("_n")).where("_n > 1").select("doc_id")
-    bridges = alive.join(repeated, "doc_id", "left_semi").join(classes.select("k1", "k2", "n", "rep"), ["k1", "k2", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
+    repeated = alive.groupBy("doc_id").agg(F.min(F.struct("k1", "k2", "n")).alias("_a"), F.max(F.struct("k1", "k2", "n")).alias("_z")).where("_a <> _z").select("doc_id")
+    bridges = cut(alive.join(repeated, "doc_id", "left_semi").join(classes.select("k1", "k2", "n", "rep"), ["k1", "k2", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v")))
     links = links.unionByName(bridges)
+    inside = members.select("key", "rep")
+    labels = components(links)
+    apart = cut(_apart(inside, labels))
+    fine = cut(_fine(sets, apart.select("rep").distinct()).join(classes.select("rep", "bands"), "rep"))
+    found = cut(_partners(apart, fine, percent, FAN).join(tried, ["a", "b"], "left_anti"))
+    links = cut(links.unionByName(_confirmed(found, sets, percent)))
     labels = components(links)
-    for fan in FANS:
-        found = cut(_partners(members.select("key", "rep"), labels, reps, percent, fan).join(tried.withColumn("_t", F.lit(1)), ["a", "b"], "left_anti"))
-        count, more = found.agg(F.count("*"), F.coalesce(F.max("more"), F.lit(False))).first()
-        if count:
-            links = cut(links.unionByName(_confirmed(found.select("a", "b"), sets, percent)))
-            tried = tried.unionByName(found.select("a", "b"))
-            labels = components(links)
-        if not more:
-            break
+    tried = tried.unionByName(found)
+    found = cut(_partners(cut(_apart(inside, labels)), fine, percent).join(tried, ["a", "b"], "left_anti"))
+    labels = components(links.unionByName(_confirmed(found, sets, percent)))
     many = classes.where("rep < _last").select("k1", "k2", "n", "rep")
     placed = signed.select("doc_id", "n", "k1", "k2").join(many, ["k1", "k2", "n"], "left")
     placed = placed.withColumn("_rep", F.when(F.col("n") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id")))

@@ -135,6 +135,8 @@ def candidates(docs: DataFrame, bits, shape: bitmap.Shape, length: int, gram: in
                 held, size = [], 0
         if held:
             yield _settle(held)
+            held = []
+        common.trim()
 
     rows = docs.where("doc_id is not null").select("doc_id", "text", F.xxhash64("text").alias("text_key"))
     return rows.mapInArrow(run, _CANDIDATE)

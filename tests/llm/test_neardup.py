@@ -33,10 +33,11 @@ def brute(docs):
     return sorted((d, len(s), find(d), find(d) == d) for (d, _), s in zip(docs, sets))
 
 
-def test_brute_force(spark, monkeypatch):
+@pytest.mark.parametrize(("seed", "fan"), [(11, 1), (12, 2)])
+def test_brute_force(spark, monkeypatch, seed, fan):
     monkeypatch.setattr(neardup, "CHUNK", 8)
-    monkeypatch.setattr(neardup, "FANS", (1, 2, 1 << 40))
-    random.seed(11)
+    monkeypatch.setattr(neardup, "FAN", fan)
+    random.seed(seed)
     vocabulary = [f"w{i}" for i in range(400)]
     docs, i = [], 0
     for _ in range(6):
@@ -96,3 +97,15 @@ def test_components(spark):
     want = {x: find(x) for x in root if any(find(y) == find(x) and y != x for y in root)}
     got = {r.node: r.label for r in components(spark.createDataFrame(links, "u bigint, v bigint")).collect()}
     assert got == want
+
+
+def test_whole_set_sketch_bounds():
+    rng = np.random.default_rng(9)
+    bits = neardup.FINE_BITS
+    for size in (5, 40, 150, 2000, 20000):
+        for _ in range(60):
+            shared = int(size * 0.8)
+            extra = size - shared
+            places = rng.integers(0, bits, extra)
+            differ = np.array([(np.bincount(places, minlength=bits) & 1).sum()])
+            assert neardup.unshared(differ, bits)[0] <= neardup.most_unshared(np.array([2 * shared + extra]), 80, bits)[0]
