@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import re
 
 from pyspark.sql import functions as F
 
@@ -46,8 +47,12 @@ REFS = [(1, (-45000, -30000, 0, 0)), (2, (0, 0, 45000, 30000)), (3, (-10000, -10
 
 def _box_hits(k: int, b) -> str:
     x0, y0, x1, y1 = b
-    inner = hits_sql(((x0, y0), (x1, y0), (x1, y1), (x0, y1)))
-    return inner.replace("ref(", f"ref{k}(").replace("ref.", f"ref{k}.").replace(", ref", f", ref{k}").replace("hits AS", f"hits{k} AS")
+    return numbered(hits_sql(((x0, y0), (x1, y0), (x1, y1), (x0, y1))), k)
+
+
+def numbered(text: str, k: int) -> str:
+    """The pieces ref and hits under numbered names."""
+    return re.sub(r"\bhits\b", f"hits{k}", re.sub(r"\bref\b", f"ref{k}", text))
 
 
 @query("q_containment_set", with_(G1, *[_box_hits(k, b) for k, b in REFS]) + " " + " UNION ALL ".join(f"SELECT CAST({k} AS BIGINT) AS ref_id, id FROM hits{k}" for k, _ in REFS))
@@ -131,7 +136,7 @@ for _method in ("spherical", "andoyer"):
             return HOW[how](carriers.polygons(spark, sf_dir), _growing(25), method, 1000.0)
 
 
-@query("q_filter_selectivity", with_(G1, *[hits_sql(_growing(s)).replace("ref(", f"ref{s}(").replace("ref.", f"ref{s}.").replace(", ref", f", ref{s}").replace("hits AS", f"hits{s} AS") for s in (1, 5, 25, 50, 100)]) + " " + " UNION ALL ".join(f"SELECT {s} AS percent, count(*) AS selected FROM hits{s}" for s in (1, 5, 25, 50, 100)))
+@query("q_filter_selectivity", with_(G1, *[numbered(hits_sql(_growing(s)), s) for s in (1, 5, 25, 50, 100)]) + " " + " UNION ALL ".join(f"SELECT {s} AS percent, count(*) AS selected FROM hits{s}" for s in (1, 5, 25, 50, 100)))
 def _(spark, sf_dir):
     g = carriers.polygons(spark, sf_dir)
     out = None
