@@ -250,6 +250,45 @@ def read(spark: SparkSession, path: str, mode: str = "resync", block_bytes: int
     return parse(how[mode](), props)
 
 
+def reparse(refs: DataFrame, root: str) -> DataFrame:
+    """refs (path, off, len, and any other columns) with data, the object's bytes, by seeks into the source files.
+
+    Rows should come in order of `off`. An object that many rows of a batch ask for is read once; the cache is
+    emptied after each batch, so memory stays bounded.
+    """
+    names = refs.columns
+
+    def run(batches):
+        from ..sources.rawblocks import _open
+
+        for b in batches:
+            held: dict[tuple, bytes] = {}
+            files: dict = {}
+            out = []
+            for key in zip(*(b.column(n).to_pylist() for n in ("path", "off", "len")), strict=True):
+                if key not in held:
+                    f = files.get(key[0]) or files.setdefault(key[0], _open(key[0], root))
+                    f.seek(key[1])
+                    held[key] = f.read(key[2])
+                out.append(held[key])
+            for f in files.values():
+                f.close()
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out, pa.binary())], names=[*names, "data"])
+
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in refs.schema)
+    return refs.mapInArrow(run, schema + ", data binary")
+
+
+def materialize(features: DataFrame, path: str, how: str = "none") -> DataFrame:
+    """For later passes. none: parse again; mbr: keep id, offset and box; compact: keep the shape too."""
+    if how == "none":
+        return features
+    columns = {"mbr": ["id", "path", "off", "len", C.st_envelope("ring").alias("mbr")], "compact": ["id", "path", "off", "len", C.st_envelope("ring").alias("mbr"), "ring"]}
+    kept = features.select(*columns[how])
+    kept.write.mode("overwrite").parquet(path)
+    return features.sparkSession.read.schema(kept.schema).parquet(path)
+
+
 def choose_mode(spark: SparkSession, path: str, block_bytes: int, head: int = 1 << 20) -> str:
     """Resync where the head of the first file shows uniform markers and objects well below a block, else speculate."""
     first = read_blocks(spark, path, head).limit(1).select("data").first()

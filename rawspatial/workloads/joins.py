@@ -7,12 +7,14 @@ from pyspark.sql import functions as F
 from .. import carriers
 from ..baselines import systems
 from ..carriers import G4_SQL as G4
+from ..formats import geojson
 from ..functions import columns as C
 from ..operators import gridjoin as G
 from ..operators import overlay
 from ..registry import query
-from .common import G1, meets, overlap_sql, pairs_sql, sides, toggles, with_
-from .spatial import COMBINED, JOIN_ALL, combined
+from ..sources.folders import folder
+from .common import G1, meets, overlap_sql, pairs_sql, read, sides, source, toggles, with_
+from .spatial import COMBINED, JOIN_ALL, T1, T2, combined
 
 VARIANTS = {
     "q_join": {}, "q_join_sort": {"dedup": "sort"}, "q_join_refpoint": {"dedup": "refpoint"}, "q_join_sweep": {"algo": "sweep"},
@@ -33,6 +35,30 @@ def _(spark, sf_dir):
     return G.grid_join(a, b, size=G.sampled_cell_size(a, share=0.1))
 
 
+@query("q_join_reread", JOIN_ALL)
+def _(spark, sf_dir):
+    """Boxes and offsets alone go through the join; geometry is read again from the raw text, ordered by offset."""
+    root = source(spark, sf_dir, "geojson")
+    kept = geojson.materialize(geojson.read(spark, root), folder(spark, sf_dir, "boxes-of-text"), "mbr")
+    t = kept.agg(F.max("id")).first()[0] // 2
+    a, b = kept.where(F.col("id") < t), kept.where(F.col("id") > t)
+    pairs = G.candidates(a.select("id", "mbr"), b.select("id", "mbr"))
+    for side, rows in (("a", a), ("b", b)):
+        seats = rows.select(F.col("id").alias(f"id_{side}"), "path", "off", "len")
+        found = pairs.join(seats, f"id_{side}").repartitionByRange("path", "off").sortWithinPartitions("path", "off")
+        read_ = geojson.reparse(found, root)
+        ring = F.from_json(F.get_json_object(F.col("data").cast("string"), "$.geometry.coordinates"), "array<array<array<double>>>")
+        pairs = read_.select(*pairs.columns, geojson._ring(F.get(ring, F.lit(0))).alias(f"ring_{side}"))
+    return G.refine(pairs).select("id_a", "id_b")
+
+
+@query("q_join_compact", JOIN_ALL)
+def _(spark, sf_dir):
+    """A compact copy, written in the first pass, serves the join."""
+    kept = geojson.materialize(read(spark, sf_dir, "geojson").select("id", "ring", F.lit("").alias("path"), F.lit(0).alias("off"), F.lit(0).alias("len")), folder(spark, sf_dir, "compact-copy"), "compact")
+    return G.grid_join(*sides(kept.select("id", "ring")))
+
+
 @query("baseline_nested_loop_join", JOIN_ALL)
 def _(spark, sf_dir):
     return systems.nested_loop_join(*sides(carriers.polygons(spark, sf_dir)))
@@ -45,8 +71,6 @@ def _(spark, sf_dir):
 
 @query("baseline_clustered_join", JOIN_ALL)
 def _(spark, sf_dir):
-    from ..sources.folders import folder
-
     loaded = systems.clustered_table(carriers.polygons(spark, sf_dir), folder(spark, sf_dir, "clustered-join"))
     return G.grid_join(*sides(loaded.select("id", "ring")))
 
@@ -91,6 +115,19 @@ def _(spark, sf_dir):
     return combined(carriers.polygons(spark, sf_dir))
 
 
+for _post in ("inline", "after"):
+
+    @query(f"q_combined_{_post}", COMBINED)
+    def _(spark, sf_dir, post=_post):
+        """Union areas before copies of a pair are dropped, or as a phase of its own afterwards."""
+        a, b = sides(carriers.polygons(spark, sf_dir))
+        long = lambda side, t: side.where(F.round(C.st_perimeter("ring"), 6) > t)
+        found = G.refine(G.candidates(G.bound(long(a, T1)), G.bound(long(b, T2)), dedup="sort"))
+        if post == "inline":
+            return overlay.pair_areas(found, "union").dropDuplicates(["id_a", "id_b"])
+        return overlay.pair_areas(found.dropDuplicates(["id_a", "id_b"]), "union")
+
+
 @query("q_combined_total", f"WITH c AS ({COMBINED}) SELECT count(*) AS n, round(sum(union_area), 2) AS union_area_sum FROM c".replace("WITH c AS (WITH", "WITH c AS (WITH"))
 def _(spark, sf_dir):
     return combined(carriers.polygons(spark, sf_dir)).agg(F.count("*").alias("n"), F.round(F.sum("union_area"), 2).alias("union_area_sum"))

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from .. import carriers
 from ..machine import markup
 from ..machine import spark as M
-from ..machine.core import convergence, lift_maps, pattern_machine
+from ..machine.core import convergence, from_rules, lift_maps, pattern_machine
 from ..operators import select
 from ..registry import query
 from .common import G1, with_
@@ -119,6 +119,41 @@ def _(spark, sf_dir):
     return rows.groupBy("page_id").agg(F.count_if(opened.rlike("^<a[ >]")).alias("links"), F.count_if(F.substring(data, F.col("off"), F.lit(4)).cast("string") == "</p>").alias("paragraph_ends"))
 
 
+@query("fm_depth_max", f"""
+WITH t AS (SELECT page_id, unnest(regexp_extract_all({CLEAN}, '</?[a-zA-Z][^<>]*>')) AS tag, generate_subscripts(regexp_extract_all({CLEAN}, '</?[a-zA-Z][^<>]*>'), 1) AS i FROM pages),
+d AS (SELECT page_id, sum(CASE WHEN tag LIKE '</%' THEN -1 WHEN lower(regexp_extract(tag, '<([a-zA-Z0-9]+)', 1)) IN ('br', 'img', 'meta', 'link', 'hr', 'input') OR tag LIKE '%/>' THEN 0 ELSE 1 END) OVER (PARTITION BY page_id ORDER BY i) AS depth FROM t)
+SELECT page_id, CAST(max(depth) AS BIGINT) AS depth FROM d GROUP BY page_id""")
+def _(spark, sf_dir):
+    """Nesting of elements: +1 and -1 at the machine's positions, the running sum's maximum by an ordered fold."""
+    rows = tags(spark, sf_dir, 300)[0]
+    data = F.col("html").cast("binary")
+    # a raw element's end is put out at its name's last letter, its start byte lies before
+    head = F.substring(data, F.col("off"), F.lit(200)).cast("string")
+    raw_end = F.lower(F.substring(data, F.col("off") - 7, F.lit(9)).cast("string")).rlike("</script$|</style$")
+    name = F.lower(F.regexp_extract(head, r"^<([a-zA-Z0-9]+)", 1))
+    flat = name.isin("br", "img", "meta", "link", "hr", "input") | head.rlike(r"^<[^<>]*/>")
+    step = F.when(raw_end | head.startswith("</"), -1).when(flat, 0).otherwise(1)
+    kept = rows.select("page_id", F.struct("off", step.alias("s")).alias("o")).groupBy("page_id").agg(F.array_sort(F.collect_list("o")).alias("all"))
+    zero = F.struct(F.lit(0).alias("d"), F.lit(0).alias("m"))
+    run = F.aggregate("all", zero, lambda a, x: F.struct((a["d"] + x["s"]).alias("d"), F.greatest(a["m"], a["d"] + x["s"]).alias("m")))
+    return kept.select("page_id", run["m"].cast("bigint").alias("depth"))
+
+
+@query("fm_csv_fields", "SELECT doc_id AS key, CAST(2 + 2 * (length(text) - length(replace(text, chr(10), ''))) AS BIGINT) AS separators FROM documents WHERE length(text) > 0 AND position(chr(9) IN text) = 0 AND position('\"' IN text) = 0".replace('\\"', '"'))
+def _(spark, sf_dir):
+    """Separators outside quotes of rendered rows: each line quoted, holding tabs inside its quotes that do not count."""
+    d = carriers.table(spark, sf_dir, "documents").where("length(text) > 0 and instr(text, '\t') = 0 and instr(text, '\"') = 0")
+    lines = F.transform(F.split("text", "\n", -1), lambda x: F.concat(F.lit('"'), x, F.lit('\tx"\t1\n')))
+    text = d.select("doc_id", F.concat_ws("", lines).alias("t"))
+    machine = csv_machine()
+    return M.count(M.lift_blocks(M.cut_column(text, "doc_id", "t", BLOCK), machine), machine.start).select("key", "n").withColumnRenamed("n", "separators")
+
+
+def csv_machine():
+    """Tabs and line ends outside quotes."""
+    return from_rules("out", lambda s, b: (("in" if s == "out" else "out") if b == 34 else s, s == "out" and b in (9, 10)))
+
+
 @query("fm_json_filter", "SELECT event_id FROM events WHERE CAST(json_extract(props, '$.k') AS INT) > 50")
 def _(spark, sf_dir):
     e = carriers.table(spark, sf_dir, "events")

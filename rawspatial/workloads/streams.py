@@ -101,3 +101,20 @@ def _(spark, sf_dir):
     pieces = S.marker_stream(spark, source(spark, sf_dir, "geojson"), geojson.MARKER)
     features = pieces.where("value rlike '\"coordinates\"' and not value rlike '^, \"geometry\": null'")
     return S.finish(features.select(F.size(F.regexp_extract_all("value", F.lit('"coordinates"'), F.lit(0))).alias("k"))).agg(F.sum("k").alias("n"))
+
+
+@query("str_late_rows", "SELECT date_trunc('day', ts) AS start, count(*) AS n FROM events WHERE NOT (event_id % 100 = 7 AND ts < (SELECT max(ts) FROM events) - INTERVAL 15 DAY) GROUP BY 1")
+def _(spark, sf_dir):
+    """Rows that come batches later, far behind the watermark, are dropped; it takes effect one batch after it is known."""
+    def write(p):
+        e = carriers.table(spark, sf_dir, "events")
+        late = (F.col("event_id") % 100 == 7) & (F.col("ts") < e.agg(F.max("ts")).first()[0] - F.expr("interval 15 days"))
+        last = F.col("ts") >= e.agg(F.max("ts")).first()[0] - F.expr("interval 1 hour")
+        for k, rows in enumerate((~late & ~last, ~late & last, late)):
+            e.where(rows).coalesce(1).write.mode("overwrite").parquet(f"{p}/part={k}")
+
+    path = once(spark, write, sf_dir, "late-events")
+    schema = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string, part int"
+    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("latestFirst", False).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+    w = F.window("ts", "1 day")
+    return S.finish(rows.withWatermark("ts", "1 day").groupBy(w.alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n"), "update").groupBy("start").agg(F.max("n").alias("n"))
