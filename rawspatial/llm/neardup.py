@@ -255,8 +255,9 @@ def digests(docs: DataFrame, size: int = 2, percent: int = PERCENT) -> DataFrame
 def keep(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """The rows of docs, all columns, that stay: of each component the least id; of rows of equal id one."""
     found = cut(labelled(docs, size, percent))
-    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    left = docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti")
+    (name,) = common.fresh(docs, "_gone")
+    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias(name)).distinct()
+    left = docs.join(gone, F.col("doc_id") == F.col(name), "left_anti")
     twice = found.where("doc_id is not null and n > 0").groupBy("doc_id").count().where("count > 1").limit(1).count()
     if twice:
         some = left.where("doc_id is not null and text is not null").dropDuplicates(["doc_id"])

@@ -52,7 +52,7 @@ class Notice:
         self.phrase, self.label, self.edits = phrase, label, edits
         self.pieces = pieces(phrase, edits)
         escaped = regex.escape(phrase, literal_spaces=True)
-        self.near = regex.compile(rb"(?b)(?:" + escaped + rb"){e<=%d}" % edits)
+        self.near = regex.compile(rb"(?e)(?:" + escaped + rb"){e<=%d}" % edits)
 
     def seeds(self, text: bytes) -> list[tuple[int, int]]:
         """Stretches of text around exact pieces, merged; every match lies within one."""

@@ -17,6 +17,8 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import common
+
 NEW_SHARDS, OLD_SHARDS, BLOCKS = 24, 16, 1024
 OVERHEAD = 8
 
@@ -156,8 +158,10 @@ def rewrite(docs: DataFrame, path: str, shards: int = NEW_SHARDS, olds: int = OL
     """Writes the rows of new shards that gain rows, one folder a shard, and returns shard, n_rows, n_moved, rewritten.
 
     A shard that only keeps or loses rows is written too where it lost some; one that neither gained nor
-    lost is left alone.
+    lost is left alone. A column named shard, old_shard, block or first_slot is written under a longer name.
     """
+    clash = {c: common.fresh(docs, c)[0] for c in ("shard", "old_shard", "block", "first_slot") if c in {x.lower() for x in docs.columns}}
+    docs = docs.withColumnsRenamed({c: clash[c.lower()] for c in docs.columns if c.lower() in clash})
     keys = [F.pmod(F.crc32(F.coalesce(F.col("source"), F.lit("")).cast("binary")), F.lit(olds)).cast("int").alias("old_shard"), F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int").alias("block")]
     steps = plan(sized(docs, olds, blocks), shards, olds)
     moves = steps.select("old_shard", "shard").where("old_shard <> shard").distinct()

@@ -197,9 +197,12 @@ def ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int =
     return runs.groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("first", "n")).alias("runs"))
 
 
-def _with_runs(docs: DataFrame, length: int, gram: int, bits: int, depth: int) -> DataFrame:
-    found = ranges(docs, length, gram, bits, depth).toDF("_id", "_key", "_runs").hint("shuffle_hash")
-    return docs.join(found, (F.col("doc_id") == F.col("_id")) & (F.xxhash64("text") == F.col("_key")), "left").drop("_id", "_key")
+def _with_runs(docs: DataFrame, length: int, gram: int, bits: int, depth: int) -> tuple[DataFrame, str]:
+    """docs with the runs of each row as a further, last column, and that column's name."""
+    ident, key, runs = common.fresh(docs, "_id", "_key", "_runs")
+    found = ranges(docs, length, gram, bits, depth).toDF(ident, key, runs).hint("shuffle_hash")
+    joined = docs.join(found, (F.col("doc_id") == F.col(ident)) & (F.xxhash64("text") == F.col(key)), "left")
+    return joined.drop(ident, key), runs
 
 
 def _flags(n_words: int, runs, length: int) -> np.ndarray:
@@ -213,7 +216,7 @@ def _flags(n_words: int, runs, length: int) -> np.ndarray:
 def digests(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int = BITS, depth: int = DEPTH) -> DataFrame:
     def work(batch):
         n_words, n_removed, kept = [], [], []
-        for text, runs in zip(common.binary_list(batch.column("text")), batch.column("_runs").to_pylist(), strict=True):
+        for text, runs in zip(common.binary_list(batch.column("text")), batch.column(runs_of).to_pylist(), strict=True):
             words = text.split() if text else []
             n_words.append(len(words))
             if runs:
@@ -225,7 +228,7 @@ def digests(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int =
             kept.append(hashlib.sha256(b" ".join(words)).hexdigest())
         return {"doc_id": batch.column("doc_id"), "n_words": n_words, "n_removed": n_removed, "kept_sha256": kept}
 
-    joined = _with_runs(docs.select("doc_id", "text"), length, gram, bits, depth)
+    joined, runs_of = _with_runs(docs.select("doc_id", "text"), length, gram, bits, depth)
     return common.map_arrow(joined, work, "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 string")
 
 
@@ -238,7 +241,7 @@ def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int = B
 
     def run(batches):
         for part in common.slices(batches):
-            texts, runs = common.binary_list(part.column("text")), part.column("_runs").to_pylist()
+            texts, runs = common.binary_list(part.column("text")), part.column(runs_of).to_pylist()
             changed = {}
             for i, own in enumerate(runs):
                 if own:
@@ -255,8 +258,9 @@ def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int = B
                     column = pa.array([changed.get(i, t) for i, t in enumerate(column.to_pylist())], field.type)
                 elif changed and count and field.name == "n_chars":
                     column = pa.array([len(changed[i]) if i in changed else c for i, c in enumerate(column.to_pylist())], field.type)
-                if field.name != "_runs":
+                if field.name != runs_of:
                     columns.append(column)
-            yield pa.RecordBatch.from_arrays(columns, names=[f.name for f in part.schema if f.name != "_runs"])
+            yield pa.RecordBatch.from_arrays(columns, names=[f.name for f in part.schema if f.name != runs_of])
 
-    return _with_runs(docs, length, gram, bits, depth).mapInArrow(run, docs.schema)
+    joined, runs_of = _with_runs(docs, length, gram, bits, depth)
+    return joined.mapInArrow(run, docs.schema)

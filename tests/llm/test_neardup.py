@@ -49,7 +49,7 @@ def test_brute_force(spark, monkeypatch, seed, fan):
             docs.append((i := i + random.randint(1, 5), random.choice([" ", "\n"]).join(own)))
     docs += [(5000 + k, docs[k % 3][1].upper()) for k in range(30)] + [(6000, None), (6001, ""), (6002, " \n"), (6003, "one"), (6004, "ONE"), (6005, "one one")]
     random.shuffle(docs)
-    frame = spark.createDataFrame([(*d, "x") for d in docs], "doc_id bigint, text string, rep string").repartition(4)
+    frame = spark.createDataFrame([(*d, "x") for d in docs], "doc_id bigint, text string, _gone string").repartition(4)
     got = sorted(tuple(r) for r in neardup.digests(frame).collect())
     assert got == brute(docs)
     kept = sorted(r.doc_id for r in neardup.keep(frame, size=2).collect())

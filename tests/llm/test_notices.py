@@ -43,3 +43,12 @@ def test_base_counts(spark):
         (4, 0, 0, None, None, "", ""), (5, 4, 0, None, None, "", ""), (None, 4, 0, None, None, "", "mit"), (6, 3, 1, 0, 0, "gpl", "gpl"),
     }
     assert [r.edits for r in notices.matches(frame.where("doc_id = 2")).collect()] == [1]
+
+
+def test_long_runs_of_notices_take_linear_time():
+    import time
+
+    text = b"Licensed under the Apache Licence, Version 2.0.\n" * 20000
+    began = time.perf_counter()
+    found = notices.scan(text)["found"]
+    assert len(found) >= 20000 and time.perf_counter() - began < 20

@@ -38,7 +38,7 @@ def test_assign(spark):
 
 
 def test_rewrite_leaves_untouched_shards(spark, tmp_path):
-    frame = spark.createDataFrame([(i, "x" * 10, f"s{i % 5}") for i in range(400)], "doc_id bigint, text string, source string")
+    frame = spark.createDataFrame([(i, "x" * 10, f"s{i % 5}", 0) for i in range(400)], "doc_id bigint, text string, source string, Shard int")
     out = str(tmp_path / "shards")
     counts = {r.shard: r for r in reshard.rewrite(frame, out).collect()}
     back = spark.read.parquet(out)

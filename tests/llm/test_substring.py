@@ -43,7 +43,7 @@ def test_brute_force(spark, length, gram, bits):
     docs += [(2000 + i, docs[0][1]) for i in range(20)] + [(3000, None), (3001, ""), (None, docs[0][1]), (3002, docs[0][1]), (3002, docs[0][1])]
     docs += [(3003, " ".join(["same"] * 200)), (3004, " ".join(["same"] * 90))]
     random.shuffle(docs)
-    frame = spark.createDataFrame([(*x, 7) for x in docs], "doc_id bigint, text string, runs int").repartition(5)
+    frame = spark.createDataFrame([(*x, 7) for x in docs], "doc_id bigint, text string, _runs int").repartition(5)
     got = sorted((tuple(r) for r in substring.digests(frame, length, gram, bits).collect()), key=str)
     assert got == brute(docs, length)
     texts = {r.doc_id: r.text for r in substring.dedup(frame, length, gram, bits).collect() if r.doc_id is not None}
