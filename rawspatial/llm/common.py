@@ -45,7 +45,17 @@ def cut(df: DataFrame) -> DataFrame:
         root = _FOLDERS.setdefault(app, _FOLDERS.get(app) or tempfile.mkdtemp(prefix="tables-"))
     path = f"{root.rstrip('/')}/tables/{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written = path
+    return out
+
+
+def drop(*tables: DataFrame) -> None:
+    """Deletes tables that `cut` wrote. Only for tables that nothing still to be computed reads."""
+    for t in tables:
+        if path := getattr(t, "_written", None):
+            place = t.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(t.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
 
 
 def fresh(df: DataFrame, *names: str) -> list[str]:

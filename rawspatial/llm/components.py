@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, drop
 
 
 def _sides(links: DataFrame) -> DataFrame:
@@ -29,11 +29,14 @@ def components(links: DataFrame) -> DataFrame:
     while True:
         large = _star(_sides(links)).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         small = _star(large)
-        links = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v")))
+        old, links = links, small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v")))
         links = cut(links.where("u <> v").distinct())
+        drop(old)
         now = _mark(links)
         if now == mark:
             break
         mark = now
     labels = links.select(F.col("u").alias("node"), F.col("v").alias("label"))
-    return labels.unionByName(links.select(F.col("v").alias("node"), F.col("v").alias("label"))).distinct()
+    out = cut(labels.unionByName(links.select(F.col("v").alias("node"), F.col("v").alias("label"))).distinct())
+    drop(links)
+    return out

@@ -25,13 +25,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bitmap, common
-from .common import cut
+from .common import cut, drop
 from .components import components
 
 SHINGLE, PERCENT = 5, 80
 BANDS, ROWS, SKETCH_BITS, MARGIN = 32, 4, 512, 0.25
 FINE_BITS, ERRORS = 4096, 7
 CHUNK, FAN = 4096, 2
+#: Pairs (two numbers each) that are broadcast at most; more go through a shuffle.
+MOST_PAIRS = 200_000
+#: The sketch that band keys are counted in before they are shuffled.
+KEYS = bitmap.Shape(26, 2)
 _A = np.random.default_rng(20).integers(0, 1 << 63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
@@ -115,6 +119,24 @@ def _likely(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return both.where(sized).where(estimate(differ, BANDS * ROWS, SKETCH_BITS) >= percent / 100 - MARGIN).select("a", "b")
 
 
+def _shared_keys(classes: DataFrame) -> DataFrame:
+    """rep, key of band keys estimated to occur twice or more: merged sketches of a fixed size spare the rest the shuffle."""
+    scramble = lambda keys: common.mix(keys.view(np.uint64))
+    flat = lambda b: b.column("bands").flatten().to_numpy()
+    held = classes.sparkSession.sparkContext.broadcast(bitmap.merged(bitmap.sketch(classes.select("bands"), lambda b: scramble(flat(b)), KEYS), KEYS))
+    schema = common.arrow_schema("rep bigint, key bigint")
+
+    def run(batches):
+        for b in batches:
+            keys = flat(b)
+            rep = np.repeat(b.column("rep").to_numpy(), np.diff(b.column("bands").offsets.to_numpy()))
+            seen = bitmap.test(scramble(keys), held.value, KEYS)
+            yield common.as_batch({"rep": rep[seen], "key": keys[seen]}, schema)
+        common.trim()
+
+    return classes.select("rep", "bands").mapInArrow(run, "rep bigint, key bigint")
+
+
 def _sets_of(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
     """rep and its full set for wanted ids. A bitmap of fixed size spares other rows the shuffle; the join is exact."""
     shape = bitmap.Shape(26, 1)
@@ -136,8 +158,17 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
 
 
 def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links (u, v) among pairs (a, b), by their full sets."""
-    both = pairs.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
+    """Links (u, v) among pairs (a, b), by their full sets.
+
+    Few pairs are broadcast, so that only the sets they need are shuffled; beyond `MOST_PAIRS` all sets are.
+    """
+    left, right = sets.toDF("a", "sa"), sets.toDF("b", "sb")
+    if pairs.count() <= MOST_PAIRS:
+        left = left.join(F.broadcast(pairs), "a")
+        right = right.join(F.broadcast(pairs.select("b").distinct()), "b", "left_semi")
+    else:
+        left = pairs.join(left, "a")
+    both = left.join(right, "b")
     schema = common.arrow_schema("u bigint, v bigint")
 
     def run(batches):
@@ -217,35 +248,43 @@ def labelled(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> Da
     """doc_id, n (set size) and component_id (least id reached by links) of every row."""
     signed = cut(signatures(docs, size))
     alive = signed.where("n > 0 and doc_id is not null")
-    classes = alive.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("_last"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
-    classes = cut(classes)
-    reps = classes.select("rep", "n", "sketch")
-    shown = classes.select("rep", F.explode("bands").alias("key"))
+    classes = cut(alive.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("_last"), F.count("*").alias("_rows"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch")))
+    ids = cut(signed.select("doc_id", "n", "k1", "k2"))
+    drop(signed)
+    shown = cut(_shared_keys(classes))
     shared = shown.groupBy("key").agg(F.min("rep").alias("hub"), F.max("rep").alias("_last")).where("hub < _last").select("key", "hub")
     members = cut(shown.join(shared, "key"))
-    pairs = _likely(members.where("hub < rep").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct(), reps, percent)
+    drop(shown)
+    tried = cut(_likely(members.where("hub < rep").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct(), classes.select("rep", "n", "sketch"), percent))
     sets = cut(_sets_of(docs, members.select("rep").distinct(), size).dropDuplicates(["rep"]))
-    tried = cut(pairs)
-    links = cut(_confirmed(tried, sets, percent))
-    repeated = alive.groupBy("doc_id").agg(F.min(F.struct("k1", "k2", "n")).alias("_a"), F.max(F.struct("k1", "k2", "n")).alias("_z")).where("_a <> _z").select("doc_id")
-    bridges = cut(alive.join(repeated, "doc_id", "left_semi").join(classes.select("k1", "k2", "n", "rep"), ["k1", "k2", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v")))
-    links = links.unionByName(bridges)
+    links = cut(_confirmed(tried, sets, percent).unionByName(_bridges(ids, classes)))
     inside = members.select("key", "rep")
     labels = components(links)
     apart = cut(_apart(inside, labels))
     fine = cut(_fine(sets, apart.select("rep").distinct()).join(classes.select("rep", "bands"), "rep"))
     found = cut(_partners(apart, fine, percent, FAN).join(tried, ["a", "b"], "left_anti"))
-    links = cut(links.unionByName(_confirmed(found, sets, percent)))
-    labels = components(links)
-    tried = tried.unionByName(found)
-    found = cut(_partners(cut(_apart(inside, labels)), fine, percent).join(tried, ["a", "b"], "left_anti"))
-    labels = components(links.unionByName(_confirmed(found, sets, percent)))
-    many = classes.where("rep < _last").select("k1", "k2", "n", "rep")
-    placed = signed.select("doc_id", "n", "k1", "k2").join(many, ["k1", "k2", "n"], "left")
+    more = cut(_confirmed(found, sets, percent))
+    drop(labels, apart)
+    labels = components(links.unionByName(more))
+    apart = cut(_apart(inside, labels))
+    rest = cut(_partners(apart, fine, percent).join(tried.unionByName(found), ["a", "b"], "left_anti"))
+    last = cut(_confirmed(rest, sets, percent))
+    drop(labels)
+    labels = components(links.unionByName(more).unionByName(last))
+    groups = cut(classes.where("_rows > 1").select("k1", "k2", "n", "rep"))
+    drop(classes, members, tried, sets, links, apart, fine, found, more, rest, last)
+    placed = ids.join(groups, ["k1", "k2", "n"], "left")
     placed = placed.withColumn("_rep", F.when(F.col("n") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id")))
     return placed.join(labels, F.col("_rep") == F.col("node"), "left").select("doc_id", "n", F.coalesce("label", "_rep").alias("component_id"))
 
 
+def _bridges(ids: DataFrame, classes: DataFrame) -> DataFrame:
+    """Links (u, v) from an id that several sets have to the class of each."""
+    alive = ids.where("n > 0 and doc_id is not null")
+    several = alive.groupBy("doc_id").agg(F.min(F.struct("k1", "k2", "n")).alias("_a"), F.max(F.struct("k1", "k2", "n")).alias("_z")).where("_a <> _z").select("doc_id")
+    return alive.join(several, "doc_id", "left_semi").join(classes.select("k1", "k2", "n", "rep"), ["k1", "k2", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
+
+
 def digests(docs: DataFrame, size: int = 2, percent: int = PERCENT) -> DataFrame:
     out = labelled(docs, size, percent)
     kept = F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))

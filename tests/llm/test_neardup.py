@@ -37,6 +37,7 @@ def brute(docs):
 def test_brute_force(spark, monkeypatch, seed, fan):
     monkeypatch.setattr(neardup, "CHUNK", 8)
     monkeypatch.setattr(neardup, "FAN", fan)
+    monkeypatch.setattr(neardup, "MOST_PAIRS", 0 if fan == 1 else 200_000)
     random.seed(seed)
     vocabulary = [f"w{i}" for i in range(400)]
     docs, i = [], 0
