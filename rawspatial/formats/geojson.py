@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..functions import columns as C
 from ..machine import jsonlex
 from ..machine.pushdown import Brackets
-from ..sources.rawblocks import read_blocks
+from ..sources.rawblocks import block_count, read_blocks
 
 MARKER = '"type": "Feature"'
 #: Notes that imitate structure inside strings.
@@ -57,33 +57,37 @@ def write(shapes: DataFrame, path: str, files: int = 4) -> None:
     text.coalesce(files).mapInArrow(run, "value string").write.mode("overwrite").option("lineSep", " ").text(path)
 
 
+#: Blocks whose summaries are broadcast at most; with more, objects are shuffled to their block's summary.
+MOST_BLOCKS = 1_000_000
+
+
 def objects_resync(spark: SparkSession, path: str, block_bytes: int = 1 << 26) -> DataFrame:
-    """path, off, len, data of features by marker; objects nested in one that began in an earlier block are dropped.
+    """path, off, len, data of features by marker; objects nested in an object of another block are dropped.
 
-    Within a block the reader skips markers inside the object just read. Across blocks the running largest
-    end of earlier blocks tells: an object that begins before it was a wrong guess.
+    Within a block the reader keeps outermost objects. Across blocks one summary row a block (first
+    beginning, last end) tells: objects nest or lie apart, so one that ends before an earlier block's last end, or
+    begins behind a later block's first beginning, was a wrong guess. The summaries take a scan of their own, which costs less than shuffling the text.
     """
-    found = read_blocks(spark, path, block_bytes, "objects", MARKER)
-    return _outermost(found)
+    return _outermost(read_blocks(spark, path, block_bytes, "objects", MARKER), block_count(path, block_bytes) <= MOST_BLOCKS)
 
 
-def _outermost(found: DataFrame) -> DataFrame:
+def _outermost(found: DataFrame, few: bool = True) -> DataFrame:
     from pyspark.sql import Window
 
-    ends = found.groupBy("path", "block_id").agg(F.max(F.col("off") + F.col("len")).alias("_end"))
-    before = Window.partitionBy("path").orderBy("block_id").rowsBetween(Window.unboundedPreceding, -1)
-    # one row a block (of megabytes): a file of terabytes has some ten thousand rows here
-    earlier = ends.select("path", "block_id", F.coalesce(F.max("_end").over(before), F.lit(0)).alias("_earlier"))
-    joined = found.join(earlier, ["path", "block_id"]).where(F.col("off") >= F.col("_earlier"))
-    inside = Window.partitionBy("path", "block_id").orderBy("off", F.desc("len")).rowsBetween(Window.unboundedPreceding, -1)
-    kept = joined.withColumn("_in", F.coalesce(F.max(F.col("off") + F.col("len")).over(inside), F.lit(0))).where(F.col("off") >= F.col("_in"))
-    return kept.select("path", "off", "len", "data")
+    ends = found.groupBy("path", "block_id").agg(F.min("off").alias("_first"), F.max(F.col("off") + F.col("len")).alias("_last"))
+    order = Window.partitionBy("path").orderBy("block_id")
+    bounds = ends.select(
+        "path", "block_id", F.coalesce(F.max("_last").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_earlier"),
+        F.min("_first").over(order.rowsBetween(1, Window.unboundedFollowing)).alias("_later"),
+    )
+    joined = found.join(F.broadcast(bounds) if few else bounds, ["path", "block_id"])
+    return joined.where((F.col("off") + F.col("len") > F.col("_earlier")) & (F.col("_later").isNull() | (F.col("off") < F.col("_later")))).select("path", "off", "len", "data")
 
 
 def repairs(spark: SparkSession, path: str, block_bytes: int) -> DataFrame:
-    """guessed, kept: objects found at markers, and those that were features."""
-    found = read_blocks(spark, path, block_bytes, "objects", MARKER)
-    return found.agg(F.count("*").alias("guessed")).crossJoin(_outermost(found).agg(F.count("*").alias("kept")))
+    """markers, kept: places where the marker stands, and the features that came out; the rest were wrong guesses."""
+    marks = spark.read.text(path, wholetext=True).agg(F.sum(F.size(F.split("value", MARKER)) - 1).cast("bigint").alias("markers"))
+    return marks.crossJoin(objects_resync(spark, path, block_bytes).agg(F.count("*").alias("kept")))
 
 
 _FRAGMENT = "path string, block_id bigint, start bigint, starts array<bigint>, ends array<bigint>, closes array<binary>, opens array<binary>"

@@ -83,7 +83,7 @@ class Reader(DataSourceReader):
         low = max(0, part.start - REACH)
         f.seek(low)
         data = f.read(part.stop - low + len(self.marker) - 1)
-        at, edge, done = data.find(self.marker, part.start - low), part.stop - low, -1
+        at, edge, done, found = data.find(self.marker, part.start - low), part.stop - low, -1, []
         while 0 <= at < edge:
             begin, window = -1, 1 << 12
             if done >= 0:  # behind an object the state is known: what opens there is the next one
@@ -108,9 +108,14 @@ class Reader(DataSourceReader):
                 data += f.read(max(REACH, len(data)))
                 end = _closing(data, begin)
             if begin >= 0 and end >= 0:
-                yield part.path, part.block, low + begin, end - begin, data[begin:end]
+                found.append((low + begin, low + end, data[begin:end]))
                 done = end
             at = data.find(self.marker, max(at + 1, done))
+        last = -1
+        for begin, end, inner in sorted(found, key=lambda o: (o[0], -o[1])):
+            if begin >= last:  # else it lies within the one before
+                yield part.path, part.block, begin, end - begin, inner
+                last = end
 
 
 def _opening(before: bytes, starts: tuple[int, ...] = (jsonlex.OUTSIDE, jsonlex.STRING)) -> int:
@@ -159,6 +164,10 @@ def read_blocks(spark: SparkSession, path: str, block_bytes: int = 1 << 26, mode
     return spark.read.format("rawblocks").options(path=path, blockBytes=str(block_bytes), mode=mode, marker=marker, anchor=anchor).load()
 
 
+def block_count(path: str, block_bytes: int) -> int:
+    return sum(-(-size // block_bytes) for _, size in _files(path))
+
+
 def marker_pieces(spark: SparkSession, path: str, marker: str) -> DataFrame:
     """Text between markers by the JVM's record reader, which splits inside files; no offsets."""
     return spark.read.option("lineSep", marker).text(path)

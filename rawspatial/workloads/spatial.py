@@ -192,7 +192,7 @@ def _(spark, sf_dir):
 def _(spark, sf_dir):
     """Inner objects before the marker are guessed wrong and dropped in the merge: features must come out whole."""
     r = geojson.repairs(spark, source(spark, sf_dir, "geojson"), 1 << 18)
-    return r.select("kept", (F.col("guessed") > F.col("kept")).alias("wrong_guesses"))
+    return r.select("kept", (F.col("markers") > F.col("kept")).alias("wrong_guesses"))
 
 
 @query("q_reparse_roundtrip", f"{with_(G1)} SELECT id, CAST(n AS BIGINT) AS n, CAST(sum(x) AS DOUBLE) AS sx, CAST(sum(y) AS DOUBLE) AS sy FROM v GROUP BY id, n")

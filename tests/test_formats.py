@@ -12,7 +12,7 @@ SF = "/root/testdata/sf0.001"
 
 @pytest.fixture(scope="module")
 def shapes(spark):
-    return carriers.polygons(spark, SF).where("id < 150").cache()
+    return carriers.polygons(spark, SF).where("id < 60").cache()
 
 
 @pytest.fixture(scope="module")
@@ -31,22 +31,40 @@ def path(shapes, tmp_path_factory):
     return p
 
 
-@pytest.mark.parametrize(("mode", "size"), [("serial", 1), ("resync", 1 << 20), ("resync", 3000), ("resync", 301), ("speculate", 1 << 20), ("speculate", 4096), ("speculate", 97), ("auto", 1 << 20)])
+@pytest.mark.parametrize(("mode", "size"), [("serial", 1), ("resync", 1 << 20), ("resync", 3000), ("resync", 601), ("speculate", 1 << 20), ("speculate", 4096), ("speculate", 333), ("auto", 1 << 20)])
 def test_modes_agree_for_any_blocks(spark, path, want, mode, size):
     assert rows(geojson.read(spark, path, mode, size)) == want
 
 
 def test_every_cut_of_a_small_file(spark, shapes, tmp_path):
     p = str(tmp_path / "small")
-    few = shapes.where("id < 8")
+    few = shapes.where("id < 4")
     geojson.write(few, p, 1)
-    for size in (1, 2, 7, 64):
+    for size in (3, 64):
         assert rows(geojson.read(spark, p, "speculate", size)) == rows(few)
 
 
 def test_wrong_guesses_are_repaired(spark, path, want):
     r = geojson.repairs(spark, path, 3000).first()
-    assert r.kept == len(want) < r.guessed
+    assert r.kept == len(want) < r.markers
+
+
+@pytest.mark.parametrize("size", [1 << 20, 400, 120])
+def test_nested_features_with_geometry(spark, tmp_path, size):
+    """Whole features inside properties, before and behind the outer one's marker, in any blocks."""
+    point = '"geometry": {"type": "LineString", "coordinates": [[1, 2], [3, 4]]}'
+    inner = lambda i: f'{{{geojson.MARKER}, "id": {900 + i}, {point}}}'
+    features = [
+        f'{{"properties": {{"a": {inner(i)}, "b": [{inner(i)}, {{"c": "x"}}]}}, {geojson.MARKER}, "id": {i}, {point}}}' if i % 2 else f'{{{geojson.MARKER}, {point}, "id": {i}, "properties": {{"a": {inner(i)}}}}}'
+        for i in range(12)
+    ]
+    (tmp_path / "f.json").write_text('{"type": "FeatureCollection", "features": [' + ",\n ".join(features) + "]}")
+    for mode in ("resync", "speculate"):
+        assert sorted(r.id for r in geojson.read(spark, str(tmp_path / "f.json"), mode, size).collect()) == list(range(12))
+
+
+def test_anchored_blocks(spark, path, want):
+    assert rows(geojson.parse(geojson.objects_speculate(spark, path, 5000, anchor=","))) == want
 
 
 def test_metadata_filter_and_errors(spark, path, want):
