@@ -7,6 +7,9 @@ objects: path, block_id, off, len, data of every JSON object found around a mark
 
 from __future__ import annotations
 
+import re
+
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
@@ -80,71 +83,53 @@ class Reader(DataSourceReader):
             at += len(data)
 
     def _objects(self, f, part):
-        low = max(0, part.start - REACH)
-        f.seek(low)
-        data = f.read(part.stop - low + len(self.marker) - 1)
-        at, edge, done, found = data.find(self.marker, part.start - low), part.stop - low, -1, []
-        while 0 <= at < edge:
-            begin, window = -1, 1 << 12
-            if done >= 0:  # behind an object the state is known: what opens there is the next one
-                inner = _opening(data[done:at], (jsonlex.OUTSIDE,))
-                begin = done + inner if inner >= 0 else -1
-            if begin < 0:  # the first of the block, or around the last object, which then was a wrong guess
-                while begin < 0:
-                    inner = _opening(data[max(0, at - window) : at])
-                    if inner >= 0:
-                        begin = max(0, at - window) + inner
-                    elif window < at:
-                        window *= 4
-                    elif low > 0:
-                        f.seek(max(0, low - REACH))
-                        more = f.read(low - max(0, low - REACH))
-                        data, low, at, edge, done = more + data, low - len(more), at + len(more), edge + len(more), done + len(more) * (done >= 0)
-                    else:
-                        break
-            end = _closing(data, begin) if begin >= 0 else -1
-            while begin >= 0 and end < 0 and low + len(data) < part.size:
-                f.seek(low + len(data))
-                data += f.read(max(REACH, len(data)))
-                end = _closing(data, begin)
-            if begin >= 0 and end >= 0:
-                found.append((low + begin, low + end, data[begin:end]))
-                done = end
-            at = data.find(self.marker, max(at + 1, done))
+        """Outermost objects around the markers of a range: one vectorised pass over its bytes, widened while an object sticks out."""
+        low, high = max(0, part.start - REACH), min(part.size, part.stop + REACH)
+        while True:
+            f.seek(low)
+            data = f.read(high - low)
+            marks = np.array([m.start() for m in re.finditer(re.escape(self.marker), data)], np.int64)
+            marks = marks[(marks >= part.start - low) & (marks < part.stop - low)]
+            if not len(marks):
+                return
+            begin, end = _around(data, marks, low == 0)
+            if low > 0 and (begin < 0).any():
+                low = max(0, low - 2 * (high - low))
+            elif high < part.size and (end < 0).any():
+                high = min(part.size, high + 2 * (high - low))
+            else:
+                break
+        found = {(int(x), int(y)) for x, y in zip(begin, end, strict=True) if x >= 0 and y > x}
         last = -1
-        for begin, end, inner in sorted(found, key=lambda o: (o[0], -o[1])):
-            if begin >= last:  # else it lies within the one before
-                yield part.path, part.block, begin, end - begin, inner
-                last = end
-
-
-def _opening(before: bytes, starts: tuple[int, ...] = (jsonlex.OUTSIDE, jsonlex.STRING)) -> int:
-    """Where the object that is open at the end of these bytes begins, the end being outside strings; -1 if before them."""
-    for start in starts:
-        at, depth, lexed = jsonlex.structure(before, start)
-        if lexed.alive and lexed.end == jsonlex.OUTSIDE:
-            if len(at):
-                level = depth[-1]
-                for p, d in zip(at[::-1].tolist(), depth[::-1].tolist(), strict=True):
-                    if d == level and before[p] == 123:
-                        return p
-                    if d < level:
-                        break
-            return -1
-    return -1
-
-
-def _closing(data: bytes, begin: int) -> int:
-    """The byte behind the object that begins there; -1 if the bytes end before."""
-    window = 4096
-    while True:
-        at, depth, _ = jsonlex.structure(data[begin : begin + window], jsonlex.OUTSIDE)
-        for p, d in zip(at.tolist(), depth.tolist(), strict=True):
-            if d == 0:
-                return begin + p + 1
-        if begin + window >= len(data):
-            return -1
-        window *= 4
+        for x, y in sorted(found, key=lambda o: (o[0], -o[1])):
+            if x >= last:  # else it lies within the one before
+                yield part.path, part.block, low + x, y - x, data[x:y]
+                last = y
+
+
+def _around(data: bytes, marks: np.ndarray, first: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Where the objects that hold the marks begin and end; -1 if outside these bytes. Marks stand outside strings."""
+    buf = np.frombuffer(data, np.uint8)
+    for start in (jsonlex.OUTSIDE,) if first else (jsonlex.OUTSIDE, jsonlex.STRING, jsonlex.ESCAPE):
+        at, depth, lexed = jsonlex.structure(data, start)
+        if lexed.alive and lexed.outside[np.maximum(marks - 1, 0)].all():
+            break
+    else:
+        return np.full(len(marks), -1), np.full(len(marks), -1)
+    i = np.searchsorted(at, marks) - 1
+    level = np.where(i >= 0, depth[i], 0)
+    opens = np.isin(buf[at], (123, 91))
+    begin, end = np.full(len(marks), -1), np.full(len(marks), -1)
+    for d in np.unique(level):
+        mine = np.flatnonzero(level == d)
+        up, down = at[opens & (depth == d)], at[~opens & (depth == d - 1)]
+        k = np.searchsorted(up, marks[mine]) - 1
+        j = np.searchsorted(down, marks[mine])
+        begin[mine] = np.where(k >= 0, up[k] if len(up) else -1, -1)
+        end[mine] = np.where(j < len(down), down[np.minimum(j, len(down) - 1)] + 1 if len(down) else -1, -1)
+    # an array around a mark is no object
+    listed = (begin >= 0) & (buf[np.maximum(begin, 0)] != 123)
+    return np.where(listed, 0, begin), np.where(listed, 0, end)
 
 
 class RawBlocks(DataSource):
