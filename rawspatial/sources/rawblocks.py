@@ -10,6 +10,7 @@ from __future__ import annotations
 import re
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
@@ -67,7 +68,7 @@ class Reader(DataSourceReader):
             else:
                 start, stop = self._edge(f, part.start, part), self._edge(f, part.stop, part)
                 f.seek(start)
-                yield part.path, part.block, start, stop, f.read(max(0, stop - start))
+                yield _batch(CUT, [part.path], [part.block], [start], [stop], [f.read(max(0, stop - start))])
 
     def _edge(self, f, at: int, part) -> int:
         """The cut itself, or the byte behind the next anchor."""
@@ -100,11 +101,18 @@ class Reader(DataSourceReader):
             else:
                 break
         found = {(int(x), int(y)) for x, y in zip(begin, end, strict=True) if x >= 0 and y > x}
-        last = -1
+        last, kept = -1, []
         for x, y in sorted(found, key=lambda o: (o[0], -o[1])):
             if x >= last:  # else it lies within the one before
-                yield part.path, part.block, low + x, y - x, data[x:y]
+                kept.append((x, y))
                 last = y
+        yield _batch(OBJECTS, [part.path] * len(kept), [part.block] * len(kept), [low + x for x, _ in kept], [y - x for x, y in kept], [data[x:y] for x, y in kept])
+
+
+def _batch(ddl: str, *columns: list) -> pa.RecordBatch:
+    kinds = {"string": pa.string(), "bigint": pa.int64(), "binary": pa.binary()}
+    names = [c.split() for c in ddl.split(", ")]
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[k]) for c, (_, k) in zip(columns, names, strict=True)], names=[n for n, _ in names])
 
 
 def _around(data: bytes, marks: np.ndarray, first: bool) -> tuple[np.ndarray, np.ndarray]:
