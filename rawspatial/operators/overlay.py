@@ -16,15 +16,23 @@ def _ring(points) -> list:
     return [(p["x"], p["y"]) for p in points]
 
 
+def _rings(column: pa.Array) -> list:
+    """The rings of a column as lists of points, without a Python object a struct."""
+    flat, lengths = column.flatten(), column.value_lengths().to_pylist()
+    points, out, at = list(zip(flat.field("x").to_pylist(), flat.field("y").to_pylist(), strict=True)), [], 0
+    for n in lengths:
+        out.append(points[at : at + n])
+        at += n
+    return out
+
+
 def pair_areas(pairs: DataFrame, op: str, digits: int = 3) -> DataFrame:
     """id_a, id_b and the area of a set operation on ring_a and ring_b."""
     name = f"{op}_area"
 
     def run(batches):
         for b in batches:
-            out = []
-            for x, y in zip(b.column("ring_a").to_pylist(), b.column("ring_b").to_pylist(), strict=True):
-                out.append(round(float(K.overlay_area(K.Shape("POLYGON", [[_ring(x)]]), K.Shape("POLYGON", [[_ring(y)]]), op)), digits))
+            out = [round(float(K.overlay_area_rings(x, y, op)), digits) for x, y in zip(_rings(b.column("ring_a")), _rings(b.column("ring_b")), strict=True)]
             yield pa.RecordBatch.from_arrays([b.column("id_a"), b.column("id_b"), pa.array(out, pa.float64())], names=["id_a", "id_b", name])
 
     return pairs.select("id_a", "id_b", "ring_a", "ring_b").mapInArrow(run, f"id_a bigint, id_b bigint, {name} double")
@@ -50,15 +58,18 @@ def pair_predicates(pairs: DataFrame, names: tuple[str, ...]) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            shapes = [(K.Shape("POLYGON", [[_ring(x)]]), K.Shape("POLYGON", [[_ring(y)]])) for x, y in zip(b.column("ring_a").to_pylist(), b.column("ring_b").to_pylist(), strict=True)]
+            rings = list(zip(_rings(b.column("ring_a")), _rings(b.column("ring_b")), strict=True))
+            # one matrix a pair serves all relations
+            found = [K.relate_rings(x, y) for x, y in rings] if set(names) - {"distance"} else []
             columns = []
             for n in names:
                 if n == "relate":
-                    columns.append(pa.array([K.relate(x, y) for x, y in shapes], pa.string()))
+                    columns.append(pa.array(found, pa.string()))
                 elif n == "distance":
-                    columns.append(pa.array([round(K.distance(x, y), 6) for x, y in shapes], pa.float64()))
+                    columns.append(pa.array([round(K.distance(K.Shape("POLYGON", [[x]]), K.Shape("POLYGON", [[y]])), 6) for x, y in rings], pa.float64()))
                 else:
-                    columns.append(pa.array([K.predicate(n, x, y) for x, y in shapes], pa.bool_()))
+                    held = {m: K.holds(n, m, 2, 2) for m in set(found)}
+                    columns.append(pa.array([held[m] for m in found], pa.bool_()))
             yield pa.RecordBatch.from_arrays([b.column("id_a"), b.column("id_b"), *columns], names=["id_a", "id_b", *names])
 
     kinds = {"relate": "string", "distance": "double"}
