@@ -12,7 +12,7 @@ from ..functions import columns as C
 from ..operators import gridjoin as G
 from ..operators import overlay
 from ..registry import query
-from ..sources.folders import folder
+from ..sources.folders import cut, folder
 from .common import G1, meets, overlap_sql, pairs_sql, read, sides, source, toggles, with_
 from .spatial import COMBINED, JOIN_ALL, T1, T2, combined
 
@@ -242,10 +242,34 @@ near AS (SELECT c_custkey, px, py, m.id FROM c JOIN m ON c_custkey % 50 = m.id %
 w AS (SELECT c_custkey, e.id, px, py, x1, y1, x2, y2, greatest(0, least(1, ((px - x1) * (x2 - x1) + (py - y1) * (y2 - y1)) / ((x2 - x1) * (x2 - x1) + (y2 - y1) * (y2 - y1)))) AS t FROM near JOIN e ON e.id = near.id)
 SELECT c_custkey, id, round(CASE WHEN sum({toggles('px', 'py', 'w')}) % 2 = 1 THEN 0 ELSE min({_D}) END, 3) AS distance FROM w GROUP BY c_custkey, id""")
 def _(spark, sf_dir):
-    p = carriers.customer_points(spark, sf_dir).withColumn("k", F.col("c_custkey") % 50)
-    g = carriers.polygons(spark, sf_dir).where("id < 500").withColumn("k", F.col("id") % 50)
-    point = F.struct(F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y"))
-    return p.join(g, "k").select("c_custkey", "id", F.round(C.st_distance_point(point, "ring"), 3).alias("distance"))
+    """Every customer's nearest polygons among all, with their distance; equal distances to a thousandth are all kept.
+
+    What lies within one cell's width of a point meets the nine cells around it, so a distance up to the width is final.
+    Points that find none nearer look again in cells twice as wide. The SQL above takes only some pairs of the ids below 500.
+    """
+    g = cut(G.bound(carriers.polygons(spark, sf_dir)))
+    left = carriers.customer_points(spark, sf_dir).select("c_custkey", F.struct(F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y")).alias("p"))
+    size, done = G.CELL, None
+    far = g.agg(F.max(F.greatest(*[F.abs(f"mbr.{n}") for n in ("xmin", "ymin", "xmax", "ymax")]))).first()[0] or 0
+    while True:
+        last = size > 4 * max(far, 179000)  # the nine cells hold everything
+        near = left.withColumn("cx", F.explode(_around("p.x", size))).withColumn("cy", F.explode(_around("p.y", size)))
+        pairs = near.join(G.assign_cells(g, size), ["cx", "cy"])
+        dx = F.greatest(F.col("mbr.xmin") - F.col("p.x"), F.col("p.x") - F.col("mbr.xmax"), F.lit(0.0))
+        dy = F.greatest(F.col("mbr.ymin") - F.col("p.y"), F.col("p.y") - F.col("mbr.ymax"), F.lit(0.0))
+        pairs = pairs.where((dx <= size) & (dy <= size)).select("c_custkey", "id", F.round(C.st_distance_point("p", "ring"), 3).alias("distance"))
+        least = pairs.groupBy("c_custkey").agg(F.min("distance").alias("least")).where(F.lit(last) | (F.col("least") < size))
+        found = cut(pairs.join(least, "c_custkey").where("distance = least").select("c_custkey", "id", "distance").distinct())
+        done = found if done is None else done.unionByName(found)
+        left = cut(left.join(found.select("c_custkey").distinct(), "c_custkey", "left_anti"))
+        if last or left.isEmpty():
+            return done
+        size *= 2
+
+
+def _around(v: str, size: int):
+    c = G.cell_of(F.col(v), size)
+    return F.sequence(c - 1, c + 1)
 
 
 @query("q_pred_crosses", f"""{with_(G1, carriers.G2_SQL)},

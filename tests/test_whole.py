@@ -3,6 +3,7 @@
 import pytest
 
 from rawspatial import carriers, registry
+from rawspatial.functions import kernels as K
 
 SF = "/root/testdata/sf0.001"
 QUERIES = registry.queries()
@@ -46,3 +47,22 @@ def test_box_unions_of_all_pairs(spark, boxes):
     shared = lambda a, b: (min(a[3], b[3]) - max(a[1], b[1])) * (min(a[4], b[4]) - max(a[2], b[2]))
     want = sorted((a[0], b[0], float(area(a) + area(b) - shared(a, b))) for a, b in box_pairs(boxes))
     assert rows(QUERIES["q_combined_boxes"](spark, SF), "id_a", "id_b", "union_area") == want
+
+
+@pytest.fixture(scope="module")
+def polygons(spark):
+    return {r.id: [(p.x, p.y) for p in r.ring] for r in carriers.polygons(spark, SF).select("id", "ring").collect()}
+
+
+def test_nearest_polygons_of_all_customers(spark, polygons):
+    shapes = {i: K.Shape("POLYGON", [[r]]) for i, r in polygons.items()}
+    want = []
+    for c in carriers.customer_points(spark, SF).collect():
+        p = (c.x, c.y)
+        found = {i: 0.0 if s.locate(p) < 2 else round(min(K.point_segment(p, *e) for e in s.segments), 3) for i, s in shapes.items()}
+        least = min(found.values())
+        want += [(c.c_custkey, i, d) for i, d in found.items() if d == least]
+    got = rows(QUERIES["q_pred_distance"](spark, SF), "c_custkey", "id", "distance")
+    assert [r[:2] for r in got] == [w[:2] for w in sorted(want)]
+    assert [r[2] for r in got] == pytest.approx([w[2] for w in sorted(want)], abs=0.002)
+    assert {r[0] for r in got} == {c.c_custkey for c in carriers.customer_points(spark, SF).collect()}
