@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernels as K
 from ..schema import PARTS
+from ..sources.folders import cut
+from .gridjoin import assign_cells, bound, cell_of
 
 OPS = ("intersection", "union", "difference", "symdifference")
 
@@ -76,6 +80,72 @@ def pair_predicates(pairs: DataFrame, names: tuple[str, ...]) -> DataFrame:
     return pairs.select("id_a", "id_b", "ring_a", "ring_b").mapInArrow(run, "id_a bigint, id_b bigint, " + ", ".join(f"{n} {kinds.get(n, 'boolean')}" for n in names))
 
 
+def path_crossings(paths: DataFrame, shapes: DataFrame, size: int = 2000) -> DataFrame:
+    """user_id, id of every path (edges: user_id, j, x1, y1, x2, y2) that crosses a polygon (id, ring).
+
+    Edges go to the cells that they pass, polygons to those of their boxes. One edge that cuts a side inside both
+    settles a pair; what only touches, or has an end inside, is left to the exact matrix.
+    """
+    e = paths.where("x1 <> x2 or y1 <> y2")
+    g = cut(bound(shapes))
+    low, high = g.agg(F.min("mbr.ymin"), F.max("mbr.ymax")).first()
+    row = lambda v: cell_of(v, size)
+    lo, hi = F.greatest(F.least("y1", "y2"), F.lit(low)), F.least(F.greatest("y1", "y2"), F.lit(high))
+    rows = e.where(lo <= hi).withColumn("cy", F.explode(F.sequence(row(lo), row(hi))))
+    # x of the edge where it enters and leaves the row; one more unit on either side than the rounding can take
+    flat = F.col("y1") == F.col("y2")
+    at = lambda y: F.col("x1") + (y - F.col("y1")) / F.when(flat, F.lit(1.0)).otherwise(F.col("y2") - F.col("y1")) * (F.col("x2") - F.col("x1"))
+    within = lambda y: F.greatest(F.least("y1", "y2"), F.least(F.greatest("y1", "y2"), y))
+    xa = F.when(flat, F.col("x1")).otherwise(at(within(F.col("cy").cast("double") * size)))
+    xb = F.when(flat, F.col("x2")).otherwise(at(within((F.col("cy") + 1).cast("double") * size)))
+    rows = rows.withColumn("cx", F.explode(F.sequence(row(F.least(xa, xb) - 1), row(F.greatest(xa, xb) + 1))))
+    near = rows.join(assign_cells(g, size), ["cx", "cy"])
+    boxed = (F.least("x1", "x2") <= F.col("mbr.xmax")) & (F.col("mbr.xmin") <= F.greatest("x1", "x2")) & (F.least("y1", "y2") <= F.col("mbr.ymax")) & (F.col("mbr.ymin") <= F.greatest("y1", "y2"))
+    sides = [(F.col("x2") - F.col("x1")) * (F.col(f"mbr.{y}") - F.col("y1")) - (F.col("y2") - F.col("y1")) * (F.col(f"mbr.{x}") - F.col("x1")) for x in ("xmin", "xmax") for y in ("ymin", "ymax")]
+    near = near.where(boxed & (F.least(*sides) <= 0) & (F.greatest(*sides) >= 0))
+    seen = cut(near.select("user_id", "id", "j", "x1", "y1", "x2", "y2", "ring").mapInArrow(_contacts, "user_id bigint, id bigint, j bigint, proper boolean"))
+    sure = seen.where("proper").select("user_id", "id").distinct()
+    rest = seen.where("not proper").select("user_id", "id", "j").distinct().join(sure, ["user_id", "id"], "left_anti")
+    lines = rest.join(e, ["user_id", "j"]).groupBy("user_id", "id").agg(F.collect_list(F.array(*[F.struct(F.col(f"x{k}").alias("x"), F.col(f"y{k}").alias("y")) for k in (1, 2)])).alias("lines"))
+    lines = lines.join(e.groupBy("user_id").agg(F.count("*").alias("n")), "user_id").join(g.select("id", "ring"), "id")
+    exact = lines.select("user_id", "id", (F.col("n") > F.size("lines")).alias("far"), "lines", "ring").mapInArrow(_crossing, "user_id bigint, id bigint")
+    return sure.unionByName(exact)
+
+
+def _contacts(batches):
+    """Edges that meet a ring or begin in it, and whether they cut a side inside both."""
+    for b in batches:
+        b = b.filter(pc.greater(pc.list_value_length(b.column("ring")), 0))
+        if not b.num_rows:
+            continue
+        flat, n = b.column("ring").flatten(), b.column("ring").value_lengths().to_numpy()
+        first = np.cumsum(n) - n
+        after = np.arange(len(flat)) + 1
+        after[first + n - 1] = first
+        cx, cy = flat.field("x").to_numpy(), flat.field("y").to_numpy()
+        dx, dy = cx[after], cy[after]
+        ax, ay, bx, by = (np.repeat(b.column(c).to_numpy(), n) for c in ("x1", "y1", "x2", "y2"))
+        turn = lambda px, py, qx, qy, rx, ry: np.sign((qx - px) * (ry - py) - (qy - py) * (rx - px))
+        o1 = turn(ax, ay, bx, by, cx, cy)
+        o2, o3, o4 = o1[after], turn(cx, cy, dx, dy, ax, ay), turn(cx, cy, dx, dy, bx, by)
+        lies = lambda p, q, r, s: (np.minimum(p, q) <= np.maximum(r, s)) & (np.minimum(r, s) <= np.maximum(p, q))
+        meet = lies(ax, bx, cx, dx) & lies(ay, by, cy, dy) & (o1 * o2 <= 0) & (o3 * o4 <= 0)
+        odd = ((cy <= ay) & (ay < dy) & (o3 > 0)) | ((dy <= ay) & (ay < cy) & (o3 < 0))
+        proper = np.logical_or.reduceat((o1 * o2 < 0) & (o3 * o4 < 0), first)
+        kept = np.logical_or.reduceat(meet, first) | (np.add.reduceat(odd.astype(np.int64), first) % 2 == 1)
+        yield pa.RecordBatch.from_arrays([b.column("user_id"), b.column("id"), b.column("j"), pa.array(proper)], names=["user_id", "id", "j", "proper"]).filter(pa.array(kept))
+
+
+def _crossing(batches):
+    """The crosses relation by the exact matrix; far: edges that do not meet the polygon lie in its exterior."""
+    for b in batches:
+        held = []
+        for far, lines, ring in zip(b.column("far").to_pylist(), b.column("lines").to_pylist(), _rings(b.column("ring")), strict=True):
+            m = K.relate(K.Shape("MULTILINESTRING", [[_ring(x) for x in lines]]), K.Shape("POLYGON", [[ring]]))
+            held.append(K.holds("crosses", m[:2] + "1" + m[3:] if far else m, 1, 2))
+        yield pa.RecordBatch.from_arrays([b.column("user_id"), b.column("id")], names=["user_id", "id"]).filter(pa.array(held, pa.bool_()))
+
+
 def union_agg(df: DataFrame, group: str, mode: str = "tree", buckets: int = 16) -> DataFrame:
     """group and the area of the union of its rings. tree: buckets of a group unite first, then their unions.
 

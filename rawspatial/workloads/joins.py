@@ -277,13 +277,11 @@ s AS (SELECT user_id, j, x * 400 - 143600 AS x1, y * 100 - 80000 AS y1, lead(x)
 ref AS (SELECT * FROM e WHERE id = (SELECT min(id) FROM m WHERE xmin >= -143600 AND xmax <= 143600))
 SELECT DISTINCT user_id FROM s JOIN ref ON {meets('s', 'ref')} WHERE s.x2 IS NOT NULL""")
 def _(spark, sf_dir):
-    """Paths whose edges meet the boundary of one polygon."""
+    """Every path and polygon where the path crosses the polygon. The SQL above takes one polygon, and its boundary alone."""
     from pyspark.sql import Window
 
     w = carriers.linestrings(spark, sf_dir)
     o = Window.partitionBy("user_id").orderBy("j")
     px, py = F.col("x") * 400 - 143600, F.col("y") * 100 - 80000
-    s = w.select("user_id", px.alias("x1"), py.alias("y1"), F.lead(px).over(o).alias("x2"), F.lead(py).over(o).alias("y2")).where("x2 is not null")
-    m = C.st_envelope("ring")
-    ref = carriers.polygons(spark, sf_dir).where((m["xmin"] >= -143600) & (m["xmax"] <= 143600)).orderBy("id").limit(1).select(C.edges("ring").alias("ref"))
-    return s.crossJoin(F.broadcast(ref)).where(F.exists("ref", lambda f: C.segments_meet(F.struct("x1", "y1", "x2", "y2"), f))).select("user_id").distinct()
+    s = w.select(F.col("user_id").cast("bigint").alias("user_id"), "j", px.alias("x1"), py.alias("y1"), F.lead(px).over(o).alias("x2"), F.lead(py).over(o).alias("y2")).where("x2 is not null")
+    return overlay.path_crossings(s, carriers.polygons(spark, sf_dir))

@@ -4,6 +4,7 @@ import pytest
 
 from rawspatial import carriers, registry
 from rawspatial.functions import kernels as K
+from rawspatial.operators import overlay
 
 SF = "/root/testdata/sf0.001"
 QUERIES = registry.queries()
@@ -66,3 +67,32 @@ def test_nearest_polygons_of_all_customers(spark, polygons):
     assert [r[:2] for r in got] == [w[:2] for w in sorted(want)]
     assert [r[2] for r in got] == pytest.approx([w[2] for w in sorted(want)], abs=0.002)
     assert {r[0] for r in got} == {c.c_custkey for c in carriers.customer_points(spark, SF).collect()}
+
+
+def test_crossings_of_all_paths_and_polygons(spark, polygons):
+    paths = {}
+    for r in sorted(carriers.linestrings(spark, SF).collect(), key=lambda r: (r.user_id, r.j)):
+        paths.setdefault(r.user_id, []).append((r.x * 400 - 143600, r.y * 100 - 80000))
+    shapes = [(i, K.Shape("POLYGON", [[r]]), min(x for x, _ in r), max(x for x, _ in r), min(y for _, y in r), max(y for _, y in r)) for i, r in polygons.items()]
+    want = []
+    for user, path in paths.items():
+        edges = [(a, b) for a, b in zip(path, path[1:], strict=False) if a != b]
+        for i, shape, x0, x1, y0, y1 in shapes:
+            near = [(a, b) for a, b in edges if min(a[0], b[0]) <= x1 and x0 <= max(a[0], b[0]) and min(a[1], b[1]) <= y1 and y0 <= max(a[1], b[1])]
+            found = [K.relate(K.Shape("LINESTRING", [[list(e)]]), shape) for e in near]
+            if any(m[0] != "F" for m in found) and (any(m[2] != "F" for m in found) or len(near) < len(edges)):
+                want.append((user, i))
+    assert len({i for _, i in want}) > 1
+    assert rows(QUERIES["q_pred_crosses"](spark, SF), "user_id", "id") == sorted(want)
+
+
+def test_crossings_that_touch(spark):
+    square = [(0.0, 0.0), (10.0, 0.0), (10.0, 10.0), (0.0, 10.0)]
+    paths = {
+        1: [(2, 2), (8, 8), (3, 4)], 2: [(-5, -5), (15, 15)], 3: [(-5, 5), (5, -5)], 4: [(0, 2), (0, 8)], 5: [(5, 5), (10, 10), (20, 20)],
+        6: [(0, 0), (10, 10)], 7: [(-5, 0), (15, 0)], 8: [(2, 2), (5, 5), (5, 5), (5000, 5)], 9: [(5, 5), (10, 5), (10, 8), (20, 8)], 10: [(0, 0), (10, 10), (10, 9000)],
+    }
+    edges = [(u, j, *map(float, (*a, *b))) for u, p in paths.items() for j, (a, b) in enumerate(zip(p, p[1:], strict=False))]
+    shapes = spark.createDataFrame([(1, [{"x": x, "y": y} for x, y in square])], "id bigint, ring array<struct<x:double,y:double>>")
+    got = rows(overlay.path_crossings(spark.createDataFrame(edges, "user_id bigint, j bigint, x1 double, y1 double, x2 double, y2 double"), shapes), "user_id", "id")
+    assert got == sorted((u, 1) for u, p in paths.items() if K.predicate("crosses", K.Shape("LINESTRING", [[p]]), K.Shape("POLYGON", [[square]])))
