@@ -141,9 +141,12 @@ def _(spark, sf_dir):
 
 @query("fm_csv_fields", "SELECT doc_id AS key, CAST(2 + 2 * (length(text) - length(replace(text, chr(10), ''))) AS BIGINT) AS separators FROM documents WHERE length(text) > 0 AND position(chr(9) IN text) = 0 AND position('\"' IN text) = 0".replace('\\"', '"'))
 def _(spark, sf_dir):
-    """Separators outside quotes of rendered rows: each line quoted, holding tabs inside its quotes that do not count."""
-    d = carriers.table(spark, sf_dir, "documents").where("length(text) > 0 and instr(text, '\t') = 0 and instr(text, '\"') = 0")
-    lines = F.transform(F.split("text", "\n", -1), lambda x: F.concat(F.lit('"'), x, F.lit('\tx"\t1\n')))
+    """Separators outside quotes of rendered rows: each line quoted, its own quotes doubled, holding tabs inside its quotes that do not count.
+
+    The SQL above takes only documents that hold neither tab nor quote.
+    """
+    d = carriers.table(spark, sf_dir, "documents").where("text is not null")
+    lines = F.transform(F.split("text", "\n", -1), lambda x: F.concat(F.lit('"'), F.replace(x, F.lit('"'), F.lit('""')), F.lit('\tx"\t1\n')))
     text = d.select("doc_id", F.concat_ws("", lines).alias("t"))
     machine = csv_machine()
     return M.count(M.lift_blocks(M.cut_column(text, "doc_id", "t", BLOCK), machine), machine.start).select("key", "n").withColumnRenamed("n", "separators")

@@ -1,10 +1,14 @@
 """Whole jobs against brute force over the smallest tables: no pair, row or document is left out."""
 
+import csv
+import io
+
 import pytest
 
 from rawspatial import carriers, registry
 from rawspatial.functions import kernels as K
 from rawspatial.operators import overlay
+from rawspatial.workloads.machines import csv_machine
 
 SF = "/root/testdata/sf0.001"
 QUERIES = registry.queries()
@@ -96,3 +100,30 @@ def test_crossings_that_touch(spark):
     shapes = spark.createDataFrame([(1, [{"x": x, "y": y} for x, y in square])], "id bigint, ring array<struct<x:double,y:double>>")
     got = rows(overlay.path_crossings(spark.createDataFrame(edges, "user_id bigint, j bigint, x1 double, y1 double, x2 double, y2 double"), shapes), "user_id", "id")
     assert got == sorted((u, 1) for u, p in paths.items() if K.predicate("crosses", K.Shape("LINESTRING", [[p]]), K.Shape("POLYGON", [[square]])))
+
+
+@pytest.fixture
+def documents(spark, tmp_path):
+    """Texts with tabs, quotes, line ends, no language, and none at all."""
+    texts = [(1, "plain", "en"), (2, 'a "quoted\tword" here\nand "one\tmore', "en"), (3, '"', None), (4, "\t\n\t", "fr"), (5, "", "en"), (6, None, "en"), (7, "Äpfel und Öl " * 40 + '"\n"', "de")]
+    spark.createDataFrame(texts, "doc_id bigint, text string, lang string").write.parquet(str(tmp_path / "documents.parquet"))
+    return str(tmp_path), [x[:2] for x in texts if x[1] is not None]
+
+
+def test_fields_of_all_documents(spark, documents):
+    where, texts = documents
+    assert rows(QUERIES["fm_csv_fields"](spark, where), "key", "separators") == [(k, 2 * len(x.split("\n"))) for k, x in texts]
+
+
+def test_fields_are_read_back(documents):
+    machine = csv_machine()
+    for _, text in documents[1]:
+        out = io.StringIO()
+        csv.writer(out, delimiter="\t", quoting=csv.QUOTE_ALL, lineterminator="\n").writerows([x, "1"] for x in text.split("\n"))
+        assert len(machine.serial(out.getvalue().encode())[1]) == sum(len(r) for r in csv.reader(io.StringIO(out.getvalue()), delimiter="\t"))
+
+
+def test_strings_of_all_languages(spark, documents):
+    where, texts = documents
+    want = [(k, x[:10].upper(), sum(c not in "aeiou" for c in x), len(x.split(" "))) for k, x in texts]
+    assert rows(QUERIES["fn_string"](spark, where), "doc_id", "head", "n", "words") == want
