@@ -65,6 +65,20 @@ def machine() -> Machine:
     return from_rules(("text",), _rules)
 
 
+def _flagged(state, b: int):
+    """As _rules, with whether the last byte of an open tag was '/': the '>' behind it is put out too."""
+    inner, slash = state
+    to, out = _rules(inner, b)
+    open_ = inner[0] in ("name", "tag")
+    return (to, open_ and b == 47), out or (open_ and slash and b == 62)
+
+
+@functools.cache
+def self_closing() -> Machine:
+    """The machine that also puts out the '>' of every self-closing tag, however long the tag is."""
+    return from_rules((("text",), False), _flagged)
+
+
 @functools.cache
 def raw_close_width() -> dict[str, int]:
     """Bytes between a raw element's closing '<' and the byte at which it is put out."""

@@ -93,10 +93,10 @@ def _(spark, sf_dir):
 CLEAN = "regexp_replace(regexp_replace(html, '<!--.*?-->', '', 'gs'), '(<(script|style)[^>]*>).*?(</(script|style)>)', '\\1\\3', 'gs')"
 
 
-def tags(spark, sf_dir, size=512) -> DataFrame:
+def tags(spark, sf_dir, size=512, machine=None) -> DataFrame:
     """page_id, tag of every tag outside comments and raw elements: machine positions, names read at them."""
     pages = carriers.table(spark, sf_dir, "pages")
-    machine = markup.machine()
+    machine = machine or markup.machine()
     frags = M.lift_blocks(M.cut_column(pages, "page_id", "html", size), machine)
     at = M.select(frags, M.resolve_starts(frags, machine.start)).groupBy("key").agg(F.collect_list("off").alias("offs"))
     data = F.col("html").cast("binary")
@@ -119,23 +119,31 @@ def _(spark, sf_dir):
     return rows.groupBy("page_id").agg(F.count_if(opened.rlike("^<a[ >]")).alias("links"), F.count_if(F.substring(data, F.col("off"), F.lit(4)).cast("string") == "</p>").alias("paragraph_ends"))
 
 
+#: The step of a tag's end that shows it to be self-closing.
+SELF = 2
+
+
 @query("fm_depth_max", f"""
 WITH t AS (SELECT page_id, unnest(regexp_extract_all({CLEAN}, '</?[a-zA-Z][^<>]*>')) AS tag, generate_subscripts(regexp_extract_all({CLEAN}, '</?[a-zA-Z][^<>]*>'), 1) AS i FROM pages),
 d AS (SELECT page_id, sum(CASE WHEN tag LIKE '</%' THEN -1 WHEN lower(regexp_extract(tag, '<([a-zA-Z0-9]+)', 1)) IN ('br', 'img', 'meta', 'link', 'hr', 'input') OR tag LIKE '%/>' THEN 0 ELSE 1 END) OVER (PARTITION BY page_id ORDER BY i) AS depth FROM t)
 SELECT page_id, CAST(max(depth) AS BIGINT) AS depth FROM d GROUP BY page_id""")
 def _(spark, sf_dir):
-    """Nesting of elements: +1 and -1 at the machine's positions, the running sum's maximum by an ordered fold."""
-    rows = tags(spark, sf_dir, 300)[0]
+    """Nesting of elements: +1 and -1 at the machine's positions, the running sum's maximum by an ordered fold.
+
+    A self-closing tag is known at its '>', so the fold holds the last step back until the next position.
+    """
+    rows = tags(spark, sf_dir, 300, markup.self_closing())[0]
     data = F.col("html").cast("binary")
-    # a raw element's end is put out at its name's last letter, its start byte lies before
-    head = F.substring(data, F.col("off"), F.lit(200)).cast("string")
+    # a raw element's end is put out at its name's last letter, its start byte lies before; eight bytes tell the names apart
+    head = F.substring(data, F.col("off"), F.lit(8)).cast("string")
     raw_end = F.lower(F.substring(data, F.col("off") - 7, F.lit(9)).cast("string")).rlike("</script$|</style$")
     name = F.lower(F.regexp_extract(head, r"^<([a-zA-Z0-9]+)", 1))
-    flat = name.isin("br", "img", "meta", "link", "hr", "input") | head.rlike(r"^<[^<>]*/>")
-    step = F.when(raw_end | head.startswith("</"), -1).when(flat, 0).otherwise(1)
+    closes = F.substring(data, F.col("off") + 1, F.lit(1)) == F.lit(b">")
+    step = F.when(closes, SELF).when(raw_end | head.startswith("</"), -1).when(name.isin("br", "img", "meta", "link", "hr", "input"), 0).otherwise(1)
     kept = rows.select("page_id", F.struct("off", step.alias("s")).alias("o")).groupBy("page_id").agg(F.array_sort(F.collect_list("o")).alias("all"))
-    zero = F.struct(F.lit(0).alias("d"), F.lit(0).alias("m"))
-    run = F.aggregate("all", zero, lambda a, x: F.struct((a["d"] + x["s"]).alias("d"), F.greatest(a["m"], a["d"] + x["s"]).alias("m")))
+    zero = F.struct(F.lit(0).alias("d"), F.lit(None).cast("int").alias("m"), F.lit(None).cast("int").alias("held"))
+    apply = lambda a, held: F.struct((a["d"] + F.coalesce(a["held"], F.lit(0))).alias("d"), F.greatest(a["m"], a["d"] + a["held"]).alias("m"), held.alias("held"))
+    run = F.aggregate("all", zero, lambda a, x: F.when(x["s"] == SELF, F.struct(a["d"].alias("d"), a["m"].alias("m"), F.least(a["held"], F.lit(0)).alias("held"))).otherwise(apply(a, x["s"])), lambda a: apply(a, F.lit(None).cast("int")))
     return kept.select("page_id", run["m"].cast("bigint").alias("depth"))
 
 

@@ -127,3 +127,13 @@ def test_strings_of_all_languages(spark, documents):
     where, texts = documents
     want = [(k, x[:10].upper(), sum(c not in "aeiou" for c in x), len(x.split(" "))) for k, x in texts]
     assert rows(QUERIES["fn_string"](spark, where), "doc_id", "head", "n", "words") == want
+
+
+def test_depth_with_long_self_closing_tags(spark, tmp_path):
+    path = '<path d="' + "M0 0 " * 400 + '"/>'
+    pages = [
+        (1, "<div><svg>" + path * 5 + "</svg><p>x</p></div>", 2), (2, path, 0), (3, "<div>" + path + "<b><i></i></b></div>", 3), (4, "<div><br/><x/><y /></div><p>", 1),
+        (5, '<div><use href="a/b"></use><input type="' + "z" * 300 + '"></div>', 2), (6, "<script>" + "var a = '<b/>';" * 30 + "</script><p/>", 1), (7, "</p></p><q/>", -1), (8, "<a>1 > 0 /></a>", 1),
+    ]
+    spark.createDataFrame([p[:2] for p in pages], "page_id bigint, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    assert rows(QUERIES["fm_depth_max"](spark, str(tmp_path)), "page_id", "depth") == [(p[0], p[2]) for p in pages]
