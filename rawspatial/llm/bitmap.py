@@ -24,6 +24,16 @@ class Shape:
         return common.mix(keys + np.uint64(0x632BE59BD9B4E019) * np.uint64(row + 1)) >> np.uint64(64 - self.bits)
 
 
+#: Bits of a sketch row at least and at most: a row of counters becomes a bitmap of 128 kB to 64 MB.
+LEAST_BITS, MOST_BITS = 20, 29
+
+
+def shape_for(keys: float | None, depth: int, default: int = 26) -> Shape:
+    """Eight counters a key, within the bounds; the default where the number of keys cannot be told."""
+    bits = default if keys is None else int(np.ceil(np.log2(max(keys, 1) * 8)))
+    return Shape(min(max(bits, LEAST_BITS), MOST_BITS), depth)
+
+
 def partial_counts(keys: np.ndarray, shape: Shape) -> dict:
     """Rows of one partition's sketch: for each block its cells counted once and those counted more."""
     out = {"block": [], "ones": [], "more": []}

@@ -13,7 +13,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Texts are worked on in slices of about so many bytes, which bounds a worker's memory.
@@ -31,31 +31,80 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 _FOLDERS: dict[str, str] = {}
+_TABLES: dict[str, list[str]] = {}
 
 
 def cut(df: DataFrame) -> DataFrame:
     """Cuts the lineage: writes a table into the shared folder that the session names, and reads it again.
 
     A written table survives lost executors, is read in packed partitions and tells the planner its size.
+    Without a named folder a temporary one serves a local master; on a cluster that is an error, since
+    executors would each write to a disk of their own.
     """
     spark = df.sparkSession
+    app = spark.sparkContext.applicationId
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not root:
-        app = spark.sparkContext.applicationId
+        if spark.sparkContext.master.partition("[")[0] != "local":
+            raise RuntimeError("spark.checkpoint.dir names no shared folder")
         root = _FOLDERS.setdefault(app, _FOLDERS.get(app) or tempfile.mkdtemp(prefix="tables-"))
     path = f"{root.rstrip('/')}/tables/{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _TABLES.setdefault(app, []).append(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._written = path
     return out
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def drop(*tables: DataFrame) -> None:
     """Deletes tables that `cut` wrote. Only for tables that nothing still to be computed reads."""
     for t in tables:
         if path := getattr(t, "_written", None):
-            place = t.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
-            place.getFileSystem(t.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+            _delete(t.sparkSession, path)
+            own = _TABLES.get(t.sparkSession.sparkContext.applicationId, [])
+            if path in own:
+                own.remove(path)
+
+
+def written(spark: SparkSession) -> set[str]:
+    """Paths of the tables that `cut` wrote in this application and that are still there."""
+    return set(_TABLES.get(spark.sparkContext.applicationId, []))
+
+
+def sweep(spark: SparkSession, before: set[str], *keep: DataFrame) -> None:
+    """Deletes the tables that `cut` wrote since `before` was taken, but those to keep."""
+    kept = before | {getattr(t, "_written", None) for t in keep}
+    app = spark.sparkContext.applicationId
+    for path in _TABLES.get(app, []):
+        if path not in kept:
+            _delete(spark, path)
+    _TABLES[app] = [p for p in _TABLES.get(app, []) if p in kept]
+
+
+def input_bytes(df: DataFrame) -> int | None:
+    """Bytes that the planner expects df to have, without a scan; None where it cannot tell."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return size if size < 1 << 58 else None
+
+
+def least_hashed(rows: DataFrame, label: str, most: int) -> DataFrame:
+    """For each label that is not null the `most` rows of least id hash (doc_id is not null).
+
+    Labels are counted first; only rows whose hash lies in the share that holds twice `most` of a label reach
+    the window, so that its groups stay small however many rows a label has.
+    """
+    ident, total, rank = fresh(rows, "_h", "_n", "_r")
+    counts = rows.groupBy(F.col(label).alias("_label")).agg(F.count("*").alias(total))
+    low = rows.withColumn(ident, F.xxhash64("doc_id")).join(counts, F.col(label) == F.col("_label")).drop("_label")
+    share = F.col(ident).cast("double") / 2.0**64 + 0.5
+    low = low.where((F.col(total) <= 2 * most + 100) | (share * F.col(total) <= 2 * most + 100))
+    order = Window.partitionBy(label).orderBy(ident, "doc_id")
+    return low.withColumn(rank, F.row_number().over(order)).where(F.col(rank) <= most).drop(ident, total, rank)
 
 
 def fresh(df: DataFrame, *names: str) -> list[str]:

@@ -17,7 +17,7 @@ from collections import Counter
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import chain, common, lexical
@@ -100,8 +100,7 @@ def sample(docs: DataFrame, most: int) -> DataFrame:
     """doc_id and lang of the training documents; only these two columns are read."""
     fold = F.pmod(common.crc_of_id(), F.lit(FOLDS))
     known = docs.where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & (fold != HELD_OUT)).select("doc_id", "lang")
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    return known.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= most).select("doc_id", F.col("lang").alias("_lang")).distinct()
+    return common.least_hashed(known, "lang", most).select("doc_id", F.col("lang").alias("_lang")).distinct()
 
 
 def fit_on(docs: DataFrame, most: int = PER_LANGUAGE) -> Model | None:

@@ -19,7 +19,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import chain, common, lexical
@@ -251,8 +251,7 @@ def sample(labels: DataFrame, most: int) -> DataFrame:
     fold = F.pmod(common.crc_of_id(), F.lit(FOLDS))
     known = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isNotNull() & (fold != HELD_OUT))
     known = known.groupBy("doc_id").agg(F.min("toxic").alias("_y"), F.max("toxic").alias("_z")).where("_y = _z").select("doc_id", "_y")
-    order = Window.partitionBy("_y").orderBy(F.xxhash64("doc_id"), "doc_id")
-    return known.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= most).select("doc_id", "_y")
+    return common.least_hashed(known, "_y", most).select("doc_id", "_y")
 
 
 def fit_on(docs: DataFrame, labels: DataFrame, most: int = PER_LABEL) -> Network | None:

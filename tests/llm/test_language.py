@@ -35,3 +35,41 @@ def test_switches_within_a_text(spark):
     frame = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
     words = sorted((r.position, r.lang) for r in language.word_labels(frame).where("doc_id = 999").collect())
     assert [y for _, y in words] == ["aa"] * 12 + ["bb"] * 12
+
+
+def test_scores_against_plain_forward_backward(spark):
+    """Language and score of every text by sums over all paths' prefixes, word by word, in plain Python."""
+    import numpy as np
+
+    rng = random.Random(6)
+    rows = [(i, text(rng, lang := "abc"[i % 3] * 2, rng.randint(1, 30)), lang) for i in range(90)]
+    rows += [(500 + i, text(rng, "aa", 5) + " " + text(rng, "bb", 4 + i), None) for i in range(4)]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    model = language.fit_on(frame)
+    k, move = len(model.languages), np.exp(model.trans.astype(float))
+    got = {r.doc_id: r for r in language.predict(frame).collect()}
+    for i, t, _ in rows[::4] + rows[-4:]:
+        emit = [np.exp(sum(model.weights[f % len(model.weights)].astype(float) for f in fs) / np.sqrt(len(fs))) for fs in map(model.features, language.words_of(t))]
+        ahead, back = [emit[0] / emit[0].sum()], [np.ones(k)]
+        for e in emit[1:]:
+            ahead.append(ahead[-1] @ move * e)
+            ahead[-1] = ahead[-1] / ahead[-1].sum()
+        for e in emit[:0:-1]:
+            back.append(move @ (e * back[-1]))
+            back[-1] = back[-1] / back[-1].sum()
+        posterior = np.array([a * b / (a * b).sum() for a, b in zip(ahead, back[::-1])]).mean(axis=0)
+        assert model.languages[int(posterior.argmax())] == got[i].lang_pred and abs(posterior.max() - got[i].score) < 1e-3
+
+
+def test_very_long_text_and_many_rows_of_a_language(spark):
+    """The sample of a language is its rows of least hash, found without a window over all its rows."""
+    from pyspark.sql import functions as F
+
+    rng = random.Random(8)
+    rows = [(i, text(rng, "aa" if i % 9 else "bb", 5), "aa" if i % 9 else "bb") for i in range(3000)] + [(9000, text(rng, "bb", 200_000), None)]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    fold = F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(4))
+    want = [r.doc_id for y in ("aa", "bb") for r in frame.where(fold != 2).where(F.col("lang") == y).orderBy(F.xxhash64("doc_id")).limit(20).collect()]
+    assert sorted(r.doc_id for r in language.sample(frame, 20).collect()) == sorted(want)
+    long = language.predict(frame, 20).where("doc_id = 9000").first()
+    assert long.lang_pred == "bb" and long.score > 0.9

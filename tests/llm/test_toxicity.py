@@ -56,3 +56,52 @@ def test_held_out_accuracy_and_odd_rows(spark):
     assert all(0 <= r.score <= 1 and r.predicted == (r.score >= 0.7) for r in got)
     assert toxicity.predict(docs.limit(0), marks).count() == 0
     assert {r.score for r in toxicity.predict(docs, marks.where("toxic = 0")).collect()} == {0.0}
+
+
+def plain_score(net, words):
+    """A text's score word by word from the parameters, with no tables, batches or masks."""
+    from rawspatial.llm import lexical
+
+    p, k = net.p, net.hidden
+    sig = lambda x: 1 / (1 + np.exp(-x))
+
+    def vector(w):
+        raw = w.encode()
+        grams = [p["gram"][g % net.buckets] for g in lexical.grams(raw, 3, 4)]
+        return p["word"][zlib.crc32(raw) % net.buckets] + np.sum(grams, axis=0) / np.sqrt(len(grams))
+
+    def direction(rows, w, u, b):
+        h, out = np.zeros(k), []
+        for x in rows:
+            a, c = x @ w + b, h @ u
+            z, r = sig(a[:k] + c[:k]), sig(a[k : 2 * k] + c[k : 2 * k])
+            h = z * h + (1 - z) * np.tanh(a[2 * k :] + r * c[2 * k :])
+            out.append(h)
+        return out
+
+    worst = -np.inf
+    for s in range(0, max(1, len(words) - toxicity.SPAN + toxicity.STRIDE), toxicity.STRIDE):
+        rows = [vector(w) for w in words[s : s + toxicity.SPAN]]
+        ahead, back = direction(rows, p["wf"], p["uf"], p["bf"]), direction(rows[::-1], p["wb"], p["ub"], p["bb"])[::-1]
+        states = [np.concatenate(x) for x in zip(ahead, back)]
+        weight = np.exp([np.tanh(h @ p["a"]) @ p["v"] for h in states])
+        pooled = sum((w * h for w, h in zip(weight, states)), np.zeros(2 * k)) / max(weight.sum(), 1e-9)
+        worst = max(worst, pooled @ p["o"] + p["c"][0])
+    return sig(net.scale * worst + net.shift)
+
+
+def test_scores_against_a_plain_forward_pass():
+    rng = random.Random(9)
+    words = ["".join(rng.choices("abcdé", k=rng.randint(1, 6))) for _ in range(60)]
+    texts = [rng.choices(words, k=n) for n in (0, 1, 7, 15, 16, 17, 40, 200)]
+    net = toxicity.fit(texts * 4, [0, 1, 0, 0, 1, 0, 1, 0] * 4)
+    assert np.allclose(toxicity.scores(net, texts), [plain_score(net, t) for t in texts], atol=1e-4)
+
+
+def test_very_long_text():
+    rng = random.Random(3)
+    words = [f"w{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(300)]
+    net = toxicity.fit([rng.choices(words, k=20) for _ in range(20)], [0, 1] * 10)
+    text = rng.choices(words, k=300_000)
+    windows = [toxicity.scores(net, [text[s : s + 16]])[0] for s in range(0, 800, 8)]
+    assert toxicity.scores(net, [text, []])[0] >= max(windows) - 1e-4
