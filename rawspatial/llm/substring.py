@@ -1,13 +1,15 @@
 """Substring dedup with a count-min prefilter.
 
-A window is `length` consecutive words of one text. Every window has an anchor, the least hash of its
-short word grams; equal windows have equal anchors, so an anchor is counted at least as often as any
-of its windows. Each partition counts its anchors (once a document) in a count-min sketch; the merged
-sketches, a bitmap of fixed size, overestimate how many documents hold a window. A second pass sends only
+A window is `length` consecutive words of one text. Every window has an anchor, made of its short word
+grams that are least under two hashes; equal windows have equal anchors, so an anchor is counted at least
+as often as any of its windows, and a phrase common to many texts is no anchor of its own, since the second
+gram differs. Each partition counts its anchors (once a document) in a count-min sketch; the merged
+sketches, a bitmap sized from the input, overestimate how many documents hold a window. A second pass sends only
 windows estimated repeated, with their anchor as key, to exact grouping by window; none is lost. As the
-corpus outgrows the sketch (`BITS`), more windows pass to the exact grouping and the result stays.
+corpus outgrows the largest sketch, more windows pass to the exact grouping and the result stays.
 Windows that a smaller document of the same batch holds are settled before the shuffle, so a passage
-in very many documents sends few rows to its group.
+in very many documents sends few rows to its group. A group streams by in order of doc_id: only its distinct
+windows are held, not its rows.
 
 Null or empty texts have no words. Rows with a null id are compared with nothing and stay whole. Rows
 of equal id never remove each other's words. Extra columns pass through `dedup`.
@@ -25,7 +27,9 @@ from pyspark.sql import functions as F
 
 from . import bitmap, common
 
-LENGTH, GRAM, BITS, DEPTH = 50, 8, 26, 2
+LENGTH, GRAM, DEPTH = 50, 8, 2
+#: Bytes of stored (compressed) text that hold one anchor, at least.
+BYTES_PER_ANCHOR = 30
 #: Windows of about so many bytes of text are settled together before the shuffle.
 BATCH_BYTES = 1 << 23
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -58,7 +62,9 @@ def windows(texts: list[bytes | None], length: int, gram: int):
     if total < length:
         return offs, np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.uint64)
     at = np.flatnonzero(common.window_starts(offs, length)[: total - length + 1])
-    anchors = common.sliding_min(common.rolling(hashes, gram), length - gram + 1)
+    grams = common.rolling(hashes, gram)
+    second = common.mix(grams ^ np.uint64(_BASE))
+    anchors = common.mix(common.sliding_min(grams, length - gram + 1)) + common.sliding_min(second, length - gram + 1)
     return offs, at, long_rolling(hashes, length)[at], anchors[at]
 
 
@@ -142,62 +148,64 @@ def candidates(docs: DataFrame, bits, shape: bitmap.Shape, length: int, gram: in
     return rows.mapInArrow(run, _CANDIDATE)
 
 
-def _group(batch: pa.RecordBatch) -> dict:
-    """Removed runs among complete anchors: windows that a smaller document holds too, and those settled before."""
-    ids, keys, first, n = (batch.column(c).to_numpy() for c in ("doc_id", "text_key", "first", "n"))
+def _expanded(batch: pa.RecordBatch):
+    """anchor, hash, doc_id, row and start of every open window of a batch, and the batch's columns."""
+    ids, keys, first, n, anchors = (batch.column(c).to_numpy() for c in ("doc_id", "text_key", "first", "n", "anchor"))
     blobs = common.binary_list(batch.column("hashes"))
     open_ = np.array([b is not None for b in blobs], bool)
     row = np.repeat(np.flatnonzero(open_), n[open_])
-    removed = [(ids[~open_], keys[~open_], first[~open_], n[~open_])]
-    if len(row):
-        hashes = np.frombuffer(b"".join(b for b in blobs if b is not None), np.uint64)
-        begins = common.offsets(n[open_])[:-1]
-        start = first[row] + np.arange(len(row)) - np.repeat(begins, n[open_])
-        group = np.concatenate([[0], np.cumsum(np.diff(batch.column("anchor").to_numpy()) != 0)])[row]
-        order = np.lexsort((ids[row], hashes, group))
-        h, g, d = hashes[order], group[order], ids[row][order]
-        head = np.concatenate([[True], (h[1:] != h[:-1]) | (g[1:] != g[:-1])])
-        gone = np.zeros(len(row), bool)
-        gone[order] = d > d[np.flatnonzero(head)[np.cumsum(head) - 1]]
-        r, s = row[gone], start[gone]
-        if len(r):
-            f, m = _runs(np.concatenate([[True], (r[1:] != r[:-1]) | (s[1:] != s[:-1] + 1)]))
-            removed.append((ids[r[f]], keys[r[f]], s[f], m))
-    return dict(zip(("doc_id", "text_key", "first", "n"), (np.concatenate(x) for x in zip(*removed, strict=True)), strict=True))
+    hashes = np.frombuffer(b"".join(b for b in blobs if b is not None), np.uint64)
+    start = first[row] + np.arange(len(row)) - np.repeat(common.offsets(n[open_])[:-1], n[open_])
+    return (ids, keys, first, n, open_), anchors[row], hashes, ids[row], row, start
 
 
 def removed_runs(found: DataFrame) -> DataFrame:
-    """doc_id, text_key, first, n: runs of window starts to remove, from sorted anchors as they stream by."""
+    """doc_id, text_key, first, n: runs of window starts to remove.
+
+    Rows come sorted by anchor and doc_id, so a window's first row has its least document. Of the anchor that a
+    batch breaks off in, the windows seen and their documents are carried on.
+    """
     ddl = "doc_id bigint, text_key bigint, first bigint, n bigint"
     schema = common.arrow_schema(ddl)
 
     def run(batches):
-        kept = None
+        last, seen, least = None, np.zeros(0, np.uint64), np.zeros(0, np.int64)
         for b in batches:
             if not b.num_rows:
                 continue
-            if kept is not None:
-                b = pa.Table.from_batches([kept, b]).combine_chunks().to_batches()[0]
-            anchors = b.column("anchor").to_numpy()
-            edge = int(np.searchsorted(anchors, anchors[-1]))
-            if edge:
-                yield common.as_batch(_group(b.slice(0, edge)), schema)
-            kept = b.slice(edge)
-        if kept is not None and kept.num_rows:
-            yield common.as_batch(_group(kept), schema)
+            (ids, keys, first, n, open_), anchor, hashes, docs, row, start = _expanded(b)
+            removed = [(ids[~open_], keys[~open_], first[~open_], n[~open_])]
+            if len(row):
+                carried = len(seen) if anchor[0] == last else 0
+                h, d = np.concatenate([seen[:carried], hashes]), np.concatenate([least[:carried], docs])
+                a = np.concatenate([np.full(carried, anchor[0]), anchor])
+                order = np.lexsort((d, h, a))
+                head = np.concatenate([[True], (h[order][1:] != h[order][:-1]) | (a[order][1:] != a[order][:-1])])
+                gone = np.zeros(len(h), bool)
+                gone[order] = d[order] > d[order][np.flatnonzero(head)[np.cumsum(head) - 1]]
+                mine = gone[carried:]
+                r, s = row[mine], start[mine]
+                if len(r):
+                    f, m = _runs(np.concatenate([[True], (r[1:] != r[:-1]) | (s[1:] != s[:-1] + 1)]))
+                    removed.append((ids[r[f]], keys[r[f]], s[f], m))
+                last = anchor[-1]
+                held = order[head & (a[order] == last)]
+                seen, least = h[held], d[held]
+            yield common.as_batch(dict(zip(("doc_id", "text_key", "first", "n"), (np.concatenate(x) for x in zip(*removed, strict=True)), strict=True)), schema)
 
     return found.repartition("anchor").sortWithinPartitions("anchor", "doc_id").mapInArrow(run, ddl)
 
 
-def ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int = BITS, depth: int = DEPTH) -> DataFrame:
-    """doc_id, text_key and the runs of windows to remove of every affected text."""
-    shape = bitmap.Shape(bits, depth)
+def ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int | None = None, depth: int = DEPTH) -> DataFrame:
+    """doc_id, text_key and the runs of windows to remove of every affected text. bits: of a sketch row, else from the input."""
+    size = common.input_bytes(docs)
+    shape = bitmap.Shape(bits, depth) if bits else bitmap.shape_for(size and size / BYTES_PER_ANCHOR, depth)
     seen = docs.sparkSession.sparkContext.broadcast(repeated_anchors(docs, shape, length, gram))
     runs = removed_runs(candidates(docs, seen, shape, length, gram))
     return runs.groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("first", "n")).alias("runs"))
 
 
-def _with_runs(docs: DataFrame, length: int, gram: int, bits: int, depth: int) -> tuple[DataFrame, str]:
+def _with_runs(docs: DataFrame, length: int, gram: int, bits: int | None, depth: int) -> tuple[DataFrame, str]:
     """docs with the runs of each row as a further, last column, and that column's name."""
     ident, key, runs = common.fresh(docs, "_id", "_key", "_runs")
     found = ranges(docs, length, gram, bits, depth).toDF(ident, key, runs).hint("shuffle_hash")
@@ -213,7 +221,7 @@ def _flags(n_words: int, runs, length: int) -> np.ndarray:
     return np.cumsum(delta[:-1]) > 0
 
 
-def digests(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int = BITS, depth: int = DEPTH) -> DataFrame:
+def digests(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int | None = None, depth: int = DEPTH) -> DataFrame:
     def work(batch):
         n_words, n_removed, kept = [], [], []
         for text, runs in zip(common.binary_list(batch.column("text")), batch.column(runs_of).to_pylist(), strict=True):
@@ -232,7 +240,7 @@ def digests(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int =
     return common.map_arrow(joined, work, "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 string")
 
 
-def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int = BITS, depth: int = DEPTH) -> DataFrame:
+def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int | None = None, depth: int = DEPTH) -> DataFrame:
     """The rows of docs, all columns; repeated words, and the white space after each, are cut from the text.
 
     Texts that lose nothing stay byte for byte. A column n_chars, if there, is counted anew where words go.

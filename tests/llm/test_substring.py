@@ -52,6 +52,31 @@ def test_brute_force(spark, length, gram, bits):
     assert substring.digests(frame.limit(0), length, gram, bits).count() == 0
 
 
+def test_phrase_common_to_many_texts_is_no_hot_anchor(spark):
+    """Texts that share one phrase and no window: next to nothing passes the sketch, whatever the phrase's hash."""
+    random.seed(5)
+    phrase = "one two three four five six seven eight"
+    docs = [(i, " ".join([f"a{random.random()}" for _ in range(45)] + [phrase] + [f"b{random.random()}" for _ in range(45)])) for i in range(800)]
+    frame = spark.createDataFrame(docs, "doc_id bigint, text string").repartition(4)
+    shape = bitmap.Shape(20, 2)
+    seen = spark.sparkContext.broadcast(substring.repeated_anchors(frame, shape, 50, 8))
+    assert substring.candidates(frame, seen, shape, 50, 8).count() < 80
+    assert substring.digests(frame).agg({"n_removed": "sum"}).first()[0] == 0
+
+
+def test_groups_stream_by(spark, monkeypatch):
+    """One passage in every document, in batches of two rows: the windows seen are carried from batch to batch."""
+    passage = " ".join(f"p{i}" for i in range(70))
+    docs = [(i, f"x{i} " + passage + f" y{i}") for i in range(60)]
+    frame = spark.createDataFrame(docs, "doc_id bigint, text string").repartition(30)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2")
+    try:
+        got = sorted((tuple(r) for r in substring.digests(frame).collect()), key=str)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert got == brute(docs, 50)
+
+
 def test_sketch_never_misses(spark):
     shape = bitmap.Shape(8, 2)
     keys = np.arange(300, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
