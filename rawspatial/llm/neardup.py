@@ -4,17 +4,17 @@ A document's set is its distinct word shingles. Equal sets are one class. Classe
 a band of their MinHash samples agrees; the chance to miss a pair at the threshold is
 (1 - 0.8^ROWS)^BANDS. Every sample is also folded into an odd sketch, a parity bitmap; the bits in
 which two sketches differ estimate their similarity, and candidate pairs estimated far below the
-threshold (`MARGIN`, over seven standard errors) go. The rest are confirmed on the full sets.
+threshold (`MARGIN`, six and a half standard errors) go. The rest are confirmed on the full sets.
 
 Pairs inside a bucket are never all written out. First each member meets the bucket's least member.
 What is then still apart within a bucket is compared by odd sketches of the whole sets, whose parity
 bits give the number of elements that two sets do not share almost exactly. Members outside their
 bucket's main component meet their best partners (`FAN`) in other components, which joins most of
 them; for the rest every pair that the sketches leave possible (seven standard errors) is confirmed.
-Large buckets are dealt out in chunks.
+Large buckets are dealt out in chunks, members and outsiders alike, so a task holds two chunks at most.
 
 Empty or null texts have empty sets and no links. A null id is linked with nothing and kept. Rows of
-equal id are one node. Extra columns pass through `keep`.
+equal id are one node; if their texts differ, the node has the links of each. Extra columns pass through `keep`.
 """
 
 from __future__ import annotations
@@ -34,8 +34,6 @@ FINE_BITS, ERRORS = 4096, 7
 CHUNK, FAN = 4096, 2
 #: Pairs (two numbers each) that are broadcast at most; more go through a shuffle.
 MOST_PAIRS = 200_000
-#: The sketch that band keys are counted in before they are shuffled.
-KEYS = bitmap.Shape(26, 2)
 _A = np.random.default_rng(20).integers(0, 1 << 63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
@@ -120,17 +118,18 @@ def _likely(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
 
 
 def _shared_keys(classes: DataFrame) -> DataFrame:
-    """rep, key of band keys estimated to occur twice or more: merged sketches of a fixed size spare the rest the shuffle."""
+    """rep, key of band keys estimated to occur twice or more: merged sketches sized by the classes spare the rest the shuffle."""
+    shape = bitmap.shape_for(classes.count() * BANDS, 2)
     scramble = lambda keys: common.mix(keys.view(np.uint64))
     flat = lambda b: b.column("bands").flatten().to_numpy()
-    held = classes.sparkSession.sparkContext.broadcast(bitmap.merged(bitmap.sketch(classes.select("bands"), lambda b: scramble(flat(b)), KEYS), KEYS))
+    held = classes.sparkSession.sparkContext.broadcast(bitmap.merged(bitmap.sketch(classes.select("bands"), lambda b: scramble(flat(b)), shape), shape))
     schema = common.arrow_schema("rep bigint, key bigint")
 
     def run(batches):
         for b in batches:
             keys = flat(b)
             rep = np.repeat(b.column("rep").to_numpy(), np.diff(b.column("bands").offsets.to_numpy()))
-            seen = bitmap.test(scramble(keys), held.value, KEYS)
+            seen = bitmap.test(scramble(keys), held.value, shape)
             yield common.as_batch({"rep": rep[seen], "key": keys[seen]}, schema)
         common.trim()
 
@@ -138,23 +137,26 @@ def _shared_keys(classes: DataFrame) -> DataFrame:
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
-    """rep and its full set for wanted ids. A bitmap of fixed size spares other rows the shuffle; the join is exact."""
-    shape = bitmap.Shape(26, 1)
+    """rep and each of its full sets for wanted ids. A bitmap sized by them spares other rows the shuffle; the join is exact."""
+    shape = bitmap.shape_for(wanted.count(), 1)
     scramble = lambda ids: common.mix(ids.astype(np.uint64))
     bits = bitmap.merged(bitmap.sketch(wanted, lambda b: scramble(b.column("rep").to_numpy()), shape), shape, least=1)
     held = docs.sparkSession.sparkContext.broadcast(bits)
-    schema = common.arrow_schema("rep bigint, set binary")
+    schema = common.arrow_schema("rep bigint, set_key bigint, set binary")
 
     def run(batches):
         for part in common.slices(batches):
             likely = bitmap.test(scramble(part.column("doc_id").to_numpy()), held.value, shape)
             part = part.filter(pa.array(likely))
             sets = shingle_sets(common.binary_list(part.column("text")), size)
-            yield common.as_batch({"rep": part.column("doc_id"), "set": [s.tobytes() for s in sets]}, schema)
+            blobs = [s.tobytes() for s in sets]
+            keys = common.word_hashes(blobs).view(np.int64)
+            yield common.as_batch({"rep": part.column("doc_id"), "set_key": keys, "set": blobs}, schema)
         common.trim()
 
     rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
-    return rows.mapInArrow(run, "rep bigint, set binary").join(wanted, "rep", "left_semi")
+    found = rows.mapInArrow(run, "rep bigint, set_key bigint, set binary").join(wanted, "rep", "left_semi")
+    return found.dropDuplicates(["rep", "set_key"]).select("rep", "set")
 
 
 def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -206,11 +208,11 @@ def _fine(sets: DataFrame, wanted: DataFrame) -> DataFrame:
 
 
 def _apart(members: DataFrame, labels: DataFrame) -> DataFrame:
-    """key, size, main, rep, label of the buckets that hold more than one component."""
+    """key, size, outer (members outside the main component), main, rep, label of the buckets that hold more than one component."""
     named = members.join(labels, members.rep == labels.node, "left").select("key", "rep", F.coalesce("label", "rep").alias("label"))
     sizes = named.groupBy("key", "label").agg(F.count("*").alias("_n"))
     mixed = sizes.groupBy("key").agg(F.sum("_n").alias("size"), F.count("*").alias("_labels"), F.max(F.struct("_n", "label")).alias("_main")).where("_labels > 1")
-    return named.join(mixed.select("key", "size", F.col("_main.label").alias("main")), "key")
+    return named.join(mixed.select("key", "size", (F.col("size") - F.col("_main._n")).alias("outer"), F.col("_main.label").alias("main")), "key")
 
 
 def _partners(apart: DataFrame, sketches: DataFrame, percent: int, fan: int | None = None) -> DataFrame:
@@ -219,9 +221,13 @@ def _partners(apart: DataFrame, sketches: DataFrame, percent: int, fan: int | No
     A pair that shares several buckets is looked at in that of its first common band alone.
     """
     full = apart.join(sketches.select("rep", "n", "sketch", "bands"), "rep")
-    chunks = F.ceil(F.col("size") / CHUNK).cast("int")
-    own = full.select("key", F.pmod(F.xxhash64("rep"), chunks).cast("int").alias("chunk"), "rep", "label", "n", "sketch", "bands", F.lit(False).alias("asks"))
-    asks = full.where("label <> main").select("key", F.explode(F.sequence(F.lit(0), chunks - 1)).alias("chunk"), "rep", "label", "n", "sketch", "bands", F.lit(True).alias("asks"))
+    # every chunk of members meets every part of the outsiders, each in a group of its own
+    chunks, parts = (F.ceil(F.col(c) / CHUNK).cast("int") for c in ("size", "outer"))
+    every = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    dealt = lambda n: F.pmod(F.xxhash64("rep"), n).cast("int")
+    row = ("rep", "label", "n", "sketch", "bands")
+    own = full.select("key", dealt(chunks).alias("chunk"), every(parts).alias("part"), *row, F.lit(False).alias("asks"))
+    asks = full.where("label <> main").select("key", every(chunks).alias("chunk"), dealt(parts).alias("part"), *row, F.lit(True).alias("asks"))
 
     def meet(table: pa.Table) -> pa.Table:
         rep, label, n = (table.column(c).to_numpy() for c in ("rep", "label", "n"))
@@ -241,7 +247,7 @@ def _partners(apart: DataFrame, sketches: DataFrame, percent: int, fan: int | No
         pairs = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
         return pa.table({"a": pa.array(pairs[0], pa.int64()), "b": pa.array(pairs[1], pa.int64())})
 
-    return own.unionByName(asks).groupBy("key", "chunk").applyInArrow(meet, "a bigint, b bigint").distinct()
+    return own.unionByName(asks).groupBy("key", "chunk", "part").applyInArrow(meet, "a bigint, b bigint").distinct()
 
 
 def labelled(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -256,7 +262,7 @@ def labelled(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> Da
     members = cut(shown.join(shared, "key"))
     drop(shown)
     tried = cut(_likely(members.where("hub < rep").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct(), classes.select("rep", "n", "sketch"), percent))
-    sets = cut(_sets_of(docs, members.select("rep").distinct(), size).dropDuplicates(["rep"]))
+    sets = cut(_sets_of(docs, members.select("rep").distinct(), size))
     links = cut(_confirmed(tried, sets, percent).unionByName(_bridges(ids, classes)))
     inside = members.select("key", "rep")
     labels = components(links)

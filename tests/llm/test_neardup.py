@@ -66,6 +66,28 @@ def test_odd_cases(spark):
     assert sorted(str(r.doc_id) for r in neardup.keep(frame, size=2).collect()) == ["1", "3", "None", "None"]
 
 
+def test_one_id_with_two_texts(spark):
+    """A link to either text of an id is a link to the id, whichever text's class is met first."""
+    a, b = (" ".join(f"{c}{i}" for i in range(60)) for c in "ab")
+    for first, second in ((a, b), (b, a)):
+        rows = [(5, first), (5, second), (9, b + " end"), (12, a + " end"), (20, "far away words here")]
+        got = {(r.doc_id, r.component_id) for r in neardup.digests(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+        assert got == {(5, 5), (9, 5), (12, 5), (20, 20)}
+
+
+def test_hot_bucket_is_dealt_out(spark, monkeypatch):
+    """One key that all share: no group of a chunk and a part is larger than the two together, and every near pair is met."""
+    monkeypatch.setattr(neardup, "CHUNK", 16)
+    sets = [(i, [((i // 2) * 1000 + j) for j in range(20)] + [10**6 + i]) for i in range(200)]
+    rows = [(7, 200, 200 - 1, 0, i, i) for i, _ in sets]
+    apart = spark.createDataFrame(rows, "key bigint, size bigint, outer bigint, main bigint, rep bigint, label bigint")
+    blobs = spark.createDataFrame([(i, np.array(v, np.uint64).tobytes()) for i, v in sets], "rep bigint, set binary")
+    bands = spark.createDataFrame([(i, [7] * neardup.BANDS) for i, _ in sets], "rep bigint, bands array<bigint>")
+    fine = neardup._fine(blobs, apart.select("rep")).join(bands, "rep")
+    met = {tuple(r) for r in neardup._partners(apart, fine, 80).collect()}
+    assert {(i, i + 1) for i in range(0, 200, 2)} <= met
+
+
 @pytest.mark.parametrize("true", [0.9, 0.8, 0.6])
 def test_odd_sketch_estimates(true):
     rng = np.random.default_rng(4)
