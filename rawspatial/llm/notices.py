@@ -15,6 +15,7 @@ from __future__ import annotations
 import functools
 import re
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -96,13 +97,20 @@ def normal(text: bytes | None) -> tuple[bytes, int]:
     return b" " + b" ".join(words) + b" ", len(words)
 
 
+def word_starts(form: bytes) -> np.ndarray:
+    """Places of the spaces of a normal form: word i begins behind the space i."""
+    return np.flatnonzero(np.frombuffer(form, np.uint8) == 32)
+
+
 def scan(text: bytes | None) -> dict:
     form, n_words = normal(text)
-    starts, base, found = [], set(), []
+    starts, base, found, spaces = [], set(), [], None
     for phrase, pattern, label in base_patterns():
         if phrase in form:
-            for m in pattern.finditer(form):
-                starts.append(form.count(b" ", 0, m.start()))
+            spaces = word_starts(form) if spaces is None else spaces
+            at = [m.start() for m in pattern.finditer(form)]
+            starts += np.searchsorted(spaces, at).tolist()
+            if at:
                 base.add(label)
     for notice in notices():
         found += [(notice.label, a, b, e, notice) for a, b, e in notice.find(form)]
@@ -137,10 +145,11 @@ def matches(docs: DataFrame) -> DataFrame:
         rows = []
         for i, t in enumerate(common.binary_list(batch.column("text"))):
             form, _ = normal(t)
+            spaces = word_starts(form)
             for n in notices():
                 for a, b, e in n.find(form):
-                    first = max(0, form.count(b" ", 0, a + 1) - 1)
-                    rows.append((i, n.label, first, max(first, form.count(b" ", 0, b) - 1), e, form[a:b].decode("utf-8", "replace")))
+                    first = max(0, int(np.searchsorted(spaces, a + 1)) - 1)
+                    rows.append((i, n.label, first, max(first, int(np.searchsorted(spaces, b)) - 1), e, form[a:b].decode("utf-8", "replace")))
         names = ("label", "first_word", "last_word", "edits", "matched")
         return {"doc_id": batch.column("doc_id").take(pa.array([r[0] for r in rows], pa.int64()))} | {n: [r[j] for r in rows] for j, n in enumerate(names, 1)}
 

@@ -52,3 +52,51 @@ def test_long_runs_of_notices_take_linear_time():
     began = time.perf_counter()
     found = notices.scan(text)["found"]
     assert len(found) >= 20000 and time.perf_counter() - began < 20
+
+
+def edits_within(phrase, text, most):
+    """Least edits of the phrase against any stretch of the text, by the textbook table; None beyond `most`."""
+    row = [0] * (len(text) + 1)
+    for i, c in enumerate(phrase, 1):
+        last, row = row, [i] + [0] * len(text)
+        for j, d in enumerate(text, 1):
+            row[j] = min(last[j - 1] + (c != d), last[j] + 1, row[j - 1] + 1)
+    return min(row) if min(row) <= most else None
+
+
+def test_labels_by_edit_tables():
+    """Labels and score of texts with changed notices against edit distances of every notice to every stretch."""
+    rng = random.Random(12)
+    for _ in range(60):
+        words = rng.choices(["alpha", "beta", "the", "public", "license", "under", "mit"], k=rng.randint(0, 12))
+        for phrase, _, k in rng.sample(notices.NOTICES, rng.randint(0, 2)):
+            own = bytearray(phrase)
+            for _ in range(rng.randint(0, k + 2)):
+                own[rng.randrange(len(own))] = rng.choice(b"abcz ")
+            words.insert(rng.randint(0, len(words)), own.decode())
+        text = " ".join(words).encode()
+        form, _ = notices.normal(text)
+        want, best = set(), 0.0
+        for phrase, label, k in notices.NOTICES:
+            e = edits_within(phrase, form, k)
+            if e is not None:
+                want.add(label)
+                best = max(best, 1 - e / (k + 1))
+        base = {label for phrase, label in notices.BASE if b" " + phrase + b" " in form}
+        got = notices.scan(text)
+        assert got["base"] == base and got["base"] | {f[0] for f in got["found"]} == base | want, text
+        assert abs(got["score"] - max(best, float(bool(base)))) < 1e-9
+
+
+def test_many_base_phrases_take_linear_time():
+    import time
+
+    text = b"cc by all rights reserved " * 200000
+    began = time.perf_counter()
+    found = notices.scan(text)
+    assert found["starts"][-1] == 5 * 199999 + 2 and len(found["starts"]) == 400000 and time.perf_counter() - began < 60
+
+
+def test_empty_table(spark):
+    frame = spark.createDataFrame([], "doc_id bigint, text string")
+    assert notices.measure(frame).count() == 0 and notices.matches(frame).count() == 0
