@@ -48,3 +48,27 @@ def test_stages_against_plain_python(spark):
     coder = reference()
     got = {r.doc_id: r.n_tokens for r in corpus_pipeline.run(spark, DIR).collect()}
     assert got == {d: len(coder.encode_ordinary(passages[d])) for d in clean}
+
+
+def test_odd_tables(spark, tmp_path):
+    """Nulls in every column, empty texts, repeated rows, clashing further columns and an empty table, through every stage."""
+    plain = " ".join(f"word{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(70)) + "."
+    rows = [
+        (1, plain, "en", "s", 5), (1, plain, "en", "s", 5), (2, plain, None, None, None), (None, plain, "en", "s", 5), (None, None, None, None, None),
+        (3, None, "en", "s", 0), (4, "", "en", "s", 0), (5, plain[::-1], "en", "s", 5), (6, plain[::-1] + " tail", "en", "s", 5), (None, plain, "en", "s", 5),
+    ]
+    docs = spark.createDataFrame([(*r, "x", 7, None) for r in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint, _runs string, _gone bigint, _hits string")
+    for name in ("benchmark", "labels"):
+        table(spark, DIR, name).write.parquet(str(tmp_path / f"{name}.parquet"))
+    for frame, where in ((docs, tmp_path), (docs.limit(0), tmp_path)):
+        seen = []
+        for _, stage in corpus_pipeline.STAGES[:4]:
+            frame = stage(spark, frame, str(where))
+            assert frame.columns == docs.columns
+            seen.append(sorted(str(r.doc_id) for r in frame.collect()))
+        out = corpus_pipeline.STAGES[4][1](spark, frame, str(where)).collect()
+        if seen[0]:
+            assert seen[0] == ["1", "1", "2", "5", "6", "None", "None"] and seen[1] == ["1", "5", "None", "None"] == seen[2] == seen[3]
+            assert sorted(str(r.doc_id) for r in out) == seen[3]
+        else:
+            assert not out

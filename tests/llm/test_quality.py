@@ -77,3 +77,30 @@ def test_poor_lines_are_dropped(spark):
     assert {r.doc_id for r in quality.keep(docs, labels).collect()} == set(range(1, 40, 2))
     lines = quality.line_labels(docs, labels).where("boilerplate").groupBy("doc_id").count().collect()
     assert {r.doc_id % 2 for r in lines} == {0}
+
+
+def test_very_long_text():
+    text = "\n".join(f"line {i} of a long text with words in it" for i in range(60_000)) + "\nline 5 of a long text with words in it"
+    out = quality.judged([text.encode(), None], quality.Model())
+    assert (out["n_words"][0], out["n_dup_lines"][0], out["n_words"][1]) == (600_010, 1, 0) and not out["kept"][1]
+
+
+def test_verdict_against_best_paths_by_enumeration(spark):
+    """kept beyond the base rules: the content share of the best of all label paths, for short texts."""
+    rng = np.random.default_rng(7)
+    good = "\n".join(" ".join(f"word{chr(97 + i)}{chr(97 + j)}" for j in range(9)) + ", and so on." for i in range(6))
+    poor = "\n".join(" ".join(f"W{i}{j}%%% ###" for j in range(8)) for i in range(6))
+    model = quality.fit([(good if i % 2 else poor).encode() for i in range(20)], [i % 2 for i in range(20)])
+    lines = good.split("\n") + poor.split("\n")
+    texts = ["\n".join(rng.choice(lines, rng.integers(1, 8))).encode() for _ in range(40)]
+    counts, offs = quality.line_counts(texts)
+    x = quality.features(counts, offs)
+    out = quality.judged(texts, model)
+    for d in range(len(texts)):
+        rows = range(offs[d], offs[d + 1])
+        emit = [x[i] @ model.weights for i in rows]
+        paths = {y: sum(e[k] for e, k in zip(emit, y)) + sum(model.trans[a, b] for a, b in zip(y, y[1:])) for y in itertools.product((0, 1), repeat=len(emit))}
+        best = max(paths, key=paths.get)
+        content = sum(int(counts["words"][i]) for i, y in zip(rows, best) if y == 0)
+        n = int(out["n_words"][d])
+        assert bool(out["kept"][d]) == (not out["base_failed"][d] and content / n >= quality.CONTENT_SHARE)
