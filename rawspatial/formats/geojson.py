@@ -1,19 +1,25 @@
-"""GeoJSON: rendering, the two ways to find features in raw bytes, and parsing them in the JVM."""
+"""GeoJSON: rendering, the two ways to find features in raw bytes, and parsing them in the JVM.
+
+A file is a collection, whose features are objects in an array that its object holds, or features one after
+the other, a single one included. White space, key order and further members are free.
+"""
 
 from __future__ import annotations
 
 import json
+import re
 from bisect import bisect_right
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import columns as C
 from ..machine import jsonlex
 from ..machine.pushdown import Brackets
-from ..sources.rawblocks import block_count, read_blocks
+from ..sources.folders import cut
+from ..sources.rawblocks import BEHIND, FEATURE, block_count, block_size, head_of, read_blocks, read_range
 
 MARKER = '"type": "Feature"'
 #: Notes that imitate structure inside strings.
@@ -24,73 +30,131 @@ def numbers(v: Column) -> Column:
     return F.when(v == F.floor(v), F.floor(v).cast("string")).otherwise(v.cast("string"))
 
 
-def coordinates(ring) -> Column:
-    pairs = F.transform(C.st_boundary(ring), lambda p: F.concat(F.lit("["), numbers(p["x"]), F.lit(", "), numbers(p["y"]), F.lit("]")))
-    return F.concat(F.lit("[["), F.array_join(pairs, ", "), F.lit("]]"))
+def coordinates(ring, comma: str = ", ") -> Column:
+    pairs = F.transform(C.st_boundary(ring), lambda p: F.concat(F.lit("["), numbers(p["x"]), F.lit(comma), numbers(p["y"]), F.lit("]")))
+    return F.concat(F.lit("[["), F.array_join(pairs, comma), F.lit("]]"))
+
 
+def feature(ring="ring", style: str = "spaced") -> Column:
+    """Text of one feature from id, status, priority and a ring; key order, inner objects and notes vary with the id.
 
-def feature(ring="ring") -> Column:
-    """Text of one feature from id, status, priority and a ring; key order, inner objects and notes vary with the id."""
+    style: spaced, compact (no white space between tokens) or mixed (by the id).
+    """
+    if style == "mixed":
+        return F.when(F.col("id") % 2 == 0, feature(ring, "compact")).otherwise(feature(ring, "spaced"))
+    tight = (lambda t: t.replace(", ", ",").replace(": ", ":")) if style == "compact" else (lambda t: t)
+    lit = lambda t: F.lit(tight(t))
     note = F.get(F.array(*[F.lit(json.dumps(n, ensure_ascii=False)) for n in HOSTILE]), (F.col("id") % len(HOSTILE)).cast("int"))
-    inner = F.when(F.col("id") % 5 == 0, F.lit(f', "inner": {{{MARKER}, "geometry": null}}')).otherwise(F.lit(""))
-    props = F.concat(F.lit('"properties": {"status": "'), F.col("status"), F.lit('", "priority": "'), F.col("priority"), F.lit('", "note": '), note, inner, F.lit("}"))
-    geometry = F.concat(F.lit('"geometry": {"type": "Polygon", "coordinates": '), coordinates(ring), F.lit("}"))
-    ident = F.concat(F.lit('"id": '), F.col("id").cast("string"))
-    first = F.concat(F.lit("{" + MARKER + ", "), ident, F.lit(", "), geometry, F.lit(", "), props, F.lit("}"))
-    second = F.concat(F.lit("{"), props, F.lit(",\n " + MARKER + ","), geometry, F.lit(" , "), ident, F.lit(" }"))
+    inner = F.when(F.col("id") % 5 == 0, lit(f', "inner": {{{MARKER}, "geometry": null}}')).otherwise(F.lit(""))
+    props = F.concat(lit('"properties": {"status": "'), F.col("status"), lit('", "priority": "'), F.col("priority"), lit('", "note": '), note, inner, F.lit("}"))
+    geometry = F.concat(lit('"geometry": {"type": "Polygon", "coordinates": '), coordinates(ring, tight(", ")), F.lit("}"))
+    ident = F.concat(lit('"id": '), F.col("id").cast("string"))
+    first = F.concat(lit("{" + MARKER + ", "), ident, lit(", "), geometry, lit(", "), props, F.lit("}"))
+    second = F.concat(F.lit("{"), props, F.lit("," if style == "compact" else ",\n "), lit(MARKER + ","), geometry, F.lit("," if style == "compact" else " , "), ident, F.lit("}" if style == "compact" else " }"))
     return F.when(F.col("id") % 3 == 0, second).otherwise(first)
 
 
-def write(shapes: DataFrame, path: str, files: int = 4) -> None:
-    """One FeatureCollection a file, without any line structure between features."""
+def write(shapes: DataFrame, path: str, files: int = 4, style: str = "spaced") -> None:
+    """One FeatureCollection a file, without any line structure between features; style `lines`: a feature a line, no collection."""
+    alone = style == "lines"
+    between = "\n" if alone else "," if style == "compact" else ", "
 
     def run(batches):
         first = True
-        yield pa.RecordBatch.from_arrays([pa.array(['{"type": "FeatureCollection", "features": ['])], names=["value"])
+        yield pa.RecordBatch.from_arrays([pa.array(["" if alone else '{"type": "FeatureCollection", "features": ['])], names=["value"])
         for b in batches:
-            values = [("" if first and i == 0 else ", ") + t for i, t in enumerate(b.column(0).to_pylist())]
+            values = [("" if first and i == 0 else between) + t for i, t in enumerate(b.column(0).to_pylist())]
             first = first and not values
             yield pa.RecordBatch.from_arrays([pa.array(values, pa.string())], names=["value"])
-        yield pa.RecordBatch.from_arrays([pa.array(["]}"])], names=["value"])
+        yield pa.RecordBatch.from_arrays([pa.array(["" if alone else "]}"])], names=["value"])
 
-    text = shapes.select(feature().alias("value"))
+    text = shapes.select(feature(style="spaced" if alone else style).alias("value"))
     text.coalesce(files).mapInArrow(run, "value string").write.mode("overwrite").option("lineSep", " ").text(path)
 
 
-#: Blocks whose summaries are broadcast at most; with more, objects are shuffled to their block's summary.
+#: Blocks whose summaries or start states are broadcast at most, some bytes each; with more, they are dealt by a shuffle.
 MOST_BLOCKS = 1_000_000
+#: Bytes of a gap that are read to see whether it may hold a feature; a longer one counts as if it did.
+GAP = 1 << 20
 
 
-def objects_resync(spark: SparkSession, path: str, block_bytes: int = 1 << 26) -> DataFrame:
+def objects_resync(spark: SparkSession, path: str, block_bytes: int | None = None, check: bool = True) -> DataFrame:
     """path, off, len, data of features by marker; objects nested in an object of another block are dropped.
 
-    Within a block the reader keeps outermost objects. Across blocks one summary row a block (first
-    beginning, last end) tells: objects nest or lie apart, so one that ends before an earlier block's last end, or
-    begins behind a later block's first beginning, was a wrong guess. The summaries take a scan of their own, which costs less than shuffling the text.
-    """
-    return _outermost(read_blocks(spark, path, block_bytes, "objects", MARKER), block_count(path, block_bytes) <= MOST_BLOCKS)
-
-
-def _outermost(found: DataFrame, few: bool = True) -> DataFrame:
-    from pyspark.sql import Window
+    Within a block the reader keeps outermost objects. Across blocks one summary row a block (first beginning,
+    last end) tells: objects nest or lie apart, so one that ends before an earlier block's last end, or begins
+    behind a later block's first beginning, was a wrong guess. The summaries take a scan of their own, which
+    costs less than shuffling the text.
 
-    ends = found.groupBy("path", "block_id").agg(F.min("off").alias("_first"), F.max(F.col("off") + F.col("len")).alias("_last"))
-    order = Window.partitionBy("path").orderBy("block_id")
-    bounds = ends.select(
-        "path", "block_id", F.coalesce(F.max("_last").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_earlier"),
-        F.min("_first").over(order.rowsBetween(1, Window.unboundedFollowing)).alias("_later"),
+    With `check`, the bytes between the objects that are left must be commas and white space, and the bytes before
+    and behind them the collection's own. Where they are not, a feature's marker was not seen (escaped letters in it,
+    say), and the whole path is read by speculation, which needs no marker.
+    """
+    block_bytes = block_bytes or block_size(spark, path)
+    bounds = cut(checked(read_blocks(spark, path, block_bytes, "summary", FEATURE), path))
+    if check and not bounds.where("loose").isEmpty():
+        return objects_speculate(spark, path, block_bytes)
+    few = block_count(path, block_bytes) <= MOST_BLOCKS
+    joined = read_blocks(spark, path, block_bytes, "objects", FEATURE).join(F.broadcast(bounds) if few else bounds, ["path", "block_id"])
+    return joined.where((F.col("off") + F.col("len") > F.col("earlier")) & (F.col("later").isNull() | (F.col("off") < F.col("later")))).select("path", "off", "len", "data")
+
+
+def checked(found: DataFrame, root: str) -> DataFrame:
+    """path, block_id, earlier, later, loose: the last end of an object in an earlier block, the first beginning in a
+    later one, and whether a gap at this block may hold a feature. found: block summaries."""
+    whole = Window.partitionBy("path")
+    order = whole.orderBy("block_id")
+    upto = F.max(F.struct("last", "behind")).over(order.rowsBetween(Window.unboundedPreceding, 0))
+    w = found.select(
+        "path", "block_id", F.coalesce(F.max("last").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("earlier"),
+        F.min("first").over(order.rowsBetween(1, Window.unboundedFollowing)).alias("later"), F.max("stop").over(whole).alias("size"),
+        F.coalesce(F.min("first").over(whole), F.max("stop").over(whole)).alias("head"), F.when(F.col("first").isNotNull(), upto).alias("end"), F.arrays_zip("gap_from", "gap_to").alias("inner"),
     )
-    joined = found.join(F.broadcast(bounds) if few else bounds, ["path", "block_id"])
-    return joined.where((F.col("off") + F.col("len") > F.col("_earlier")) & (F.col("_later").isNull() | (F.col("off") < F.col("_later")))).select("path", "off", "len", "data")
+    gap = lambda a, b: F.struct(a.cast("bigint").alias("a"), b.cast("bigint").alias("b"))
+    after = F.coalesce("later", "size")
+    # neighbours a few bytes apart need no reading
+    near = (after - F.col("end.last") <= BEHIND) & F.col("later").isNotNull()
+    between = F.regexp_replace(F.substring("end.behind", F.lit(1), (after - F.col("end.last")).cast("int")).cast("string"), r"\s+", "")
+    edge = F.when(F.col("end").isNotNull() & ~F.coalesce(near & between.isin("", ","), F.lit(False)), F.array(gap(F.col("end.last"), after))).otherwise(F.array().cast("array<struct<a:bigint,b:bigint>>"))
+    head = F.when(F.col("block_id") == 0, F.array(gap(F.lit(0), F.col("head")))).otherwise(F.array().cast("array<struct<a:bigint,b:bigint>>"))
+    inner = F.transform("inner", lambda g: gap(F.greatest(g["gap_from"], F.col("earlier")), F.least(g["gap_to"], F.coalesce("later", g["gap_to"]))))
+    rows = w.select("path", "block_id", "earlier", "later", "size", F.filter(F.concat(edge, head, inner), lambda g: g["a"] < g["b"]).alias("gaps"))
+
+    def run(batches):
+        for batch in batches:
+            loose = []
+            for name, size, gaps in zip(*(batch.column(n).to_pylist() for n in ("path", "size", "gaps")), strict=True):
+                spans = [(g["a"], g["b"]) for g in gaps]
+                loose.append(any(_may_hold(read_range(name, root, a, min(b, a + GAP)), a == 0, b == size, b - a > GAP) for a, b in spans))
+            yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in ("path", "block_id", "earlier", "later")), pa.array(loose, pa.bool_())], names=["path", "block_id", "earlier", "later", "loose"])
+
+    return rows.mapInArrow(run, "path string, block_id bigint, earlier bigint, later bigint, loose boolean")
+
+
+def _may_hold(data: bytes, head: bool, tail: bool, longer: bool) -> bool:
+    """Whether a gap, the first or last of its file perhaps, may hold a feature."""
+    data = data.strip()
+    if not data and not longer:
+        return False
+    if tail and not head:
+        return not data.startswith((b"]", b",")) or (data.startswith(b",") and bool(data[1:].strip()))
+    if longer:
+        return True
+    if not head:
+        return data != b","
+    if tail:
+        return re.search(rb'"features"\s*:\s*\[\s*\]', data) is None
+    at, _, lexed = jsonlex.structure(data, jsonlex.OUTSIDE)
+    return not data.endswith(b"[") or Brackets.of(np.frombuffer(data, np.uint8)[at].tobytes()) != Brackets(b"", b"{[") or not lexed.alive
 
 
 def repairs(spark: SparkSession, path: str, block_bytes: int) -> DataFrame:
     """markers, kept: places where the marker stands, and the features that came out; the rest were wrong guesses."""
-    marks = spark.read.text(path, wholetext=True).agg(F.sum(F.size(F.split("value", MARKER)) - 1).cast("bigint").alias("markers"))
-    return marks.crossJoin(objects_resync(spark, path, block_bytes).agg(F.count("*").alias("kept")))
+    marks = spark.read.text(path, wholetext=True).agg(F.sum(F.size(F.split("value", FEATURE)) - 1).cast("bigint").alias("markers"))
+    return marks.crossJoin(objects_resync(spark, path, block_bytes).agg(F.count("*").alias("kept")))  # one row each
 
 
-_FRAGMENT = "path string, block_id bigint, start bigint, starts array<bigint>, ends array<bigint>, closes array<binary>, opens array<binary>"
+_FRAGMENT = "path string, block_id bigint, starts array<bigint>, ends array<bigint>, closes array<binary>, opens array<binary>"
 
 
 def fragments(blocks: DataFrame) -> DataFrame:
@@ -109,19 +173,37 @@ def fragments(blocks: DataFrame) -> DataFrame:
                             own.append((s, lexed.end, brackets.closes, brackets.opens))
                 rows.append(own)
             columns = [pa.array([[x[j] for x in own] for own in rows], pa.list_(pa.int64() if j < 2 else pa.binary())) for j in range(4)]
-            yield pa.RecordBatch.from_arrays([b.column("path"), b.column("block_id"), b.column("start"), *columns], names=["path", "block_id", "start", "starts", "ends", "closes", "opens"])
+            yield pa.RecordBatch.from_arrays([b.column("path"), b.column("block_id"), *columns], names=["path", "block_id", "starts", "ends", "closes", "opens"])
+
+    return blocks.select("path", "block_id", "data").mapInArrow(run, _FRAGMENT)
 
-    return blocks.select("path", "block_id", "start", "data").mapInArrow(run, _FRAGMENT)
 
+def feature_depth(read, step: int = 1 << 20) -> int:
+    """Brackets around a file's features: 2 in a collection, 0 where features stand one after the other.
 
-def resolve(frags: DataFrame) -> DataFrame:
-    """path, block_id, state, stack, open_off: the true lexer state and open brackets at each block's start.
+    read(n) gives the file's first n bytes; they are read until the first object shows what it is.
+    """
+    size = step
+    while True:
+        data = read(size)
+        at, depth, lexed = jsonlex.structure(data, jsonlex.OUTSIDE)
+        outer = lexed.outside & (np.bincount(at, np.diff(np.concatenate([[0], depth])), len(data)).cumsum() == 1) if len(data) else lexed.outside
+        for m in re.finditer(rb'"features"\s*:|' + FEATURE.encode(), data):
+            if outer[m.end() - 1] if m[0].endswith(b":") else outer[m.start() + m[0].index(b":")]:
+                return 2 if m[0].endswith(b":") else 0
+        if len(data) < size:
+            return 2
+        size *= 4
+
+
+def resolve(frags: DataFrame, root: str) -> DataFrame:
+    """path, block_id, state, stack, level: the true lexer state and open brackets at each block's start, and the features' depth.
 
     A file's fragments, some bytes each, are put in order and scanned once; files go to different tasks.
     """
 
     def scan(table: pa.Table) -> pa.Table:
-        rows = sorted(table.select(["block_id", "start", "starts", "ends", "closes", "opens"]).to_pylist(), key=lambda r: r["block_id"])
+        rows = sorted(table.select(["block_id", "starts", "ends", "closes", "opens"]).to_pylist(), key=lambda r: r["block_id"])
         state, stack, out = jsonlex.OUTSIDE, Brackets(), []
         for r in rows:
             out.append((r["block_id"], state, stack.opens))
@@ -129,68 +211,67 @@ def resolve(frags: DataFrame) -> DataFrame:
                 k = r["starts"].index(state)
                 state, stack = r["ends"][k], stack.merge(Brackets(r["closes"][k], r["opens"][k]))
         path = table.column("path")[0].as_py()
-        return pa.table({"path": pa.array([path] * len(out)), "block_id": pa.array([o[0] for o in out], pa.int64()), "state": pa.array([o[1] for o in out], pa.int64()), "stack": pa.array([o[2] for o in out], pa.binary())})
+        level = feature_depth(lambda n: read_range(path, root, 0, n))
+        n = len(out)
+        return pa.table({"path": pa.array([path] * n), "block_id": pa.array([o[0] for o in out], pa.int64()), "state": pa.array([o[1] for o in out], pa.int64()), "stack": pa.array([o[2] for o in out], pa.binary()), "level": pa.array([level] * n, pa.int64())})
+
+    return frags.groupBy("path").applyInArrow(scan, "path string, block_id bigint, state bigint, stack binary, level bigint")
 
-    return frags.groupBy("path").applyInArrow(scan, "path string, block_id bigint, state bigint, stack binary")
 
+def begun(data: bytes, state: int, depth: int, level: int) -> tuple[list[int], list[int], int, int]:
+    """Where features begin and end in a block, and the lexer state and depth behind it."""
+    at, after, lexed = jsonlex.structure(data, state)
+    if not len(data):
+        return [], [], state, depth
+    buf = np.frombuffer(data, np.uint8)
+    after = after + depth
+    opens = at[(after == level + 1) & (buf[at] == 123)]
+    ends = at[(after == level) & (buf[at] == 125)]
+    return opens.tolist(), ends.tolist(), lexed.end, int(after[-1]) if len(after) else depth
 
-_PIECES = "path string, block_id bigint, off bigint, data binary, begins boolean, closes boolean"
 
+OBJECT = "path string, off bigint, len bigint, data binary"
 
-def pieces(blocks: DataFrame, starts: DataFrame) -> DataFrame:
-    """Features and parts of features: bytes, their offset, and whether they begin and end within the block.
 
-    A feature is an object in the array that the collection's object holds: it opens at depth 2 behind '{['.
+def features_at(seats: DataFrame, root: str, reach: int = 1 << 16) -> DataFrame:
+    """path, off, len, data of the features that begin in blocks (path, start, stop) of known state, stack and level.
+
+    A block's task reads its bytes, and on behind its end until its last feature ends; so no text is shuffled.
     """
 
     def run(batches):
         for b in batches:
-            out = {n: [] for n in ("path", "block_id", "off", "data", "begins", "closes")}
-            for path, block, start, data, state, stack in zip(*(b.column(n).to_pylist() for n in ("path", "block_id", "start", "data", "state", "stack")), strict=True):
-                at, depth, _ = jsonlex.structure(data, state)
-                depth = depth + len(stack)
-                buf = np.frombuffer(data, np.uint8)
-                kinds = buf[at] if len(at) else at
-                opens = at[(depth == 3) & (kinds == 123)].tolist() if len(at) else []
-                ends = at[(depth == 2) & (kinds == 125)].tolist() if len(at) else []
-                cuts = [-1, *opens] if len(stack) > 2 else opens
-                for o in cuts:
-                    i = bisect_right(ends, o)
-                    e = ends[i] if i < len(ends) else None
-                    a, z = max(o, 0), len(data) if e is None else e + 1
-                    for name, value in zip(out, (path, block, start + a, data[a:z], o >= 0, e is not None), strict=True):
-                        out[name].append(value)
-            yield pa.RecordBatch.from_arrays([pa.array(out["path"], pa.string()), pa.array(out["block_id"], pa.int64()), pa.array(out["off"], pa.int64()), pa.array(out["data"], pa.binary()), pa.array(out["begins"], pa.bool_()), pa.array(out["closes"], pa.bool_())], names=list(out))
-
-    return blocks.join(starts, ["path", "block_id"]).select("path", "block_id", "start", "data", "state", "stack").mapInArrow(run, _PIECES)
-
-
-def objects_speculate(spark: SparkSession, path: str, block_bytes: int = 1 << 26, anchor: str = "") -> DataFrame:
-    """path, off, len, data of features from blocks cut anywhere; only parts of features that straddle blocks are shuffled."""
-    blocks = read_blocks(spark, path, block_bytes, anchor=anchor)
-    found = pieces(blocks, resolve(fragments(blocks)))
-    whole = found.where("begins and closes").select("path", "off", F.octet_length("data").cast("bigint").alias("len"), "data")
-    return whole.unionByName(stitch(found.where("not (begins and closes)")))
-
-
-def stitch(parts: DataFrame) -> DataFrame:
-    """Whole features from their parts. Middle parts carry no feature's offset: the last beginning before them is theirs."""
-
-    def run(table: pa.Table) -> pa.Table:
-        rows = sorted(table.to_pylist(), key=lambda r: r["off"])
-        out, open_ = [], None
-        for r in rows:
-            if r["begins"]:
-                open_ = [r["off"], [r["data"]]]
-            elif open_ is not None:
-                open_[1].append(r["data"])
-                if r["closes"]:
-                    data = b"".join(open_[1])
-                    out.append((r["path"], open_[0], len(data), data))
-                    open_ = None
-        return pa.table({"path": pa.array([o[0] for o in out], pa.string()), "off": pa.array([o[1] for o in out], pa.int64()), "len": pa.array([o[2] for o in out], pa.int64()), "data": pa.array([o[3] for o in out], pa.binary())})
-
-    return parts.groupBy("path").applyInArrow(run, "path string, off bigint, len bigint, data binary")
+            for path, start, stop, state, stack, level in zip(*(b.column(n).to_pylist() for n in ("path", "start", "stop", "state", "stack", "level")), strict=True):
+                data = read_range(path, root, start, stop)
+                opens, ends, state, depth = begun(data, state, len(stack), level)
+                size, last = reach, ends[-1] if ends else -1
+                while opens and opens[-1] > last:
+                    more = read_range(path, root, start + len(data), start + len(data) + size)
+                    if not more:
+                        opens.pop()  # the file breaks off
+                        break
+                    _, found, state, depth = begun(more, state, depth, level)
+                    ends += [len(data) + e for e in found[:1]]
+                    data, size, last = data + more, 2 * size, ends[-1] if ends else -1
+                spans = [(o, ends[bisect_right(ends, o)] + 1) for o in opens]
+                yield pa.RecordBatch.from_arrays([pa.array([path] * len(spans), pa.string()), pa.array([start + o for o, _ in spans], pa.int64()), pa.array([e - o for o, e in spans], pa.int64()), pa.array([data[o:e] for o, e in spans], pa.binary())], names=["path", "off", "len", "data"])
+
+    return seats.select("path", "start", "stop", "state", "stack", "level").mapInArrow(run, OBJECT)
+
+
+def objects_speculate(spark: SparkSession, path: str, block_bytes: int | None = None, anchor: str = "") -> DataFrame:
+    """path, off, len, data of features from blocks cut anywhere, in two passes over the text and no shuffle of it.
+
+    The first pass lifts every block to a fragment of some bytes; their scan gives each block's start. The second
+    reads the features that begin in each block.
+    """
+    block_bytes = block_bytes or block_size(spark, path)
+    starts = resolve(fragments(read_blocks(spark, path, block_bytes, anchor=anchor)), path)
+    seats = read_blocks(spark, path, block_bytes, "seats", anchor=anchor)
+    n = block_count(path, block_bytes)
+    if n <= MOST_BLOCKS:  # a seat is a partition of its own and stays one
+        return features_at(seats.join(F.broadcast(starts), ["path", "block_id"]), path)
+    return features_at(seats.join(starts, ["path", "block_id"]).repartition(min(n, 1 << 16), "path", "block_id"), path)
 
 
 def objects_serial(spark: SparkSession, path: str) -> DataFrame:
@@ -200,12 +281,21 @@ def objects_serial(spark: SparkSession, path: str) -> DataFrame:
     def run(batches):
         for b in batches:
             for text in b.column(0).to_pylist():
-                collection = json.loads(text)
-                for f in collection.get("features", []):
-                    data = json.dumps(f, ensure_ascii=False).encode()
-                    yield pa.RecordBatch.from_arrays([pa.array([""]), pa.array([0], pa.int64()), pa.array([len(data)], pa.int64()), pa.array([data], pa.binary())], names=["path", "off", "len", "data"])
+                found = [json.dumps(f, ensure_ascii=False).encode() for f in _features(text)]
+                yield pa.RecordBatch.from_arrays([pa.array([""] * len(found), pa.string()), pa.array([0] * len(found), pa.int64()), pa.array([len(d) for d in found], pa.int64()), pa.array(found, pa.binary())], names=["path", "off", "len", "data"])
+
+    return whole.mapInArrow(run, OBJECT)
 
-    return whole.mapInArrow(run, "path string, off bigint, len bigint, data binary")
+
+def _features(text: str):
+    """Features of a collection, or the top objects one after the other."""
+    reader, at = json.JSONDecoder(), 0
+    while at < len(text):
+        while at < len(text) and text[at] in " \t\r\n,":
+            at += 1
+        if at < len(text):
+            top, at = reader.raw_decode(text, at)
+            yield from top["features"] if isinstance(top, dict) and "features" in top else [top]
 
 
 def _ring(points: Column) -> Column:
@@ -215,12 +305,43 @@ def _ring(points: Column) -> Column:
     return F.transform(open_, lambda p: F.struct(F.get(p, F.lit(0)).alias("x"), F.get(p, F.lit(1)).alias("y")))
 
 
-def parse(objects: DataFrame, props: Column | None = None, errors: str = "null") -> DataFrame:
-    """id, off, len, kind, parts, ring, props of features; `props` filters on the raw properties before geometry is built.
+#: Geometry collections in geometry collections that are read at most.
+NESTED = 2
+
+
+def _parts(kind: Column, coords: Column) -> Column:
+    """Parts of a single geometry: a list of lists of points each, rings without their closing point."""
+    of = lambda n: F.from_json(coords, "array<" * n + "array<double>" + ">" * n)
+    rings = lambda p: F.transform(p, _ring)
+    point = lambda q: F.struct(F.get(q, F.lit(0)).alias("x"), F.get(q, F.lit(1)).alias("y"))
+    path_ = lambda p: F.transform(p, point)
+    alone = F.from_json(coords, "array<double>")
+    return (
+        F.when(kind == "POLYGON", F.array(rings(of(2)))).when(kind == "MULTIPOLYGON", F.transform(of(3), rings)).when(kind.isin("LINESTRING", "MULTIPOINT"), F.array(F.array(path_(of(1)))))
+        .when(kind == "MULTILINESTRING", F.transform(of(2), lambda p: F.array(path_(p)))).when((kind == "POINT") & (F.size(alone) == 0), F.slice(F.array(F.array(F.array(point(alone)))), 1, 0))
+        .when(kind == "POINT", F.array(F.array(F.array(point(alone)))))
+    )
+
+
+def _all_parts(kind: Column, coords: Column, members: Column, depth: int) -> Column:
+    """As _parts; of a collection the parts of its members, one after the other."""
+    if not depth:
+        return _parts(kind, coords)
+    inner = F.from_json(members, "array<struct<type string, coordinates string, geometries string>>")
+    each = F.transform(inner, lambda g: F.coalesce(_all_parts(F.upper(g["type"]), g["coordinates"], g["geometries"], depth - 1), F.lit(None)))
+    return F.when(kind == "GEOMETRYCOLLECTION", F.flatten(F.filter(each, lambda p: p.isNotNull()))).otherwise(_parts(kind, coords))
+
+
+def parse(objects: DataFrame, props: Column | None = None, errors: str = "null", nested: int = NESTED) -> DataFrame:
+    """id, key, off, len, kind, parts, ring, props of features; `props` filters on the raw properties before geometry is built.
+
+    key is the feature's id as text, id the same as a whole number, null where it is none. parts holds every
+    kind: a point is a part of one list of one point, a collection all parts of its members, to `nested` collections
+    deep. A feature whose geometry is null is no shape and is left out.
 
     errors: null drops what is not a feature, raise fails on it, quarantine keeps it with null id and its offset.
     """
-    outer = F.from_json(F.col("data").cast("string"), "type string, id bigint, geometry struct<type string, coordinates string, geometries string>, properties string")
+    outer = F.from_json(F.col("data").cast("string"), "type string, id string, geometry struct<type string, coordinates string, geometries string>, properties string")
     # the marker's text is all a nested object shares with a feature, so a feature also has a geometry
     rows = objects.select("path", "off", "len", outer.alias("o"))
     good = (F.col("o.type") == "Feature") & F.col("o.geometry.type").isNotNull()
@@ -230,24 +351,18 @@ def parse(objects: DataFrame, props: Column | None = None, errors: str = "null")
         rows = rows.where(good)
     if props is not None:
         rows = rows.withColumn("properties", F.col("o.properties")).where(props)
-    kind, coords = F.upper("o.geometry.type"), F.col("o.geometry.coordinates")
-    polygon = F.from_json(coords, "array<array<array<double>>>")
-    multi = F.from_json(coords, "array<array<array<array<double>>>>")
-    line = F.from_json(coords, "array<array<double>>")
-    rings = lambda p: F.transform(p, _ring)
-    path_ = lambda p: F.transform(p, lambda q: F.struct(F.get(q, F.lit(0)).alias("x"), F.get(q, F.lit(1)).alias("y")))
-    parts = (
-        F.when(kind == "POLYGON", F.array(rings(polygon))).when(kind == "MULTIPOLYGON", F.transform(multi, rings))
-        .when(kind.isin("LINESTRING", "MULTIPOINT"), F.array(F.array(path_(line)))).when(kind == "MULTILINESTRING", F.transform(polygon, lambda p: F.array(path_(p))))
-    )
-    out = rows.select("path", "off", "len", F.col("o.id").alias("id"), kind.alias("kind"), parts.alias("parts"), F.col("o.properties").alias("props"))
+    kind = F.upper("o.geometry.type")
+    parts = _all_parts(kind, F.col("o.geometry.coordinates"), F.col("o.geometry.geometries"), nested)
+    ident = F.col("o.id").try_cast("bigint")
+    out = rows.select("path", "off", "len", ident.alias("id"), F.col("o.id").alias("key"), kind.alias("kind"), parts.alias("parts"), F.col("o.properties").alias("props"))
     return out.withColumn("ring", F.get(F.get("parts", F.lit(0)), F.lit(0)))
 
 
-def read(spark: SparkSession, path: str, mode: str = "resync", block_bytes: int = 1 << 26, props: Column | None = None) -> DataFrame:
+def read(spark: SparkSession, path: str, mode: str = "resync", block_bytes: int | None = None, props: Column | None = None) -> DataFrame:
     """Features of GeoJSON text. mode: resync, speculate, serial or auto (see `choose_mode`)."""
+    block_bytes = block_bytes or block_size(spark, path)
     if mode == "auto":
-        mode = choose_mode(spark, path, block_bytes)
+        mode = choose_mode(path, block_bytes)
     how = {"resync": lambda: objects_resync(spark, path, block_bytes), "speculate": lambda: objects_speculate(spark, path, block_bytes), "serial": lambda: objects_serial(spark, path)}
     if mode not in how:
         raise ValueError(f"unknown mode {mode}")
@@ -293,9 +408,8 @@ def materialize(features: DataFrame, path: str, how: str = "none") -> DataFrame:
     return features.sparkSession.read.schema(kept.schema).parquet(path)
 
 
-def choose_mode(spark: SparkSession, path: str, block_bytes: int, head: int = 1 << 20) -> str:
-    """Resync where the head of the first file shows uniform markers and objects well below a block, else speculate."""
-    first = read_blocks(spark, path, head).limit(1).select("data").first()
-    data = first[0] if first else b""
-    marks, loose = data.count(MARKER.encode()), data.replace(b" ", b"").count(b'"type":"Feature"')
-    return "resync" if marks and marks == loose and len(data) / marks < block_bytes / 8 else "speculate"
+def choose_mode(path: str, block_bytes: int, head: int = 1 << 20) -> str:
+    """Resync where the head of the first file shows markers and objects well below a block, else speculate."""
+    data = head_of(path, head)
+    marks = sum(1 for _ in re.finditer(FEATURE.encode(), data))
+    return "resync" if marks and len(data) / marks < block_bytes / 8 else "speculate"

@@ -16,11 +16,19 @@ _LEGAL[[*b' \t\r\n{}[],:"+-.0123456789', *b"truefalsnE"]] = True
 _UP = np.zeros(256, np.int8)
 _UP[[*b"{["]] = 1
 _UP[[*b"}]"]] = -1
+_BRACKET = _UP != 0
+
+
+#: Bytes worked on at a time: a first few, in which wrong start states die, then what a cache holds.
+FIRST, CHUNK = 1 << 12, 1 << 18
 
 
 @dataclasses.dataclass
 class Lexed:
-    """end state, bytes outside strings (mask), net depth, and whether the start state is possible."""
+    """end state, bytes outside strings (mask), net depth, its least, and whether the start state is possible.
+
+    Of an impossible start state the mask ends where it was found out.
+    """
 
     end: int
     outside: np.ndarray
@@ -29,44 +37,44 @@ class Lexed:
     alive: bool
 
 
-def lex(data: bytes, start: int) -> Lexed:
-    buf = np.frombuffer(data, np.uint8)
-    n = len(buf)
-    if n == 0:
-        return Lexed(start, np.zeros(0, bool), 0, 0, start != DEAD)
-    at = np.arange(n)
-    slash = buf == 92
-    if slash.any() or start == ESCAPE:
-        last = np.maximum.accumulate(np.where(slash, -1, at))
-        run = np.concatenate([[0], at[:-1] - last[:-1]])
-        if start == ESCAPE:
-            reaches = np.concatenate([[True], last[:-1] == -1])
-            run = run + reaches
-            run[0] = 1
-        plain = run % 2 == 0
-        tail = bool(slash[-1]) and bool(plain[-1])
-    else:
-        plain, tail = np.ones(n, bool), False
-    quotes = (buf == 34) & plain
-    flips = np.cumsum(quotes)
-    inside_after = (flips + (start != OUTSIDE)) % 2
-    inside_before = (inside_after + quotes) % 2
-    outside = (inside_before == 0) & ~quotes
-    move = np.where(outside, _UP[buf], 0)
-    depth = np.cumsum(move)
-    legal = bool(_LEGAL[buf[outside]].all())
-    end = OUTSIDE if not inside_after[-1] else ESCAPE if tail else STRING
-    if start == ESCAPE and n == 1:
-        end = STRING
-    return Lexed(end, outside, int(depth[-1]), int(min(0, depth.min())), legal and start != DEAD)
+def _chunk(buf: np.ndarray, state: int) -> tuple[int, np.ndarray]:
+    """End state and mask of the bytes outside strings."""
+    quotes, tail = buf == 34, False
+    slash = np.flatnonzero(buf == 92)
+    if state == ESCAPE:
+        quotes[0] = False
+    if len(slash):
+        first = np.flatnonzero(np.diff(slash, prepend=-2) != 1)
+        runs = np.diff(first, append=len(slash))
+        if state == ESCAPE and slash[0] == 0:
+            runs[0] -= 1  # the first one is itself escaped
+        behind = slash[np.append(first[1:], len(slash)) - 1][runs % 2 == 1] + 1
+        tail = len(behind) > 0 and behind[-1] == len(buf)
+        quotes[behind[:-1] if tail else behind] = False
+    inside = np.bitwise_xor.accumulate(quotes.view(np.uint8))
+    if state != OUTSIDE:
+        inside ^= 1
+    return (ESCAPE if tail else STRING) if inside[-1] else OUTSIDE, (inside == 0) & ~quotes
 
 
 def structure(data: bytes, start: int) -> tuple[np.ndarray, np.ndarray, Lexed]:
     """Positions of brackets outside strings, the depth after each (from 0 at the block's start), and the lexer's result."""
-    lexed = lex(data, start)
-    buf = np.frombuffer(data, np.uint8)
-    at = np.flatnonzero(lexed.outside & (_UP[buf] != 0)) if len(buf) else np.zeros(0, np.int64)
-    return at, np.cumsum(_UP[buf[at]]) if len(at) else at, lexed
+    buf, state, alive = np.frombuffer(data, np.uint8), start, start != DEAD
+    outside, at, a = np.zeros(len(buf), bool), [], 0
+    while a < len(buf) and alive:
+        z = min(len(buf), a + (CHUNK if a else FIRST))
+        part = buf[a:z]
+        state, outside[a:z] = _chunk(part, state)
+        alive = bool((_LEGAL[part] | ~outside[a:z]).all())
+        at.append(np.flatnonzero(outside[a:z] & _BRACKET[part]) + a)
+        a = z
+    at = np.concatenate(at) if at else np.zeros(0, np.int64)
+    depth = np.cumsum(_UP[buf[at]], dtype=np.int64)
+    return at, depth, Lexed(state, outside[:a], int(depth[-1]) if len(at) else 0, min(0, int(depth.min())) if len(at) else 0, alive)
+
+
+def lex(data: bytes, start: int) -> Lexed:
+    return structure(data, start)[2]
 
 
 def serial(data: bytes, state: int) -> int:

@@ -8,8 +8,13 @@ from __future__ import annotations
 
 import dataclasses
 
+import numpy as np
+
 PAIRS = {ord("}"): ord("{"), ord("]"): ord("["), ord(")"): ord("(")}
 OPENERS = set(PAIRS.values())
+_STEP, _OPENER = np.zeros(256, np.int8), np.zeros(256, np.uint8)
+for _c, _o in PAIRS.items():
+    _STEP[_o], _STEP[_c], _OPENER[_c] = 1, -1, _o
 
 
 @dataclasses.dataclass(frozen=True)
@@ -22,6 +27,27 @@ class Brackets:
 
     @staticmethod
     def of(symbols: bytes) -> Brackets:
+        """All brackets at once: those of one level stand in turn, so each closer's opener is the one before it there."""
+        c = np.frombuffer(symbols, np.uint8)
+        c = c[_STEP[c] != 0]
+        up = _STEP[c] > 0
+        level = np.cumsum(_STEP[c], dtype=np.int64) + ~up
+        order = np.argsort(level, kind="stable")
+        kind, same = c[order], np.diff(level[order]) == 0
+        pair = np.zeros(len(c) + 1, bool)  # whether a bracket and the next one of its level are a pair
+        pair[:-2] = same & up[order][:-1] if len(c) > 1 else pair[:-2]
+        left, right = kind[:-1][pair[:-2]], kind[1:][pair[:-2]]
+        if (left != _OPENER[right]).any():
+            return Brackets(dead=True)
+        alone = np.ones(len(c), bool)
+        first = np.flatnonzero(pair[:-1])
+        alone[first] = alone[first + 1] = False
+        rest = np.sort(order[alone])
+        return Brackets(_OPENER[c[rest[~up[rest]]]].tobytes(), c[rest[up[rest]]].tobytes())
+
+    @staticmethod
+    def serial(symbols: bytes) -> Brackets:
+        """The same with a stack, bracket by bracket."""
         closes, opens = bytearray(), bytearray()
         for c in symbols:
             if c in OPENERS:

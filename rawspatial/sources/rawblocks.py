@@ -1,8 +1,11 @@
 """Python data source of raw byte ranges.
 
-options: path (file or folder), blockBytes, mode (cut or objects), marker, anchor.
+options: path (file or folder), blockBytes, mode, marker (a pattern), anchor.
 cut: path, block_id, start, stop, data of every range, cut anywhere, or behind the first anchor byte.
+seats: the same without data, for readers that know more about a block before they read it.
 objects: path, block_id, off, len, data of every JSON object found around a marker whose bytes begin in the range.
+summary: of those objects, where the first begins and the last ends, the bytes behind that, and the gaps between
+neighbours that hold more than a comma.
 """
 
 from __future__ import annotations
@@ -17,7 +20,13 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from ..machine import jsonlex
 
 CUT = "path string, block_id bigint, start bigint, stop bigint, data binary"
+SEATS = "path string, block_id bigint, start bigint, stop bigint"
 OBJECTS = "path string, block_id bigint, off bigint, len bigint, data binary"
+SUMMARY = "path string, block_id bigint, stop bigint, first bigint, last bigint, behind binary, gap_from array<bigint>, gap_to array<bigint>"
+#: The marker of a feature, with any white space that JSON allows.
+FEATURE = r'"type"\s*:\s*"Feature"'
+#: Bytes behind a block's last object that its summary keeps.
+BEHIND = 64
 #: Bytes read at a time before and behind a range to complete an object.
 REACH = 1 << 16
 
@@ -50,7 +59,7 @@ class Reader(DataSourceReader):
         self.path = options["path"]
         self.size = int(options.get("blockBytes", options.get("blockbytes", 1 << 26)))
         self.mode = options.get("mode", "cut")
-        self.marker = options.get("marker", '"type": "Feature"').encode()
+        self.marker = re.compile(options.get("marker", FEATURE).encode())
         self.anchor = options.get("anchor", "").encode()
 
     def partitions(self):
@@ -65,6 +74,10 @@ class Reader(DataSourceReader):
         with _open(part.path, self.path) as f:
             if self.mode == "objects":
                 yield from self._objects(f, part)
+            elif self.mode == "summary":
+                yield self._summary(f, part)
+            elif self.mode == "seats":
+                yield _batch(SEATS, [part.path], [part.block], [self._edge(f, part.start, part)], [self._edge(f, part.stop, part)])
             else:
                 start, stop = self._edge(f, part.start, part), self._edge(f, part.stop, part)
                 f.seek(start)
@@ -84,15 +97,29 @@ class Reader(DataSourceReader):
             at += len(data)
 
     def _objects(self, f, part):
+        low, data, kept = self._outermost(f, part)
+        if kept:
+            yield _batch(OBJECTS, [part.path] * len(kept), [part.block] * len(kept), [low + x for x, _ in kept], [y - x for x, y in kept], [data[x:y] for x, y in kept])
+
+    def _summary(self, f, part):
+        low, data, kept = self._outermost(f, part)
+        loose = [(low + a, low + b) for (_, a), (b, _) in zip(kept, kept[1:], strict=False) if data[a:b].strip() not in (b"", b",")]
+        first, last, behind = (low + kept[0][0], low + kept[-1][1], b"") if kept else (None, None, None)
+        if kept:
+            f.seek(last)
+            behind = f.read(BEHIND)
+        return _batch(SUMMARY, [part.path], [part.block], [part.stop], [first], [last], [behind], [[a for a, _ in loose]], [[b for _, b in loose]])
+
+    def _outermost(self, f, part):
         """Outermost objects around the markers of a range: one vectorised pass over its bytes, widened while an object sticks out."""
         low, high = max(0, part.start - REACH), min(part.size, part.stop + REACH)
         while True:
             f.seek(low)
             data = f.read(high - low)
-            marks = np.array([m.start() for m in re.finditer(re.escape(self.marker), data)], np.int64)
+            marks = np.array([m.start() for m in self.marker.finditer(data)], np.int64)
             marks = marks[(marks >= part.start - low) & (marks < part.stop - low)]
             if not len(marks):
-                return
+                return low, data, []
             begin, end = _around(data, marks, low == 0)
             if low > 0 and (begin < 0).any():
                 low = max(0, low - 2 * (high - low))
@@ -106,11 +133,11 @@ class Reader(DataSourceReader):
             if x >= last:  # else it lies within the one before
                 kept.append((x, y))
                 last = y
-        yield _batch(OBJECTS, [part.path] * len(kept), [part.block] * len(kept), [low + x for x, _ in kept], [y - x for x, y in kept], [data[x:y] for x, y in kept])
+        return low, data, kept
 
 
 def _batch(ddl: str, *columns: list) -> pa.RecordBatch:
-    kinds = {"string": pa.string(), "bigint": pa.int64(), "binary": pa.binary()}
+    kinds = {"string": pa.string(), "bigint": pa.int64(), "binary": pa.binary(), "array<bigint>": pa.list_(pa.int64())}
     names = [c.split() for c in ddl.split(", ")]
     return pa.RecordBatch.from_arrays([pa.array(c, kinds[k]) for c, (_, k) in zip(columns, names, strict=True)], names=[n for n, _ in names])
 
@@ -146,17 +173,37 @@ class RawBlocks(DataSource):
         return "rawblocks"
 
     def schema(self):
-        return OBJECTS if self.options.get("mode") == "objects" else CUT
+        return {"objects": OBJECTS, "summary": SUMMARY, "seats": SEATS}.get(self.options.get("mode"), CUT)
 
     def reader(self, schema):
         return Reader(dict(self.options))
 
 
-def read_blocks(spark: SparkSession, path: str, block_bytes: int = 1 << 26, mode: str = "cut", marker: str = '"type": "Feature"', anchor: str = "") -> DataFrame:
+def read_blocks(spark: SparkSession, path: str, block_bytes: int = 1 << 26, mode: str = "cut", marker: str = FEATURE, anchor: str = "") -> DataFrame:
     spark.dataSource.register(RawBlocks)
     return spark.read.format("rawblocks").options(path=path, blockBytes=str(block_bytes), mode=mode, marker=marker, anchor=anchor).load()
 
 
+def read_range(path: str, root: str, start: int, stop: int) -> bytes:
+    with _open(path, root) as f:
+        f.seek(start)
+        return f.read(max(0, stop - start))
+
+
+def head_of(path: str, size: int) -> bytes:
+    """The first bytes of the first file that has any."""
+    for name, length in _files(path):
+        if length:
+            return read_range(name, path, 0, min(size, length))
+    return b""
+
+
+def block_size(spark: SparkSession, path: str, least: int = 1 << 20, most: int = 1 << 26) -> int:
+    """Bytes a block that give every core a few blocks, within bounds."""
+    total = sum(size for _, size in _files(path))
+    return max(least, min(most, total // (2 * spark.sparkContext.defaultParallelism)))
+
+
 def block_count(path: str, block_bytes: int) -> int:
     return sum(-(-size // block_bytes) for _, size in _files(path))
 

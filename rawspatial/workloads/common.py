@@ -15,7 +15,7 @@ def source(spark: SparkSession, sf_dir: str, form: str) -> str:
     """Path of G1 as raw text in a format, written once a session."""
     shapes = lambda: carriers.polygons(spark, sf_dir)
     write = {
-        "geojson": lambda p: geojson.write(shapes(), p), "wkt": lambda p: wkt.write_text(shapes(), p), "osmxml": lambda p: osmxml.write(shapes(), p),
+        "geojson": lambda p: geojson.write(shapes(), p), **{f"geojson-{y}": lambda p, y=y: geojson.write(shapes(), p, style=y) for y in ("compact", "mixed", "lines")}, "wkt": lambda p: wkt.write_text(shapes(), p), "osmxml": lambda p: osmxml.write(shapes(), p),
         "wkb": lambda p: wkt.rendered(shapes().select("id", F.lit("POLYGON").alias("kind"), F.array(F.array("ring")).alias("parts")), "id", "kind", "parts", "wkb").write.mode("overwrite").parquet(p),
     }
     return once(spark, write[form], sf_dir, form)

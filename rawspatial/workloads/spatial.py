@@ -178,14 +178,18 @@ for _form in ("geojson", "wkt", "wkb", "osmxml"):
         return combined(read(spark, sf_dir, form))
 
 
-@query("q_modes_equal", f"{with_(G1)} SELECT mode, count(*) AS n, CAST(sum(id) AS BIGINT) AS ids, round(sum(area), 3) AS total_area FROM meas, (VALUES ('resync'), ('speculate'), ('serial'), ('speculate_64k')) AS t(mode) GROUP BY mode")
-def _(spark, sf_dir):
-    path, out = source(spark, sf_dir, "geojson"), None
-    for mode, size in (("resync", 1 << 18), ("speculate", 1 << 20), ("serial", 1 << 26), ("speculate_64k", 1 << 16)):
-        rows = geojson.read(spark, path, mode.split("_")[0], size)
-        one = rows.select("id", C.st_area("ring").alias("area")).agg(F.count("*").alias("n"), F.sum("id").alias("ids"), F.round(F.sum("area"), 3).alias("total_area")).select(F.lit(mode).alias("mode"), "n", "ids", "total_area")
-        out = one if out is None else out.unionByName(one)
-    return out
+MODES = f"{with_(G1)} SELECT mode, count(*) AS n, CAST(sum(id) AS BIGINT) AS ids, round(sum(area), 3) AS total_area FROM meas, (VALUES ('resync'), ('speculate'), ('serial'), ('speculate_64k')) AS t(mode) GROUP BY mode"
+for _style in ("spaced", "compact", "mixed", "lines"):
+
+    @query("q_modes_equal" if _style == "spaced" else f"q_modes_{_style}", MODES)
+    def _(spark, sf_dir, style=_style):
+        """All readers over one rendering: spaced, without white space, by turns, or features without a collection."""
+        path, out = source(spark, sf_dir, "geojson" if style == "spaced" else f"geojson-{style}"), None
+        for mode, size in (("resync", 1 << 18), ("speculate", 1 << 20), ("serial", 1 << 26), ("speculate_64k", 1 << 16)):
+            rows = geojson.read(spark, path, mode.split("_")[0], size)
+            one = rows.select("id", C.st_area("ring").alias("area")).agg(F.count("*").alias("n"), F.sum("id").alias("ids"), F.round(F.sum("area"), 3).alias("total_area")).select(F.lit(mode).alias("mode"), "n", "ids", "total_area")
+            out = one if out is None else out.unionByName(one)
+        return out
 
 
 @query("q_resync_repairs", f"{with_(G1)} SELECT count(*) AS kept, count_if(id % 15 = 0) > 0 AS wrong_guesses FROM m")

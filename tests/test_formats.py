@@ -49,6 +49,77 @@ def test_wrong_guesses_are_repaired(spark, path, want):
     assert r.kept == len(want) < r.markers
 
 
+MODES = [("serial", 1), ("resync", 1 << 20), ("resync", 700), ("resync", 90), ("speculate", 1 << 20), ("speculate", 300), ("speculate", 41)]
+
+
+@pytest.mark.parametrize("style", ["compact", "mixed", "lines"])
+def test_renderings(spark, shapes, tmp_path, style):
+    few = shapes.where("id < 12")
+    geojson.write(few, str(tmp_path / style), 2, style)
+    for mode, size in MODES:
+        assert rows(geojson.read(spark, str(tmp_path / style), mode, size)) == rows(few), (mode, size)
+
+
+SHAPES = [
+    ("Point", [1, 2], [[[(1, 2)]]]), ("MultiPoint", [[1, 2], [3, 4]], [[[(1, 2), (3, 4)]]]), ("LineString", [[0, 0], [2, 2]], [[[(0, 0), (2, 2)]]]),
+    ("Polygon", [[[0, 0], [4, 0], [4, 4], [0, 0]]], [[[(0, 0), (4, 0), (4, 4)]]]), ("Point", [], []),
+]
+
+
+def test_files_as_users_have_them(spark, tmp_path):
+    """Bare features, further members, points, collections, text and missing ids, empty collections: every mode alike."""
+    whole = [{"type": "Feature", "id": i, "geometry": {"type": k, "coordinates": c}, "properties": None} for i, (k, c, _) in enumerate(SHAPES)]
+    gathered = {"type": "GeometryCollection", "geometries": [{"type": k, "coordinates": c} for k, c, _ in SHAPES[:4]]}
+    whole += [{"properties": {"a": [1, {"b": 2}]}, "geometry": gathered, "type": "Feature", "id": "node/7"}, {"type": "Feature", "id": "12", "geometry": {"type": "GeometryCollection", "geometries": [gathered, whole[0]["geometry"]]}}]
+    whole += [{"geometry": whole[0]["geometry"], "type": "Feature"}, {"type": "Feature", "id": 40, "geometry": None}]
+    members = [(str(f.get("id")) if "id" in f else None) for f in whole if f["geometry"]]
+    files = {
+        "bare.json": json.dumps(whole[0]), "behind.json": json.dumps({"geometry": whole[3]["geometry"], "properties": {"x": 1}, "type": "Feature", "id": 3}) + "\n", "empty.json": '{"type":"FeatureCollection","features":[ ]}',
+        "more.json": json.dumps({"name": "x", "bbox": [0, 0, 1, 1], "links": [{"href": "a"}], "type": "FeatureCollection", "features": whole, "crs": {"type": "name"}}, separators=(",", ":")), "none.json": "",
+    }
+    for name, text in files.items():
+        (tmp_path / name).write_text(text)
+    gather = [p for *_, parts in SHAPES[:4] for p in parts]
+    want = sorted(((k, parts) for k, parts in [*zip(map(str, range(5)), [s[2] for s in SHAPES], strict=True), ("node/7", gather), ("12", [*gather, [[(1, 2)]]]), (None, SHAPES[0][2]), ("0", SHAPES[0][2]), ("3", SHAPES[3][2])]), key=str)
+    assert len(members) == len(want) - 2
+    for mode, size in MODES:
+        got = geojson.read(spark, str(tmp_path), mode, size).collect()
+        assert sorted(((r.key, [[[(p.x, p.y) for p in q] for q in part] for part in r.parts]) for r in got), key=str) == want, (mode, size)
+        assert {r.key: r.id for r in got}["node/7"] is None and {r.key: r.id for r in got}["12"] == 12
+
+
+def test_markers_that_are_not_seen(spark, shapes, tmp_path):
+    """A letter of some markers is escaped: the gaps show it, and the file is read by speculation."""
+    few = shapes.where("id < 20")
+    geojson.write(few, str(tmp_path / "a"), 1)
+    text = next((tmp_path / "a").glob("part-*")).read_text()
+    for places in ((0,), (3,), (7, 8), tuple(range(24)), (len(text),)):
+        marks = [m.start() for m in geojson.re.finditer(geojson.FEATURE, text)]
+        changed = list(text)
+        for k in places:
+            if k < len(marks):
+                changed[marks[k] + 2] = "\\u0079"
+        (tmp_path / "b.json").write_text("".join(changed))
+        for size in (1 << 20, 500, 64):
+            assert rows(geojson.read(spark, str(tmp_path / "b.json"), "resync", size)) == rows(few), (places, size)
+    assert geojson.objects_resync(spark, str(tmp_path / "b.json"), 500, check=False).count() >= len(rows(few))
+
+
+def plan(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_no_text_is_shuffled(spark, path):
+    """Above the scan of whole blocks only fragments are exchanged; what carries text is not exchanged at all."""
+    text = plan(geojson.objects_speculate(spark, path, 4096))
+    carried = [line for line in text.splitlines() if "data#" in line]
+    assert carried and not any("Exchange" in line or "Sort" in line for line in carried)
+    assert "SortMergeJoin" not in text and text.count("BatchScan") == 2
+    below = text[: text.index("BroadcastHashJoin")]
+    assert "Exchange" not in below and "MapInArrow" in below
+    assert "Exchange" not in plan(geojson.objects_resync(spark, path, 4096)).replace("BroadcastExchange", "")
+
+
 @pytest.mark.parametrize("size", [1 << 20, 400, 120])
 def test_nested_features_with_geometry(spark, tmp_path, size):
     """Whole features inside properties, before and behind the outer one's marker, in any blocks."""

@@ -109,3 +109,22 @@ def test_fragments_as_frames(spark, size):
     for starts in (M.resolve_starts(frags, m.start), M.resolve_starts(frags, m.start, "tree", fan=2)):
         assert sorted(map(tuple, M.select(frags, starts).collect())) == want
         assert sorted(map(tuple, M.rerun(blocks, starts, m).collect())) == want
+
+
+def test_lexer_and_brackets_in_small_chunks(monkeypatch):
+    """The vectorised forms against the ones byte by byte, with chunks of a few bytes."""
+    monkeypatch.setattr(jsonlex, "FIRST", 3)
+    monkeypatch.setattr(jsonlex, "CHUNK", 5)
+    random.seed(1)
+    for _ in range(3000):
+        data = bytes(random.choice(b'"\\a{[]},1 ') for _ in range(random.randint(0, 25)))
+        for s in range(3):
+            end, outside = s, []
+            for b in data:
+                before, end = end, jsonlex.serial(bytes([b]), end)
+                outside.append(before == jsonlex.OUTSIDE and b != 34)
+            lexed = jsonlex.lex(data, s)
+            assert lexed.alive == (end != jsonlex.DEAD)
+            assert not lexed.alive or (lexed.end, lexed.outside.tolist()) == (end, outside)
+        symbols = bytes(random.choice(b"{}[]()x") for _ in range(random.randint(0, 12)))
+        assert pushdown.Brackets.of(symbols) == pushdown.Brackets.serial(symbols)
