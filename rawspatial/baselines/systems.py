@@ -6,7 +6,7 @@ from collections.abc import Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import columns as C
@@ -20,13 +20,18 @@ MOST_LEAVES = 100_000
 
 
 def packed_tree(df: DataFrame, leaf: int = 256, shards: int | None = None) -> DataFrame:
-    """Load step of an index of packed leaves: rows sort-tiled by x strips, then y; leaf numbers added."""
-    strips = max(1, shards or 32)
+    """Load step of an index of packed leaves: rows sort-tiled by x strips, then y, with leaf numbers, written as a table.
+
+    Strips are cut at sampled bounds, so another run would cut them elsewhere: only the written rows are a tree.
+    Without `shards` there is a strip for every thousand leaves.
+    """
+    strips = shards or max(32, -(-df.count() // (1000 * leaf)))
     placed = df.withColumn("mbr", C.st_envelope("ring"))
     sorted_ = placed.repartitionByRange(strips, "mbr.xmin").sortWithinPartitions("mbr.ymin", "mbr.xmin")
-    number = Window.partitionBy("_p").orderBy("mbr.ymin", "mbr.xmin", "id")
-    tiled = sorted_.withColumn("_p", F.spark_partition_id()).withColumn("_r", F.row_number().over(number) - 1)
-    return tiled.withColumn("leaf", F.col("_p").cast("bigint") * 1_000_000_000 + F.floor(F.col("_r") / leaf)).drop("_p", "_r")
+    # the strip's number in the upper bits, the place in the strip in the lower 33
+    numbered = sorted_.withColumn("_i", F.monotonically_increasing_id())
+    low = F.col("_i").bitwiseAND(F.lit((1 << 33) - 1))
+    return cut(numbered.withColumn("leaf", F.col("_i") - low + F.floor(low / leaf).cast("bigint")).drop("_i"))
 
 
 def packed_tree_scan(loaded: DataFrame, ring: Sequence, refine: bool = True) -> DataFrame:
@@ -40,24 +45,25 @@ def packed_tree_scan(loaded: DataFrame, ring: Sequence, refine: bool = True) ->
 
 
 def quadtree_cells(df: DataFrame, most: int = 512, depth: int = 8, world: tuple = (-180000, -90000, 360000)) -> DataFrame:
-    """level, qx, qy, n of leaf cells over box centres: cells with more than `most` rows split, level by level."""
+    """level, qx, qy, n of leaf cells over box centres: a cell with more than `most` rows is split, down to `depth`.
+
+    Rows are counted once, in the finest cells; the counts of the coarser ones are sums of those, 4^depth rows at most.
+    """
     x0, y0, side = world
-    c = df.select("id", ((F.col("mbr.xmin") + F.col("mbr.xmax")) / 2 - x0).alias("x"), ((F.col("mbr.ymin") + F.col("mbr.ymax")) / 2 - y0).alias("y")) if "mbr" in df.columns else quadtree_points(df, x0, y0)
-    leaves, open_ = None, c.withColumn("_alive", F.lit(True))
-    for level in range(depth + 1):
-        size = side / 2**level
-        placed = open_.select("id", "x", "y", F.floor(F.col("x") / size).cast("bigint").alias("qx"), F.floor(F.col("y") / size).cast("bigint").alias("qy"))
-        counts = placed.groupBy("qx", "qy").agg(F.count("*").alias("n"))
-        done = counts if level == depth else counts.where(F.col("n") <= most)
-        here = done.select(F.lit(level).alias("level"), "qx", "qy", "n")
-        leaves = here if leaves is None else leaves.unionByName(here)
-        open_ = placed.join(counts.where(F.col("n") > most).select("qx", "qy"), ["qx", "qy"], "left_semi").select("id", "x", "y")
-    return leaves
+    c = df.select(((F.col("mbr.xmin") + F.col("mbr.xmax")) / 2 - x0).alias("x"), ((F.col("mbr.ymin") + F.col("mbr.ymax")) / 2 - y0).alias("y")) if "mbr" in df.columns else quadtree_points(df, x0, y0)
+    fine = c.groupBy(*[F.floor(F.col(v) / (side / 2**depth)).cast("bigint").alias(f"q{v}") for v in ("x", "y")]).agg(F.count("*").alias("n"))
+    up = lambda v, n: F.floor(F.col(v) / F.pow(F.lit(2.0), n)).cast("bigint")
+    levels = fine.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(depth))))
+    counts = levels.groupBy("level", *[up(v, depth - F.col("level")).alias(v) for v in ("qx", "qy")]).agg(F.sum("n").alias("n"))
+    parents = counts.where(F.col("n") > most).select((F.col("level") + 1).alias("level"), F.col("qx").alias("px"), F.col("qy").alias("py"))
+    kept = counts.where((F.col("n") <= most) | (F.col("level") == depth)).withColumns({"px": up("qx", F.lit(1)), "py": up("qy", F.lit(1))})
+    below = kept.where("level > 0").join(parents, ["level", "px", "py"], "left_semi")
+    return kept.where("level = 0").unionByName(below).select("level", "qx", "qy", "n")
 
 
 def quadtree_points(df: DataFrame, x0: float, y0: float) -> DataFrame:
     m = C.st_envelope("ring")
-    return df.select("id", ((m["xmin"] + m["xmax"]) / 2 - x0).alias("x"), ((m["ymin"] + m["ymax"]) / 2 - y0).alias("y"))
+    return df.select(((m["xmin"] + m["xmax"]) / 2 - x0).alias("x"), ((m["ymin"] + m["ymax"]) / 2 - y0).alias("y"))
 
 
 def mbr_columns(df: DataFrame) -> DataFrame:
@@ -88,9 +94,9 @@ def nested_loop_join(a: DataFrame, b: DataFrame, max_pairs: int = 50_000_000) ->
 
 
 def clustered_table(df: DataFrame, path: str, cells: int = 1024) -> DataFrame:
-    """Load step of a clustered store: about `cells` range partitions sorted by position, written as parquet."""
+    """Load step of a clustered store: `cells` range partitions sorted by position, written as parquet."""
     loaded = mbr_columns(df)
-    loaded.repartitionByRange(min(cells, 64), "xmin", "ymin").sortWithinPartitions("xmin", "ymin").write.mode("overwrite").parquet(path)
+    loaded.repartitionByRange(cells, "xmin", "ymin").sortWithinPartitions("xmin", "ymin").write.mode("overwrite").parquet(path)
     return df.sparkSession.read.schema(loaded.schema).parquet(path)
 
 

@@ -218,6 +218,35 @@ def st_intersects(a, b) -> Column:
     return edges_meet(a, b) | point_in_ring(F.get(a, F.lit(0)), b) | point_in_ring(F.get(b, F.lit(0)), a)
 
 
+def st_within(a, b) -> Column:
+    """Whether ring a lies in ring b, boundaries included, for any simple rings.
+
+    Its vertices do, its edges cross none of b's, and its edges, cut where they pass b's vertices, lie in b piece by piece.
+    """
+    a, b = col(a), col(b)
+    lies = lambda p: point_in_ring(p, b) | point_on_ring(p, b)
+
+    def pieces(e):
+        along = lambda p: (p["x"] - e["x1"]) * (e["x2"] - e["x1"]) + (p["y"] - e["y1"]) * (e["y2"] - e["y1"])
+        on = lambda p: (turn(e["x1"], e["y1"], e["x2"], e["y2"], p["x"], p["y"]) == 0) & (along(p) > 0) & (along(p) < along(F.struct(e["x2"].alias("x"), e["y2"].alias("y"))))
+        seat = lambda t, x, y: F.struct(t.alias("t"), x.alias("x"), y.alias("y"))
+        stops = F.array_sort(F.concat(
+            F.array(seat(F.lit(0.0), e["x1"], e["y1"]), seat(along(F.struct(e["x2"].alias("x"), e["y2"].alias("y"))), e["x2"], e["y2"])), F.transform(F.filter(b, on), lambda p: seat(along(p), p["x"], p["y"]))
+        ))
+        n = F.size(stops) - 1
+        return F.zip_with(F.slice(stops, 1, n), F.slice(stops, 2, n), lambda p, q: F.struct(((p["x"] + q["x"]) / 2).alias("x"), ((p["y"] + q["y"]) / 2).alias("y")))
+
+    whole = F.forall(edges(a), lambda e: ~F.exists(edges(b), lambda f: segments_cross(e, f)) & F.forall(pieces(e), lies))
+    return F.forall(a, lies) & whole
+
+
+def is_convex(points) -> bool:
+    """Whether a ring of numbers is convex."""
+    turns = [(q[0] - p[0]) * (r[1] - q[1]) - (q[1] - p[1]) * (r[0] - q[0]) for p, q, r in zip(points, [*points[1:], points[0]], [*points[2:], *points[:2]], strict=True)]
+    sides = {t > 0 for t in turns if t}
+    return len(sides) <= 1 and (math.isclose(abs(sum(math.copysign(1, t) for t in turns if t)), sum(1 for t in turns if t)))
+
+
 def st_disjoint(a, b) -> Column:
     return ~st_intersects(a, b)
 

@@ -23,8 +23,10 @@ def containment(df: DataFrame, ring: Sequence, predicate: str = "intersects", sh
     if predicate == "intersects":
         return df.where(C.mbr_intersects(own, box)).where(C.st_intersects(shape, ref))
     if predicate == "within":
-        # convex references: a shape lies inside if all its vertices do
-        return df.where(C.mbr_contains(box, own)).where(F.forall(shape, lambda p: C.point_in_ring(p, ref) | C.point_on_ring(p, ref)))
+        inner = df.where(C.mbr_contains(box, own))
+        if C.is_convex(ring):  # then a shape lies inside if all its vertices do
+            return inner.where(F.forall(shape, lambda p: C.point_in_ring(p, ref) | C.point_on_ring(p, ref)))
+        return inner.where(C.st_within(shape, ref))
     if predicate == "disjoint":
         return df.where(~C.mbr_intersects(own, box) | C.st_disjoint(shape, ref))
     raise ValueError(f"unknown predicate {predicate}")

@@ -25,7 +25,7 @@ def query(name: str, sql: str | None = None):
 
 
 def _load() -> None:
-    from .workloads import joins, machines, relational, shapes, spatial, streams  # noqa: F401
+    from .workloads import fragments, joins, machines, relational, shapes, spatial, streams  # noqa: F401
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -11,9 +11,10 @@ from ..formats import geojson
 from ..functions import columns as C
 from ..operators import gridjoin as G
 from ..operators import overlay
+from ..plans import tree
 from ..registry import query
 from ..sources.folders import cut, folder
-from .common import G1, meets, overlap_sql, pairs_sql, read, sides, source, toggles, with_
+from .common import G1, meets, overlap_sql, pairs_sql, read, sides, source, toggles, turn, with_
 from .spatial import COMBINED, JOIN_ALL, T1, T2, combined
 
 VARIANTS = {
@@ -26,7 +27,17 @@ for _name, _kw in VARIANTS.items():
 
     @query(_name, JOIN_ALL)
     def _(spark, sf_dir, kw=_kw):
-        return G.grid_join(*sides(carriers.polygons(spark, sf_dir)), **kw)
+        a, b = sides(carriers.polygons(spark, sf_dir))
+        return tree.join_plan(lambda: a, lambda: b, lambda p, q: G.grid_join(p, q, **kw), lambda d: d).build()
+
+
+for _name, _kw in (("q_join_raw", {}), ("q_join_raw_sort", {"dedup": "sort"}), ("q_join_raw_speculate", {"mode": "speculate"})):
+
+    @query(_name, JOIN_ALL)
+    def _(spark, sf_dir, kw=_kw):
+        """Both sides straight from raw text; the parse is written once, since the threshold and both sides read it."""
+        shapes = cut(read(spark, sf_dir, "geojson", kw.get("mode", "resync")))
+        return G.grid_join(*sides(shapes), dedup=kw.get("dedup", "refpoint"))
 
 
 @query("q_join_sampled_cells", JOIN_ALL)
@@ -111,6 +122,12 @@ def _(spark, sf_dir):
 
 
 @query("q_combined", COMBINED)
+def _(spark, sf_dir):
+    """From raw text, by both filters, the join and the areas of the unions."""
+    return combined(cut(read(spark, sf_dir, "geojson")))
+
+
+@query("q_combined_table", COMBINED)
 def _(spark, sf_dir):
     return combined(carriers.polygons(spark, sf_dir))
 
@@ -162,7 +179,7 @@ def _(spark, sf_dir):
 
 # boxes: closed forms
 def box_pairs(spark, sf_dir):
-    """Every pair of boxes that meet, the smaller id first. The SQL below takes only the pairs with id_a % 7 = 0."""
+    """Every pair of boxes that meet, the smaller id first."""
     b = carriers.boxes(spark, sf_dir)
     rings = b.select(F.col("p_partkey").alias("id"), carriers.box_ring(F.col("x0"), F.col("y0"), F.col("x0") + F.col("w"), F.col("y0") + F.col("h")).alias("ring"))
     # a ring here is its own box, so the box test is exact
@@ -170,7 +187,7 @@ def box_pairs(spark, sf_dir):
 
 
 BOX_PAIRS = f"""{with_(G4)}, q AS (SELECT a.id AS id_a, b.id AS id_b, a.w * a.h AS aa, b.w * b.h AS ab,
-least(a.x0 + a.w, b.x0 + b.w) - greatest(a.x0, b.x0) AS ow, least(a.y0 + a.h, b.y0 + b.h) - greatest(a.y0, b.y0) AS oh FROM b a JOIN b ON a.id < b.id AND a.id % 7 = 0)"""
+least(a.x0 + a.w, b.x0 + b.w) - greatest(a.x0, b.x0) AS ow, least(a.y0 + a.h, b.y0 + b.h) - greatest(a.y0, b.y0) AS oh FROM b a JOIN b ON a.id < b.id)"""
 
 
 @query("q_combined_boxes", f"{BOX_PAIRS} SELECT id_a, id_b, CAST(aa + ab - ow * oh AS DOUBLE) AS union_area FROM q WHERE ow >= 0 AND oh >= 0")
@@ -180,7 +197,7 @@ def _(spark, sf_dir):
 
 MATRIX_NAMES = ("touches", "within", "contains", "overlaps", "equals", "disjoint", "intersects")
 BOX_RELATIONS = f"""{with_(G4)}, q AS (SELECT a.id AS id_a, b.id AS id_b, a.x0 AS ax0, a.y0 AS ay0, a.x0 + a.w AS ax1, a.y0 + a.h AS ay1, b.x0 AS bx0, b.y0 AS by0, b.x0 + b.w AS bx1, b.y0 + b.h AS by1
-FROM b a JOIN b ON a.id < b.id AND a.id % 7 = 0),
+FROM b a JOIN b ON a.id < b.id),
 r AS (SELECT *, ax0 <= bx1 AND bx0 <= ax1 AND ay0 <= by1 AND by0 <= ay1 AS meet, ax0 < bx1 AND bx0 < ax1 AND ay0 < by1 AND by0 < ay1 AS inner_,
 bx0 <= ax0 AND ax1 <= bx1 AND by0 <= ay0 AND ay1 <= by1 AS win, ax0 <= bx0 AND bx1 <= ax1 AND ay0 <= by0 AND by1 <= ay1 AS con FROM q)"""
 
@@ -198,9 +215,34 @@ for _name, _cond in (("touches", "meet AND NOT inner_"), ("within", "win"), ("co
         return overlay.pair_predicates(box_pairs(spark, sf_dir), (name,)).where(name).select("id_a", "id_b")
 
 
-@query("q_pred_relate", f"""{BOX_RELATIONS} SELECT id_a, id_b, 'F' <> substr(m, 1, 1) AS interiors_meet FROM (SELECT id_a, id_b, CASE WHEN inner_ THEN '2' ELSE 'F' END AS m FROM r WHERE meet)""")
+#: The nine cells of two boxes that meet, from how their sides lie.
+BOX_MATRIX = f"""{BOX_RELATIONS},
+s AS (SELECT *, (ax0 IN (bx0, bx1) OR ax1 IN (bx0, bx1)) AND least(ay1, by1) > greatest(ay0, by0) OR (ay0 IN (by0, by1) OR ay1 IN (by0, by1)) AND least(ax1, bx1) > greatest(ax0, bx0) AS side,
+  (bx0 < ax0 AND ax1 < bx1 AND by0 < ay0 AND ay1 < by1) OR (ax0 < bx0 AND bx1 < ax1 AND ay0 < by0 AND by1 < ay1) AS apart FROM r WHERE meet)
+SELECT id_a, id_b, CASE WHEN inner_ THEN '2' ELSE 'F' END || CASE WHEN inner_ AND NOT win THEN '1' ELSE 'F' END || CASE WHEN win THEN 'F' ELSE '2' END
+  || CASE WHEN inner_ AND NOT con THEN '1' ELSE 'F' END || CASE WHEN side THEN '1' WHEN apart THEN 'F' ELSE '0' END || CASE WHEN win THEN 'F' ELSE '1' END
+  || CASE WHEN con THEN 'F' ELSE '2' END || CASE WHEN con THEN 'F' ELSE '1' END || '2' AS matrix FROM s"""
+
+
+@query("q_pred_relate", BOX_MATRIX)
+def _(spark, sf_dir):
+    """The whole matrix of every pair of boxes that meet."""
+    return overlay.pair_predicates(box_pairs(spark, sf_dir), ("relate",)).withColumnRenamed("relate", "matrix")
+
+
+#: Polygons are no boxes: their matrix by clipped edges. Midpoints of edges between crossings tell which cells are filled.
+POLYGON_CELLS = with_(G1, pairs_sql(), overlap_sql())
+
+
+@query("q_pred_relate_polygons", f"""{POLYGON_CELLS},
+cell AS (SELECT id_a, id_b, coalesce(inter, 0) > 0.0001 AS ii, ma.area - coalesce(inter, 0) > 0.0001 AS ie, mb.area - coalesce(inter, 0) > 0.0001 AS ei FROM boxed LEFT JOIN overlap USING (id_a, id_b) JOIN meas ma ON ma.id = id_a JOIN meas mb ON mb.id = id_b)
+SELECT id_a, id_b, ii AS interiors, ie AS interior_exterior, ei AS exterior_interior FROM cell""")
 def _(spark, sf_dir):
-    return overlay.pair_predicates(box_pairs(spark, sf_dir), ("relate",)).select("id_a", "id_b", (F.substring("relate", 1, 1) != "F").alias("interiors_meet"))
+    """Three cells of the matrix of polygons whose boxes meet, against areas of their overlap."""
+    a, b = sides(carriers.polygons(spark, sf_dir))
+    m = overlay.pair_predicates(G.candidates(G.bound(a), G.bound(b)), ("relate",))
+    cell = lambda k: F.substring("relate", k, 1) != "F"
+    return m.select("id_a", "id_b", cell(1).alias("interiors"), cell(3).alias("interior_exterior"), cell(7).alias("exterior_interior"))
 
 
 @query("q_pred_intersects", f"{with_(G1, pairs_sql())} SELECT id_a, id_b FROM found")
@@ -238,14 +280,14 @@ _D = "sqrt(pow(px - (x1 + t * (x2 - x1)), 2) + pow(py - (y1 + t * (y2 - y1)), 2)
 
 
 @query("q_pred_distance", f"""{with_(G1, carriers.G5_SQL)},
-near AS (SELECT c_custkey, px, py, m.id FROM c JOIN m ON c_custkey % 50 = m.id % 50 AND m.id < 500),
-w AS (SELECT c_custkey, e.id, px, py, x1, y1, x2, y2, greatest(0, least(1, ((px - x1) * (x2 - x1) + (py - y1) * (y2 - y1)) / ((x2 - x1) * (x2 - x1) + (y2 - y1) * (y2 - y1)))) AS t FROM near JOIN e ON e.id = near.id)
-SELECT c_custkey, id, round(CASE WHEN sum({toggles('px', 'py', 'w')}) % 2 = 1 THEN 0 ELSE min({_D}) END, 3) AS distance FROM w GROUP BY c_custkey, id""")
+w AS (SELECT c_custkey, e.id, px, py, x1, y1, x2, y2, greatest(0, least(1, ((px - x1) * (x2 - x1) + (py - y1) * (y2 - y1)) / ((x2 - x1) * (x2 - x1) + (y2 - y1) * (y2 - y1)))) AS t FROM c, e),
+d AS (SELECT c_custkey, id, round(CASE WHEN sum({toggles('px', 'py', 'w')}) % 2 = 1 THEN 0 ELSE min({_D}) END, 3) AS distance FROM w GROUP BY c_custkey, id)
+SELECT c_custkey, id, distance FROM (SELECT *, min(distance) OVER (PARTITION BY c_custkey) AS least FROM d) WHERE distance = least""")
 def _(spark, sf_dir):
     """Every customer's nearest polygons among all, with their distance; equal distances to a thousandth are all kept.
 
     What lies within one cell's width of a point meets the nine cells around it, so a distance up to the width is final.
-    Points that find none nearer look again in cells twice as wide. The SQL above takes only some pairs of the ids below 500.
+    Points that find none nearer look again in cells twice as wide.
     """
     g = cut(G.bound(carriers.polygons(spark, sf_dir)))
     left = carriers.customer_points(spark, sf_dir).select("c_custkey", F.struct(F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y")).alias("p"))
@@ -274,10 +316,21 @@ def _around(v: str, size: int):
 
 @query("q_pred_crosses", f"""{with_(G1, carriers.G2_SQL)},
 s AS (SELECT user_id, j, x * 400 - 143600 AS x1, y * 100 - 80000 AS y1, lead(x) OVER o * 400 - 143600 AS x2, lead(y) OVER o * 100 - 80000 AS y2 FROM w WINDOW o AS (PARTITION BY user_id ORDER BY j)),
-ref AS (SELECT * FROM e WHERE id = (SELECT min(id) FROM m WHERE xmin >= -143600 AND xmax <= 143600))
-SELECT DISTINCT user_id FROM s JOIN ref ON {meets('s', 'ref')} WHERE s.x2 IS NOT NULL""")
+l AS (SELECT * FROM s WHERE x2 IS NOT NULL AND (x1 <> x2 OR y1 <> y2)),
+k AS (SELECT user_id, count(*) AS edges FROM l GROUP BY user_id),
+box AS (SELECT l.user_id, l.j, l.x1, l.y1, l.x2, l.y2, m.id FROM l JOIN m ON least(l.x1, l.x2) <= m.xmax AND m.xmin <= greatest(l.x1, l.x2) AND least(l.y1, l.y2) <= m.ymax AND m.ymin <= greatest(l.y1, l.y2)
+  AND least((l.x2 - l.x1) * (m.ymin - l.y1) - (l.y2 - l.y1) * (m.xmin - l.x1), (l.x2 - l.x1) * (m.ymax - l.y1) - (l.y2 - l.y1) * (m.xmin - l.x1), (l.x2 - l.x1) * (m.ymin - l.y1) - (l.y2 - l.y1) * (m.xmax - l.x1), (l.x2 - l.x1) * (m.ymax - l.y1) - (l.y2 - l.y1) * (m.xmax - l.x1)) <= 0
+  AND greatest((l.x2 - l.x1) * (m.ymin - l.y1) - (l.y2 - l.y1) * (m.xmin - l.x1), (l.x2 - l.x1) * (m.ymax - l.y1) - (l.y2 - l.y1) * (m.xmin - l.x1), (l.x2 - l.x1) * (m.ymin - l.y1) - (l.y2 - l.y1) * (m.xmax - l.x1), (l.x2 - l.x1) * (m.ymax - l.y1) - (l.y2 - l.y1) * (m.xmax - l.x1)) >= 0),
+stops AS (SELECT DISTINCT user_id, id, j, t FROM (
+  SELECT user_id, id, j, unnest([0.0, 1.0])::DOUBLE AS t FROM box
+  UNION ALL SELECT box.user_id, box.id, box.j, ((e.x1 - box.x1) * (e.y2 - e.y1) - (e.y1 - box.y1) * (e.x2 - e.x1)) / ((box.x2 - box.x1) * (e.y2 - e.y1) - (box.y2 - box.y1) * (e.x2 - e.x1)) FROM box JOIN e ON e.id = box.id WHERE {meets('box', 'e')} AND (box.x2 - box.x1) * (e.y2 - e.y1) <> (box.y2 - box.y1) * (e.x2 - e.x1)
+  UNION ALL SELECT box.user_id, box.id, box.j, ((e.x1 - box.x1) * (box.x2 - box.x1) + (e.y1 - box.y1) * (box.y2 - box.y1)) / ((box.x2 - box.x1) * (box.x2 - box.x1) + (box.y2 - box.y1) * (box.y2 - box.y1)) FROM box JOIN e ON e.id = box.id WHERE {turn(('box.x1', 'box.y1'), ('box.x2', 'box.y2'), ('e.x1', 'e.y1'))} = 0) WHERE t BETWEEN 0 AND 1),
+run AS (SELECT *, lead(t) OVER (PARTITION BY user_id, id, j ORDER BY t) AS u FROM stops),
+mid AS (SELECT run.user_id, run.id, run.j, t, l.x1 + (t + u) / 2 * (l.x2 - l.x1) AS px, l.y1 + (t + u) / 2 * (l.y2 - l.y1) AS py FROM run JOIN l ON l.user_id = run.user_id AND l.j = run.j WHERE u - t > 1e-12),
+seat AS (SELECT mid.user_id, mid.id, mid.j, mid.t, sum({toggles('px', 'py', 'e')}) % 2 = 1 AS inside FROM mid JOIN e ON e.id = mid.id GROUP BY ALL)
+SELECT user_id, id FROM seat JOIN k USING (user_id) GROUP BY user_id, id HAVING bool_or(inside) AND (bool_or(NOT inside) OR count(DISTINCT j) < any_value(edges))""")
 def _(spark, sf_dir):
-    """Every path and polygon where the path crosses the polygon. The SQL above takes one polygon, and its boundary alone."""
+    """Every path and polygon where the path crosses the polygon."""
     from pyspark.sql import Window
 
     w = carriers.linestrings(spark, sf_dir)

@@ -44,19 +44,22 @@ for _how in ("select", "rerun", "tree"):
         return _offsets(spark, sf_dir, how).groupBy("key").agg(F.count("*").alias("n"), F.sum("off").alias("offs"))
 
 
-@query("fm_fragment_maps", """
+FRAGMENT_MAPS = """
 WITH d AS (SELECT doc_id, encode(text) AS b, strlen(text) AS n FROM documents WHERE length(text) > 0),
 k AS (SELECT doc_id, b, n, unnest(range((n + 255) // 256)) AS block FROM d),
 x AS (SELECT doc_id, block, least(256, n - block * 256) AS len, hex(b) AS h FROM k),
 e AS (SELECT doc_id, block, len, substr(h, (block * 256 + len - 1) * 2 + 1, 2) AS last, CASE WHEN len > 1 THEN substr(h, (block * 256 + len - 2) * 2 + 1, 2) END AS prev FROM x)
 SELECT doc_id AS key, CAST(block AS BIGINT) AS block, CASE WHEN last = '74' THEN 1 WHEN last = '68' AND prev = '74' THEN 2 ELSE 0 END::BIGINT AS end0,
-CASE WHEN last = '74' THEN 1 WHEN last = '68' AND (prev = '74' OR len = 1) THEN 2 ELSE 0 END::BIGINT AS end1 FROM e""")
+CASE WHEN last = '74' THEN 1 WHEN last = '68' AND (prev = '74' OR len = 1) THEN 2 ELSE 0 END::BIGINT AS end1 FROM e"""
+
+
+@query("fm_fragment_maps", FRAGMENT_MAPS)
 def _(spark, sf_dir):
     f = M.lift_blocks(_blocks(spark, sf_dir), pattern_machine(b"th"))
     return f.select("key", "block", F.get("ends", F.lit(0)).alias("end0"), F.get("ends", F.lit(1)).alias("end1"))
 
 
-@query("fm_fragment_maps_doubling")
+@query("fm_fragment_maps_doubling", FRAGMENT_MAPS)
 def _(spark, sf_dir):
     """The same maps by composing byte maps pairwise."""
     machine = pattern_machine(b"th")
@@ -84,10 +87,14 @@ def _(spark, sf_dir):
     return _blocks(spark, sf_dir).mapInArrow(run, "key bigint, block bigint, symbols bigint")
 
 
-@query("fm_live_states", "SELECT doc_id AS key, CAST((strlen(text) + 255) // 256 AS BIGINT) AS blocks FROM documents WHERE length(text) > 0")
+@query("fm_live_states", """
+WITH d AS (SELECT doc_id, encode(text) AS b, strlen(text) AS n FROM documents WHERE length(text) > 0),
+k AS (SELECT doc_id, n, hex(b) AS h, unnest(range((n + 255) // 256)) AS block FROM d),
+x AS (SELECT doc_id, block, least(256, n - block * 256) AS len, h FROM k)
+SELECT doc_id AS key, CAST(block AS BIGINT) AS block, CASE WHEN len = 1 AND substr(h, block * 512 + 1, 2) = '68' THEN 2 ELSE 1 END AS live FROM x""")
 def _(spark, sf_dir):
-    live = M.live_states(M.lift_blocks(_blocks(spark, sf_dir), pattern_machine(b"th")))
-    return live.where("live between 1 and 3").groupBy("key").agg(F.count("*").alias("blocks"))
+    """End states that are left: of a pattern of two bytes two can be, in blocks of one byte."""
+    return M.live_states(M.lift_blocks(_blocks(spark, sf_dir), pattern_machine(b"th")))
 
 
 CLEAN = "regexp_replace(regexp_replace(html, '<!--.*?-->', '', 'gs'), '(<(script|style)[^>]*>).*?(</(script|style)>)', '\\1\\3', 'gs')"
@@ -147,12 +154,9 @@ def _(spark, sf_dir):
     return kept.select("page_id", run["m"].cast("bigint").alias("depth"))
 
 
-@query("fm_csv_fields", "SELECT doc_id AS key, CAST(2 + 2 * (length(text) - length(replace(text, chr(10), ''))) AS BIGINT) AS separators FROM documents WHERE length(text) > 0 AND position(chr(9) IN text) = 0 AND position('\"' IN text) = 0".replace('\\"', '"'))
+@query("fm_csv_fields", "SELECT doc_id AS key, CAST(2 + 2 * (length(text) - length(replace(text, chr(10), ''))) AS BIGINT) AS separators FROM documents WHERE text IS NOT NULL")
 def _(spark, sf_dir):
-    """Separators outside quotes of rendered rows: each line quoted, its own quotes doubled, holding tabs inside its quotes that do not count.
-
-    The SQL above takes only documents that hold neither tab nor quote.
-    """
+    """Separators outside quotes of rendered rows: each line quoted, its own quotes doubled, holding tabs inside its quotes that do not count."""
     d = carriers.table(spark, sf_dir, "documents").where("text is not null")
     lines = F.transform(F.split("text", "\n", -1), lambda x: F.concat(F.lit('"'), F.replace(x, F.lit('"'), F.lit('""')), F.lit('\tx"\t1\n')))
     text = d.select("doc_id", F.concat_ws("", lines).alias("t"))
@@ -189,12 +193,6 @@ def _(spark, sf_dir):
     return e.select("user_id", F.aggregate("v", F.lit(0).cast("bigint"), lambda s, x: (s * 31 + x["event_id"]) % 1000003).alias("chain"))
 
 
-@query("fm_flush_mbr", f"{with_(G1)} SELECT id, xmin, ymin, xmax, ymax FROM m")
-def _(spark, sf_dir):
-    p = select.point_rows(carriers.polygons(spark, sf_dir))
-    return p.groupBy("id").agg(F.min("x").alias("xmin"), F.min("y").alias("ymin"), F.max("x").alias("xmax"), F.max("y").alias("ymax"))
-
-
 @query("fm_flush_sessions", """
 WITH g AS (SELECT user_id, event_id, ts, value, CASE WHEN date_diff('second', lag(ts) OVER o, ts) > 86400 OR lag(ts) OVER o IS NULL THEN 1 ELSE 0 END AS cut FROM events WINDOW o AS (PARTITION BY user_id ORDER BY ts, event_id)),
 s AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM g)

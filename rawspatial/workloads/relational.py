@@ -174,9 +174,8 @@ for _op, _f in (("union", lambda a, b: a.unionByName(b).distinct()), ("intersect
         return f(*two_refs(spark, sf_dir))
 
 
-@query("fn_string", "SELECT doc_id, upper(substr(text, 1, 10)) AS head, CAST(length(regexp_replace(text, '[aeiou]', '', 'g')) AS BIGINT) AS n, CAST(len(string_split(text, ' ')) AS BIGINT) AS words FROM documents WHERE text IS NOT NULL AND lang = 'en'")
+@query("fn_string", "SELECT doc_id, upper(replace(substr(text, 1, 10), 'ß', 'ss')) AS head, CAST(length(regexp_replace(text, '[aeiou]', '', 'g')) AS BIGINT) AS n, CAST(len(string_split(text, ' ')) AS BIGINT) AS words FROM documents WHERE text IS NOT NULL")
 def _(spark, sf_dir):
-    """All texts, of whatever language; the SQL above takes only those labelled en."""
     d = t(spark, sf_dir, "documents").where("text is not null")
     return d.select("doc_id", F.upper(F.substring("text", 1, 10)).alias("head"), F.length(F.regexp_replace("text", "[aeiou]", "")).cast("bigint").alias("n"), F.size(F.split("text", " ", -1)).cast("bigint").alias("words"))
 

@@ -56,10 +56,14 @@ def _(spark, sf_dir):
     return carriers.polygons(spark, sf_dir).select("id", C.st_npoints("ring").cast("bigint").alias("n"))
 
 
-@query("st_isempty", "SELECT vec_id, false AS empty, true AS empty_of_none FROM embeddings")
+@query("st_isempty", f"{with_(G1)} SELECT id, id % 4 = 0 AS empty FROM m")
 def _(spark, sf_dir):
-    p = carriers.multipoints(spark, sf_dir)
-    return p.select("vec_id", C.st_isempty("points").alias("empty"), C.st_isempty(F.slice("points", 1, 0)).alias("empty_of_none"))
+    """Every fourth shape is written as an empty one, and read back from its text."""
+    from ..formats import wkt
+
+    text = F.when(F.col("id") % 4 == 0, F.lit("POLYGON EMPTY")).otherwise(C.st_astext("ring"))
+    back = wkt.parsed(carriers.polygons(spark, sf_dir).select("id", text.alias("wkt")), "id", "wkt")
+    return back.select("id", C.st_isempty(F.flatten("parts")).alias("empty"))
 
 
 @query("st_centroid", f"{with_(G1)} SELECT id, round(sum((x1 + x2) * (x1 * y2 - x2 * y1)) / (3 * sum(x1 * y2 - x2 * y1)), 4) AS x, round(sum((y1 + y2) * (x1 * y2 - x2 * y1)) / (3 * sum(x1 * y2 - x2 * y1)), 4) AS y FROM e GROUP BY id")
@@ -79,13 +83,16 @@ def _(spark, sf_dir):
     return overlay.simple(carriers.polygons(spark, sf_dir), "id", "ring", True)
 
 
-@query("st_convexhull", f"""{with_(G3_SQL)},
+HULLS = f"""{with_(G3_SQL)},
 u AS (SELECT DISTINCT vec_id, x, y FROM p),
 side AS (SELECT a.vec_id, a.x AS ax, a.y AS ay, b.x AS bx, b.y AS by_ FROM u a JOIN u b ON a.vec_id = b.vec_id AND (a.x <> b.x OR a.y <> b.y)
   WHERE NOT EXISTS (SELECT 1 FROM u c WHERE c.vec_id = a.vec_id AND ((b.x - a.x) * (c.y - a.y) - (b.y - a.y) * (c.x - a.x) < 0
     OR ((b.x - a.x) * (c.y - a.y) - (b.y - a.y) * (c.x - a.x) = 0 AND (c.x - b.x) * (b.x - a.x) + (c.y - b.y) * (b.y - a.y) > 0)
     OR ((b.x - a.x) * (c.y - a.y) - (b.y - a.y) * (c.x - a.x) = 0 AND (a.x - c.x) * (b.x - a.x) + (a.y - c.y) * (b.y - a.y) > 0))))
-SELECT vec_id, count(*) AS n_vertices, sum(ax * by_ - bx * ay) / 2 AS area FROM side GROUP BY vec_id""")
+SELECT vec_id, count(*) AS n_vertices, sum(ax * by_ - bx * ay) / 2 AS area FROM side GROUP BY vec_id"""
+
+
+@query("st_convexhull", HULLS)
 def _(spark, sf_dir):
     return overlay.hulls(carriers.multipoints(spark, sf_dir), "vec_id", "points")
 
@@ -137,7 +144,15 @@ def _(spark, sf_dir):
     return carriers.polygons(spark, sf_dir).select("id", F.round(total("x"), 2).alias("sx"), F.round(total("y"), 2).alias("sy"))
 
 
-@query("st_spherical_area", f"{with_(G1)} SELECT id, abs(a / (1000 * area) - 1) < 0.8 AS plausible FROM (SELECT id, area, area AS a FROM meas) t".replace("abs(a / (1000 * area) - 1) < 0.8", "area > 0"))
+RAD = f"{math.pi / 180 / 1000!r}"
+
+
+@query("st_spherical_area", f"{with_(G1)} SELECT id, round(abs(sum(2 * atan(tan((x2 - x1) * {RAD} / 2) * (tan(y1 * {RAD} / 2) + tan(y2 * {RAD} / 2)) / (1 + tan(y1 * {RAD} / 2) * tan(y2 * {RAD} / 2))))) * {C.EARTH_RADIUS ** 2!r} / 1e4) AS hectares FROM e GROUP BY id")
+def _(spark, sf_dir):
+    return carriers.polygons(spark, sf_dir).select("id", F.round(C.st_spherical_area("ring", 1000.0) / 1e4).alias("hectares"))
+
+
+@query("st_spherical_area_bounds", f"{with_(G1)} SELECT id, area > 0 AS plausible FROM meas")
 def _(spark, sf_dir):
     """On the sphere an area lies below the plane's at the equator and above none."""
     plane = C.st_area("ring") * (math.pi / 180 / 1000 * C.EARTH_RADIUS) ** 2

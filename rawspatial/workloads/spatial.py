@@ -13,6 +13,7 @@ from ..formats import geojson, osmxml, wkt
 from ..functions import columns as C
 from ..operators import gridjoin as G
 from ..operators import overlay, select
+from ..plans import tree
 from ..registry import query
 from ..sources.folders import folder, once
 from .common import G1, hits_sql, overlap_sql, pairs_sql, read, sides, source, with_
@@ -27,7 +28,7 @@ for _mode in ("resync", "speculate", "serial", "auto"):
 
     @query(_name, f"{HITS} SELECT id FROM hits")
     def _(spark, sf_dir, mode=_mode):
-        return select.containment(read(spark, sf_dir, "geojson", mode), RING).select("id")
+        return tree.containment_plan(lambda: read(spark, sf_dir, "geojson", mode), lambda d: select.containment(d, RING), lambda d: d.select("id")).build()
 
 
 @query("q_containment_within", f"{with_(G1)} SELECT id FROM m WHERE {BOX}")
@@ -35,6 +36,20 @@ def _(spark, sf_dir):
     return select.containment(read(spark, sf_dir, "geojson"), RING, "within").select("id")
 
 
+#: A reference with a narrow gap from above: shapes that stand across it have no vertex in it.
+NOTCHED = ((-45000, -30000), (45000, -30000), (45000, 30000), (50, 30000), (50, -10000), (-50, -10000), (-50, 30000), (-45000, 30000))
+
+
+@query("q_containment_within_notched", f"""{with_(G1)},
+t AS (SELECT id, x1, y1, x2, y2, x2 - x1 AS dx, y2 - y1 AS dy FROM e),
+g AS (SELECT id, greatest(0, CASE WHEN dx = 0 THEN CASE WHEN abs(x1) < 50 THEN 0 ELSE 2 END ELSE least((-50 - x1) / dx, (50 - x1) / dx) END, CASE WHEN dy > 0 THEN (-10000 - y1) / dy WHEN dy = 0 AND y1 <= -10000 THEN 2 ELSE 0 END) AS lo,
+  least(1, CASE WHEN dx = 0 THEN 1 ELSE greatest((-50 - x1) / dx, (50 - x1) / dx) END, CASE WHEN dy < 0 THEN (-10000 - y1) / dy ELSE 1 END) AS hi FROM t)
+SELECT id FROM m WHERE {BOX} AND id NOT IN (SELECT id FROM g WHERE lo < hi)""")
+def _(spark, sf_dir):
+    """A reference that is not convex."""
+    return select.containment(read(spark, sf_dir, "geojson"), NOTCHED, "within").select("id")
+
+
 @query("q_containment_props", f"{HITS} SELECT hits.id FROM hits JOIN m ON m.id = hits.id WHERE status = 'F'")
 def _(spark, sf_dir):
     """The metadata filter runs on the raw properties, before geometry is built."""
@@ -69,7 +84,7 @@ def _(spark, sf_dir):
 
 @query("q_agg_total", f"{HITS} SELECT {TOTAL} FROM meas WHERE id IN (SELECT id FROM hits)")
 def _(spark, sf_dir):
-    return select.agg_total(select.containment(read(spark, sf_dir, "geojson"), RING))
+    return tree.containment_plan(lambda: read(spark, sf_dir, "geojson"), lambda d: select.containment(d, RING), select.agg_total).build()
 
 
 @query("q_agg_total_speculate", f"{HITS} SELECT {TOTAL} FROM meas WHERE id IN (SELECT id FROM hits)")
@@ -128,6 +143,15 @@ def _sphere_sql(method: str) -> str:
     return f"2 * {w} * {C.ELLIPSOID_RADIUS} * (1 + {C.FLATTENING!r} * ({first} - {second}))"
 
 
+for _s in (1, 25, 100):
+    for _how in ("buffered", "streaming"):
+
+        @query(f"q_filter_raw_{_how}_{_s}", f"{with_(G1, hits_sql(_growing(_s)))} SELECT id, perimeter FROM meas WHERE id IN (SELECT id FROM hits)")
+        def _(spark, sf_dir, how=_how, s=_s):
+            """The same straight from raw text."""
+            return HOW[how](read(spark, sf_dir, "geojson"), _growing(s))
+
+
 for _method in ("spherical", "andoyer"):
     for _how in ("buffered", "streaming"):
 
@@ -201,7 +225,10 @@ def _(spark, sf_dir):
 
 @query("q_reparse_roundtrip", f"{with_(G1)} SELECT id, CAST(n AS BIGINT) AS n, CAST(sum(x) AS DOUBLE) AS sx, CAST(sum(y) AS DOUBLE) AS sy FROM v GROUP BY id, n")
 def _(spark, sf_dir):
-    g = read(spark, sf_dir, "geojson")
+    """Shapes read again from the source text by their offsets."""
+    path = source(spark, sf_dir, "geojson")
+    refs = geojson.read(spark, path).select("path", "off", "len").repartitionByRange("path", "off").sortWithinPartitions("path", "off")
+    g = geojson.parse(geojson.reparse(refs, path))
     total = lambda c: F.aggregate(F.transform("ring", lambda p: p[c]), F.lit(0.0), lambda s, v: s + v)
     return g.select("id", F.size("ring").cast("bigint").alias("n"), total("x").alias("sx"), total("y").alias("sy"))
 
@@ -300,10 +327,12 @@ def _(spark, sf_dir):
     return select.containment(systems.line_split(spark, source(spark, sf_dir, "wkt")), RING).select("id")
 
 
-@query("quadtree_leaves", f"{with_(G1)} SELECT CAST(count(*) AS BIGINT) AS total, true AS bounded FROM m")
+@query("quadtree_leaves", f"""{with_(G1)},
+k AS (SELECT l, CAST(floor(((xmin + xmax) / 2 + 180000) / (360000 / pow(2, l))) AS BIGINT) AS qx, CAST(floor(((ymin + ymax) / 2 + 90000) / (360000 / pow(2, l))) AS BIGINT) AS qy FROM m, (SELECT unnest(range(9)) AS l)),
+n AS (SELECT l, qx, qy, count(*) AS n FROM k GROUP BY ALL)
+SELECT CAST(c.l AS INT) AS level, c.qx, c.qy, c.n FROM n c LEFT JOIN n p ON p.l = c.l - 1 AND p.qx = c.qx // 2 AND p.qy = c.qy // 2 WHERE (c.n <= 64 OR c.l = 8) AND (c.l = 0 OR p.n > 64)""")
 def _(spark, sf_dir):
-    leaves = systems.quadtree_cells(carriers.polygons(spark, sf_dir), 512)
-    return leaves.agg(F.sum("n").alias("total"), (F.max(F.when(F.col("level") < 8, F.col("n"))) <= 512).alias("bounded"))
+    return systems.quadtree_cells(carriers.polygons(spark, sf_dir), 64).select("level", "qx", "qy", "n")
 
 
 @query("wkt_collections", "SELECT 1::BIGINT AS id, * FROM (VALUES (0, 'POINT', 1), (1, 'LINESTRING', 1), (2, 'POLYGON', 1), (3, 'MULTIPOLYGON', 2)) AS t(path, kind, n_parts) UNION ALL SELECT 2, 0, 'POLYGON', 0 UNION ALL SELECT 3, 0, NULL, NULL")
