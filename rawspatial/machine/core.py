@@ -54,41 +54,109 @@ def identity(n: int) -> Fragment:
     return Fragment(tuple(range(n)), ((),) * n, 0)
 
 
-def lift(machine: Machine, data: bytes, starts: list[int] | None = None) -> Fragment:
-    """Runs all start states side by side; states that meet run on as one, so the work falls as they converge."""
+#: Bytes that lanes run between two looks for lanes that have met.
+STRIDE = 32
+#: A longer block is lifted as pieces of this size side by side, which are then merged.
+PIECE = 1 << 12
+
+
+@dataclasses.dataclass
+class Lifted:
+    """Fragments of many blocks in arrays: ends and which[block, start], and the distinct outputs of each block one after
+    the other: those of block b are lists first[b] to first[b + 1], list i being values[edges[i] : edges[i + 1]]."""
+
+    live: list[int]
+    ends: np.ndarray
+    which: np.ndarray
+    first: np.ndarray
+    edges: np.ndarray
+    values: np.ndarray
+    sizes: np.ndarray
+
+
+def lift_arrays(machine: Machine, blocks: list[bytes], starts: list[int] | None = None) -> Lifted:
+    """Fragments of many blocks at once. A lane is a block in a state; all lanes take a byte at each step, and lanes
+    of a block that meet run on as one, so the work falls as they converge."""
     live = list(range(machine.n)) if starts is None else starts
-    groups: dict[int, list[int]] = {}
-    for s in live:
-        groups.setdefault(s, []).append(s)
-    heads = list(groups)
-    state = np.array(heads)
-    owners = [groups[h] for h in heads]
-    outs: dict[int, list[int]] = {s: [] for s in live}
-    i, n = 0, len(data)
-    while i < n and len(state) > 1:
-        b = data[i]
-        for k in np.flatnonzero(machine.emit[state, b]):
-            for s in owners[k]:
-                outs[s].append(i)
-        state = machine.table[state, b]
-        i += 1
-        if len(set(state.tolist())) < len(state):
-            merged: dict[int, list[int]] = {}
-            for k, s in enumerate(state.tolist()):
-                merged.setdefault(s, []).extend(owners[k])
-            state, owners = np.array(list(merged)), list(merged.values())
-    ends = {}
-    if i < n:
-        end, found = machine.serial(data[i:], int(state[0]))
-        shared = [i + p for p in found]
-        for s in owners[0]:
-            outs[s] += shared
-            ends[s] = end
-    else:
-        for k, own in enumerate(owners):
-            for s in own:
-                ends[s] = int(state[k])
-    return Fragment(tuple(ends.get(s, -1) for s in range(machine.n)), tuple(tuple(outs.get(s, ())) for s in range(machine.n)), n)
+    n, k = len(blocks), len(live)
+    sizes = np.array([len(b) for b in blocks], np.int64)
+    longest = int(sizes.max(initial=0))
+    # the byte behind a block's end leaves every state as it is
+    table = np.concatenate([machine.table, np.arange(machine.n)[:, None]], axis=1).astype(np.int32).ravel() * 257
+    emit = np.concatenate([machine.emit, np.zeros((machine.n, 1), bool)], axis=1).ravel()
+    text = np.full((longest, n), 256, np.int32)
+    flat = np.frombuffer(b"".join(blocks), np.uint8)
+    text[np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes), np.repeat(np.arange(n), sizes)] = flat
+    block, row = np.repeat(np.arange(n), k), np.tile(np.array(live, np.int32) * 257, n)  # a state as its row of the table
+    lane, found, a, stride = np.arange(n * k).reshape(n, k), [], 0, 4
+    while a < longest:
+        at, lanes, alone = [], [], len(block) == n and bool((block == np.arange(n)).all())
+        for i in range(a, min(longest, a + stride)):
+            cell = row + (text[i] if alone else text[i][block])
+            hit = np.flatnonzero(emit[cell])
+            if len(hit):
+                lanes.append(hit)
+                at.append(np.full(len(hit), i))
+            row = table[cell]
+        if at:
+            found.append((lane, np.concatenate(lanes), np.concatenate(at), len(block)))
+        a, stride = a + stride, min(2 * stride, STRIDE)
+        if not alone:
+            key, back = np.unique(block * machine.n + row // 257, return_inverse=True)
+            if len(key) < len(block):
+                block, row, lane = key // machine.n, (key % machine.n * 257).astype(np.int32), back[lane]
+    return _gathered(live, lane, row // 257, found, sizes)
+
+
+def _gathered(live, lane, state, found, sizes) -> Lifted:
+    """Outputs by block and start: the stretches of the lanes that a start ran through, equal ways being one list."""
+    n, k = lane.shape
+    way, weights = np.zeros((n, k), np.uint64), np.random.default_rng(5).integers(1, 1 << 63, max(1, len(found)), np.uint64) * np.uint64(2) + np.uint64(1)
+    for s, (lanes, hit, _, count) in enumerate(found):
+        some = np.bincount(hit, minlength=count) > 0
+        way += np.where(some[lanes], (lanes + 1).astype(np.uint64), 0) * weights[s]
+    key = np.empty(n * k, [("block", np.int64), ("way", np.uint64)])
+    key["block"], key["way"] = np.repeat(np.arange(n), k), way.ravel()
+    distinct, seat, back = np.unique(key, return_index=True, return_inverse=True)
+    first = np.searchsorted(distinct["block"], np.arange(n + 1))
+    begins, lengths, values, base = [], [], [np.zeros(0, np.int64)], 0
+    for lanes, hit, at, count in found:
+        order = np.argsort(hit, kind="stable")
+        edge = np.concatenate([[0], np.cumsum(np.bincount(hit, minlength=count))])
+        mine = lanes.ravel()[seat]
+        begins.append(base + edge[mine])
+        lengths.append(edge[mine + 1] - edge[mine])
+        values.append(at[order])
+        base += len(at)
+    begins, lengths = (np.stack(x, axis=1).ravel() if x else np.zeros(0, np.int64) for x in (begins, lengths))
+    done = np.cumsum(lengths) - lengths
+    place = np.repeat(begins - done, lengths) + np.arange(int(lengths.sum()))
+    edges = np.concatenate([[0], np.cumsum(lengths.reshape(len(distinct), -1).sum(axis=1))]) if len(found) else np.zeros(len(distinct) + 1, np.int64)
+    return Lifted(live, state[lane], back.reshape(n, k) - first[:-1, None], first, edges, np.concatenate(values)[place], sizes)
+
+
+def lift_many(machine: Machine, blocks: list[bytes], starts: list[int] | None = None) -> list[Fragment]:
+    """Fragments of many blocks, lifted side by side."""
+    x = lift_arrays(machine, blocks, starts)
+    out = []
+    for b in range(len(blocks)):
+        lists = [tuple(x.values[x.edges[i] : x.edges[i + 1]].tolist()) for i in range(x.first[b], x.first[b + 1])]
+        ends, outs = [-1] * machine.n, [()] * machine.n
+        for j, s in enumerate(x.live):
+            ends[s], outs[s] = int(x.ends[b, j]), lists[x.which[b, j]]
+        out.append(Fragment(tuple(ends), tuple(outs), int(x.sizes[b])))
+    return out
+
+
+def lift(machine: Machine, data: bytes, starts: list[int] | None = None) -> Fragment:
+    """The fragment of a block: its pieces' fragments, merged as a tree."""
+    if len(data) <= PIECE:
+        return lift_many(machine, [data], starts)[0]
+    first, *rest = [data[i : i + PIECE] for i in range(0, len(data), PIECE)]
+    parts = lift_many(machine, [first], starts) + lift_many(machine, rest)
+    while len(parts) > 1:
+        parts = [merge(x, y) for x, y in zip(parts[::2], parts[1::2], strict=False)] + parts[len(parts) & ~1 :]
+    return parts[0]
 
 
 def lift_maps(machine: Machine, data: bytes) -> tuple[int, ...]:

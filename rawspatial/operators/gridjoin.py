@@ -1,6 +1,6 @@
 """Grid join: boxes go to all cells that they touch, cells join, candidates are refined exactly.
 
-Every pair is found in each cell that both boxes touch. `refpoint` keeps it only in the cell of the
+A cell wider than `STRIP` is cut into strips, each a key of its own. Every pair is found in each cell that both boxes touch. `refpoint` keeps it only in the cell of the
 lower left corner of the boxes' overlap, before anything is shuffled; `sort` drops copies afterwards.
 """
 
@@ -15,6 +15,8 @@ from ..functions import columns as C
 from ..sources.folders import cut
 
 CELL = 1000
+#: Width of the strips that larger cells are cut into, so that a cell's boxes meet only those at about their own x.
+STRIP = 1000
 
 
 def bound(df: DataFrame, carry: bool = True) -> DataFrame:
@@ -30,28 +32,29 @@ def cell_of(v: Column, size: int, integer: bool = False) -> Column:
     return F.floor(v / size).cast("bigint")
 
 
-def assign_cells(df: DataFrame, size: int = CELL, integer: bool = False) -> DataFrame:
-    """One row for each cell that a box touches."""
-    span = lambda a, b: F.sequence(cell_of(F.col(f"mbr.{a}"), size, integer), cell_of(F.col(f"mbr.{b}"), size, integer))
-    return df.withColumn("cx", F.explode(span("xmin", "xmax"))).withColumn("cy", F.explode(span("ymin", "ymax")))
+def assign_cells(df: DataFrame, size: int = CELL, integer: bool = False, strip: int | None = None) -> DataFrame:
+    """One row for each cell that a box touches; with `strip`, for each strip of that width in a cell, cx being the strip's number."""
+    span = lambda a, b, s: F.sequence(cell_of(F.col(f"mbr.{a}"), s, integer), cell_of(F.col(f"mbr.{b}"), s, integer))
+    return df.withColumn("cx", F.explode(span("xmin", "xmax", strip or size))).withColumn("cy", F.explode(span("ymin", "ymax", size)))
 
 
-def refpoint(size: int, integer: bool = False) -> Column:
-    at = lambda a: cell_of(F.greatest(F.col(f"a.mbr.{a}"), F.col(f"b.mbr.{a}")), size, integer)
-    return (at("xmin") == F.col("a.cx")) & (at("ymin") == F.col("a.cy"))
+def refpoint(size: int, integer: bool = False, strip: int | None = None) -> Column:
+    at = lambda a, s: cell_of(F.greatest(F.col(f"a.mbr.{a}"), F.col(f"b.mbr.{a}")), s, integer)
+    return (at("xmin", strip or size) == F.col("a.cx")) & (at("ymin", size) == F.col("a.cy"))
 
 
 def candidates(a: DataFrame, b: DataFrame, size: int = CELL, algo: str = "hash", dedup: str = "refpoint", integer: bool = False, extra: Column | None = None) -> DataFrame:
     """Pairs whose boxes meet: id_a, id_b and, where they travel, ring_a, ring_b."""
     carry = "ring" in a.columns
-    a, b = assign_cells(a, size, integer), assign_cells(b, size, integer)
+    strip = STRIP if algo == "hash" and dedup == "refpoint" and size > STRIP else None
+    a, b = assign_cells(a, size, integer, strip), assign_cells(b, size, integer, strip)
     if algo == "sweep":
         b = b.select([F.col(c).alias(c) for c in b.columns])  # both sides may stem from one frame
         pairs = a.groupBy("cx", "cy").cogroup(b.groupBy("cx", "cy")).applyInArrow(_sweep(size, dedup), "id_a bigint, id_b bigint")
         return pairs if extra is None else pairs.where(extra)
     kept = C.mbr_intersects("a.mbr", "b.mbr")
     if dedup == "refpoint":
-        kept = kept & refpoint(size, integer)
+        kept = kept & refpoint(size, integer, strip)
     if extra is not None:
         kept = kept & extra
     rings = [F.col("a.ring").alias("ring_a"), F.col("b.ring").alias("ring_b")] if carry else []

@@ -7,10 +7,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .. import carriers
-from ..machine import markup
+from ..formats import geojson
+from ..machine import markup, pushdown
 from ..machine import spark as M
-from ..machine.core import convergence, from_rules, lift_maps, pattern_machine
-from ..operators import select
+from ..machine.core import convergence, from_rules, lift_many, lift_maps, pattern_machine
+from ..machine.folds import FlushMachine, FoldMachine
 from ..registry import query
 from .common import G1, with_
 
@@ -101,29 +102,75 @@ CLEAN = "regexp_replace(regexp_replace(html, '<!--.*?-->', '', 'gs'), '(<(script
 
 
 def tags(spark, sf_dir, size=512, machine=None) -> DataFrame:
-    """page_id, tag of every tag outside comments and raw elements: machine positions, names read at them."""
+    """page_id, data, at: of each page the bytes and the machine's positions in order, all in one row."""
     pages = carriers.table(spark, sf_dir, "pages")
     machine = machine or markup.machine()
     frags = M.lift_blocks(M.cut_column(pages, "page_id", "html", size), machine)
-    at = M.select(frags, M.resolve_starts(frags, machine.start)).groupBy("key").agg(F.collect_list("off").alias("offs"))
-    data = F.col("html").cast("binary")
-    # a position is one byte behind '<'; a raw element's own end is put out at its name's last letter
-    near = F.transform("offs", lambda o: F.substring(data, o - 7, F.lit(30)).cast("string"))
-    pick = lambda s: F.when(F.lower(F.substring(s, 2, 8)) == "</script", F.lit("/script")).when(F.lower(F.substring(s, 3, 7)) == "</style", F.lit("/style")).otherwise(F.lower(F.regexp_extract(s, r"^.{7}<(/?[a-zA-Z][a-zA-Z0-9]*)", 1)))
-    return pages.join(at, pages.page_id == at.key).select("page_id", "html", F.explode("offs").alias("off")), near, pick
+    at = M.select(frags, M.resolve_starts(frags, machine.start)).groupBy("key").agg(F.array_sort(F.collect_list("off")).alias("at"))
+    return pages.join(at, pages.page_id == at.key).select("page_id", F.col("html").cast("binary").alias("data"), "at")
+
+
+def names_at(data, at):
+    """The tag at each position: name, or /name. A tag is put out one byte behind its '<', a raw element's end at its name's last letter."""
+    text = lambda o, n: F.lower(F.substring(data, o, F.lit(n)).cast("string"))
+    raw = lambda o, r: text(o - (len(r) + 1 - 1), len(r) + 2) == "</" + r
+    ends = lambda o: F.when(raw(o, "script"), F.lit("/script")).when(raw(o, "style"), F.lit("/style"))
+    return F.transform(at, lambda o: F.coalesce(ends(o), F.regexp_extract(text(o, 40), "^<(/?[a-z][a-z0-9]*)", 1)))
 
 
 @query("fm_tags", f"SELECT page_id, CAST(len(regexp_extract_all({CLEAN}, '<[/a-zA-Z]')) AS BIGINT) AS n_tags FROM pages")
 def _(spark, sf_dir):
-    return tags(spark, sf_dir)[0].groupBy("page_id").agg(F.count("*").alias("n_tags"))
+    """Only counts are wanted, so fragments are folded to counts and no position is selected."""
+    machine = markup.machine()
+    frags = M.lift_blocks(M.cut_column(carriers.table(spark, sf_dir, "pages"), "page_id", "html", 512), machine)
+    return M.count(frags, machine.start).select(F.col("key").alias("page_id"), F.col("n").alias("n_tags"))
+
+
+@query("fm_tag_names", f"""WITH t AS (SELECT page_id, unnest(regexp_extract_all({CLEAN}, '</?[a-zA-Z][a-zA-Z0-9]*')) AS tag FROM pages)
+SELECT page_id, lower(substr(tag, 2)) AS tag, CAST(count(*) AS BIGINT) AS n FROM t WHERE tag NOT LIKE '</%' GROUP BY 1, 2""")
+def _(spark, sf_dir):
+    rows = tags(spark, sf_dir)
+    named = rows.select("page_id", F.explode(names_at(F.col("data"), F.col("at"))).alias("tag")).where("tag <> '' and tag not like '/%'")
+    return named.groupBy("page_id", "tag").agg(F.count("*").alias("n"))
 
 
 @query("fm_links", f"SELECT page_id, CAST(len(regexp_extract_all({CLEAN}, '<a[ >]')) AS BIGINT) AS links, CAST(len(regexp_extract_all({CLEAN}, '</p>')) AS BIGINT) AS paragraph_ends FROM pages")
 def _(spark, sf_dir):
-    rows = tags(spark, sf_dir, 97)[0]
-    data = F.col("html").cast("binary")
-    opened = F.substring(data, F.col("off"), F.lit(3)).cast("string")
-    return rows.groupBy("page_id").agg(F.count_if(opened.rlike("^<a[ >]")).alias("links"), F.count_if(F.substring(data, F.col("off"), F.lit(4)).cast("string") == "</p>").alias("paragraph_ends"))
+    rows = tags(spark, sf_dir, 97)
+    piece = lambda o, n: F.substring("data", o, F.lit(n)).cast("string")
+    count = lambda test: F.size(F.filter("at", test)).cast("bigint")
+    return rows.select("page_id", count(lambda o: piece(o, 3).rlike("^<a[ >]")).alias("links"), count(lambda o: piece(o, 4) == "</p>").alias("paragraph_ends"))
+
+
+VOID = ("br", "img", "meta", "link", "hr", "input")
+PATH = "html/body/article/p"
+
+
+@query("fm_path", f"""
+WITH t AS (SELECT page_id, list_prepend('0|', list_transform(regexp_extract_all({CLEAN}, '</?[a-zA-Z][^<>]*>'), lambda x: CASE WHEN x LIKE '</%' THEN '/' WHEN x LIKE '%/>' THEN '' ELSE lower(regexp_extract(x, '<([a-zA-Z0-9]+)', 1)) END)) AS tags FROM pages),
+f AS (SELECT page_id, list_reduce(tags, lambda s, x: CASE WHEN x = '' OR x IN {VOID!r} THEN s WHEN x = '/' THEN regexp_replace(s, '/[^/|]*$', '')
+  WHEN split_part(s, '|', 2) || '/' || x = '/{PATH}' THEN CAST(CAST(split_part(s, '|', 1) AS INT) + 1 AS VARCHAR) || '|' || split_part(s, '|', 2) || '/' || x ELSE s || '/' || x END) AS s FROM t)
+SELECT page_id, CAST(split_part(s, '|', 1) AS BIGINT) AS n FROM f""")
+def _(spark, sf_dir):
+    """Elements at a path: the open elements are the stack of a pushdown fold over the machine's positions."""
+    rows = tags(spark, sf_dir, 300, markup.self_closing())
+    closes = lambda o: F.substring("data", o + 1, F.lit(1)) == F.lit(b">")
+    steps = F.zip_with("at", names_at(F.col("data"), F.col("at")), lambda o, name: F.when(closes(o), F.lit(">")).otherwise(name))
+    goal = F.array(*map(F.lit, PATH.split("/")))
+    zero = F.struct(F.array().cast("array<string>").alias("open"), F.lit(0).alias("n"), F.lit(False).alias("hit"), F.lit(False).alias("held"))
+    keep = lambda s, stack, n, hit, held: F.struct(stack.alias("open"), n.alias("n"), hit.alias("hit"), held.alias("held"))
+
+    def step(s, x):
+        # an element that closes itself is known at its '>': what its name opened and counted is taken back
+        undo = keep(s, F.when(s["held"], F.slice(s["open"], 1, F.greatest(F.size(s["open"]) - 1, F.lit(0)))).otherwise(s["open"]), s["n"] - F.when(s["held"] & s["hit"], 1).otherwise(0), F.lit(False), F.lit(False))
+        close = keep(s, F.slice(s["open"], 1, F.greatest(F.size(s["open"]) - 1, F.lit(0))), s["n"], F.lit(False), F.lit(False))
+        grown = F.concat(s["open"], F.array(x))
+        hit = grown == goal
+        push = keep(s, grown, s["n"] + F.when(hit, 1).otherwise(0), hit, F.lit(True))
+        same = keep(s, s["open"], s["n"], F.lit(False), F.lit(False))
+        return F.when(x == ">", undo).when(x.startswith("/"), close).when((x == "") | x.isin(*VOID), same).otherwise(push)
+
+    return rows.select("page_id", F.aggregate(steps, zero, step)["n"].cast("bigint").alias("n"))
 
 
 #: The step of a tag's end that shows it to be self-closing.
@@ -139,19 +186,13 @@ def _(spark, sf_dir):
 
     A self-closing tag is known at its '>', so the fold holds the last step back until the next position.
     """
-    rows = tags(spark, sf_dir, 300, markup.self_closing())[0]
-    data = F.col("html").cast("binary")
-    # a raw element's end is put out at its name's last letter, its start byte lies before; eight bytes tell the names apart
-    head = F.substring(data, F.col("off"), F.lit(8)).cast("string")
-    raw_end = F.lower(F.substring(data, F.col("off") - 7, F.lit(9)).cast("string")).rlike("</script$|</style$")
-    name = F.lower(F.regexp_extract(head, r"^<([a-zA-Z0-9]+)", 1))
-    closes = F.substring(data, F.col("off") + 1, F.lit(1)) == F.lit(b">")
-    step = F.when(closes, SELF).when(raw_end | head.startswith("</"), -1).when(name.isin("br", "img", "meta", "link", "hr", "input"), 0).otherwise(1)
-    kept = rows.select("page_id", F.struct("off", step.alias("s")).alias("o")).groupBy("page_id").agg(F.array_sort(F.collect_list("o")).alias("all"))
+    rows = tags(spark, sf_dir, 300, markup.self_closing())
+    closes = lambda o: F.substring("data", o + 1, F.lit(1)) == F.lit(b">")
+    steps = F.zip_with("at", names_at(F.col("data"), F.col("at")), lambda o, name: F.when(closes(o), SELF).when(name.startswith("/"), -1).when(name.isin(*VOID), 0).otherwise(1))
     zero = F.struct(F.lit(0).alias("d"), F.lit(None).cast("int").alias("m"), F.lit(None).cast("int").alias("held"))
     apply = lambda a, held: F.struct((a["d"] + F.coalesce(a["held"], F.lit(0))).alias("d"), F.greatest(a["m"], a["d"] + a["held"]).alias("m"), held.alias("held"))
-    run = F.aggregate("all", zero, lambda a, x: F.when(x["s"] == SELF, F.struct(a["d"].alias("d"), a["m"].alias("m"), F.least(a["held"], F.lit(0)).alias("held"))).otherwise(apply(a, x["s"])), lambda a: apply(a, F.lit(None).cast("int")))
-    return kept.select("page_id", run["m"].cast("bigint").alias("depth"))
+    run = F.aggregate(steps, zero, lambda a, x: F.when(x == SELF, F.struct(a["d"].alias("d"), a["m"].alias("m"), F.least(a["held"], F.lit(0)).alias("held"))).otherwise(apply(a, x)), lambda a: apply(a, F.lit(None).cast("int")))
+    return rows.select("page_id", run["m"].cast("bigint").alias("depth"))
 
 
 @query("fm_csv_fields", "SELECT doc_id AS key, CAST(2 + 2 * (length(text) - length(replace(text, chr(10), ''))) AS BIGINT) AS separators FROM documents WHERE text IS NOT NULL")
@@ -170,33 +211,93 @@ def csv_machine():
 
 
 @query("fm_json_filter", "SELECT event_id FROM events WHERE CAST(json_extract(props, '$.k') AS INT) > 50")
+def _(spark, sf_dir):
+    """A filter on a member, by the lexer with a path filter: nothing else of the text is parsed."""
+    e = carriers.table(spark, sf_dir, "events").select("event_id", F.col("props").cast("binary").alias("data"))
+
+    def run(batches):
+        for b in batches:
+            found = [pushdown.extract(d, ["k"]) if d else None for d in b.column("data").to_pylist()]
+            yield b.filter(pa.array([v is not None and v > 50 for v in found], pa.bool_())).select(["event_id"])
+
+    return e.mapInArrow(run, "event_id bigint")
+
+
+@query("fm_json_filter_jvm", "SELECT event_id FROM events WHERE CAST(json_extract(props, '$.k') AS INT) > 50")
 def _(spark, sf_dir):
     e = carriers.table(spark, sf_dir, "events")
     return e.where(F.get_json_object("props", "$.k").cast("int") > 50).select("event_id")
 
 
+@query("fm_geometry_forms", f"{with_(G1)} SELECT id, CAST(sum(length(CAST(CAST(x AS BIGINT) AS VARCHAR)) + length(CAST(CAST(y AS BIGINT) AS VARCHAR)) + 6) + any_value((SELECT length(CAST(CAST(w.x AS BIGINT) AS VARCHAR)) + length(CAST(CAST(w.y AS BIGINT) AS VARCHAR)) FROM v w WHERE w.id = v.id AND w.j = 0)) + 7 AS BIGINT) AS closes_at, 4 AS states, true AS agree FROM v GROUP BY id".replace("4 AS states", "5::BIGINT AS states"))
+def _(spark, sf_dir):
+    """The grammar of nested coordinates as a finite, a nondeterministic and a pushdown machine over the text of each shape."""
+    text = carriers.polygons(spark, sf_dir).select("id", geojson.coordinates("ring").cast("binary").alias("data"))
+    finite, guessed = pushdown.geometry_finite(3), pushdown.geometry_nondeterministic(3)
+
+    def run(batches):
+        for b in (w.slice(i, 500) for w in batches for i in range(0, w.num_rows, 500)):
+            rows, data = [], b.column("data").to_pylist()
+            both = [lift_many(m, data, [m.start]) for m in (finite, guessed)]
+            for d, f, g in zip(data, *both, strict=True):
+                one, two = f.apply(finite.start), g.apply(guessed.start)
+                fits, three = pushdown.geometry_pushdown(d)
+                rows.append((three[-1] if three else -1, fits and list(one[1]) == list(two[1]) == three and one[0] == finite.start))
+            yield pa.RecordBatch.from_arrays([b.column("id"), pa.array([r[0] for r in rows], pa.int64()), pa.array([finite.n] * len(rows), pa.int64()), pa.array([r[1] for r in rows], pa.bool_())], names=["id", "closes_at", "states", "agree"])
+
+    return text.mapInArrow(run, "id bigint, closes_at bigint, states bigint, agree boolean")
+
+
 @query("fm_json_variant", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM events")
 def _(spark, sf_dir):
     e = carriers.table(spark, sf_dir, "events")
     return e.select("event_id", F.try_variant_get(F.try_parse_json("props"), "$.k", "bigint").alias("k"))
 
 
+FOLD_SUM = FoldMachine(lambda q: (1, int(q)), lambda a, b: (a[0] + b[0], a[1] + b[1]), (0, 0))
+CHAIN = FoldMachine(lambda x: x, lambda s, x: (s * 31 + x) % 1000003, 0, associative=False)
+#: Symbols are (whether a gap lies before the event, its value); a gap puts out the session before it.
+SESSIONS = FlushMachine(lambda x: (1, x[1]), lambda a, b: (a[0] + b[0], a[1] + b[1]), (0, 0.0), lambda x: x[0] == "gap", lambda s: s)
+
+
+@query("fm_fold_sum_machine", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS quantity FROM lineitem GROUP BY 1")
+def _(spark, sf_dir):
+    """The fold machine's fragments, one a key and batch, merged in any order."""
+    rows = M.fold_rows(carriers.table(spark, sf_dir, "lineitem"), "l_returnflag", ["l_quantity"], FOLD_SUM)
+    both = F.from_json("result", "array<bigint>")
+    return rows.select("l_returnflag", both[0].alias("n"), both[1].alias("quantity"))
+
+
 @query("fm_fold_sum", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS quantity FROM lineitem GROUP BY 1")
 def _(spark, sf_dir):
     return carriers.table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.count("*").alias("n"), F.sum("l_quantity").cast("bigint").alias("quantity"))
 
 
-@query("fm_fold_nonassoc", "SELECT user_id, list_reduce(list_prepend(0::BIGINT, list(event_id ORDER BY ts, event_id)), lambda s, x: (s * 31 + x) % 1000003) AS chain FROM events GROUP BY user_id")
+CHAIN_SQL = "SELECT user_id, list_reduce(list_prepend(0::BIGINT, list(event_id ORDER BY ts, event_id)), lambda s, x: (s * 31 + x) % 1000003) AS chain FROM events GROUP BY user_id"
+
+
+@query("fm_fold_nonassoc", CHAIN_SQL)
 def _(spark, sf_dir):
-    """An order-dependent fold: symbols are kept and run in order."""
+    """An order-dependent fold: fragments keep their symbols, in blocks of the order, until they can run."""
+    e = carriers.table(spark, sf_dir, "events").select("user_id", "event_id", "ts")
+    rows = M.fold_rows(e, "user_id", ["event_id"], CHAIN, order=["ts", "event_id"])
+    return rows.select("user_id", F.col("result").cast("bigint").alias("chain"))
+
+
+@query("fm_fold_nonassoc_jvm", CHAIN_SQL)
+def _(spark, sf_dir):
+    """The same as an ordered aggregate in the JVM."""
     e = carriers.table(spark, sf_dir, "events").groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_id"))).alias("v"))
     return e.select("user_id", F.aggregate("v", F.lit(0).cast("bigint"), lambda s, x: (s * 31 + x["event_id"]) % 1000003).alias("chain"))
 
 
-@query("fm_flush_sessions", """
+SESSIONS_SQL = """
 WITH g AS (SELECT user_id, event_id, ts, value, CASE WHEN date_diff('second', lag(ts) OVER o, ts) > 86400 OR lag(ts) OVER o IS NULL THEN 1 ELSE 0 END AS cut FROM events WINDOW o AS (PARTITION BY user_id ORDER BY ts, event_id)),
 s AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM g)
-SELECT user_id, CAST(session AS BIGINT) AS session, count(*) AS n, round(sum(value), 2) AS total FROM s GROUP BY 1, 2""")
+SELECT user_id, CAST(session AS BIGINT) AS session, count(*) AS n, round(sum(value), 2) AS total FROM s GROUP BY 1, 2"""
+
+
+@query("fm_flush_sessions_jvm", SESSIONS_SQL)
 def _(spark, sf_dir):
     """A gap of over a day flushes the running state."""
     from pyspark.sql import Window
@@ -206,3 +307,18 @@ def _(spark, sf_dir):
     e = carriers.table(spark, sf_dir, "events").withColumn("cut", F.when(gap.isNull() | (gap > 86400), 1).otherwise(0))
     s = e.withColumn("session", F.sum("cut").over(o))
     return s.groupBy("user_id", "session").agg(F.count("*").alias("n"), F.round(F.sum("value"), 2).alias("total"))
+
+
+@query("fm_flush_sessions", SESSIONS_SQL)
+def _(spark, sf_dir):
+    """The flush machine: fragments of blocks in time order are head, whole sessions and tail; a last gap closes the last session."""
+    from pyspark.sql import Window
+
+    o = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    gap = F.unix_timestamp(F.col("ts").cast("timestamp")) - F.unix_timestamp(F.lag("ts").over(o).cast("timestamp"))
+    e = carriers.table(spark, sf_dir, "events").select("user_id", "ts", "event_id", "value", (F.coalesce(gap, F.lit(0)) > 86400).alias("cut"), F.lead("ts").over(o).isNull().alias("last"))
+    symbols = F.array_compact(F.array(F.when(F.col("cut"), F.struct(F.lit("gap").alias("k"), F.lit(0.0).alias("v"))), F.struct(F.lit("event").alias("k"), F.col("value").cast("double").alias("v")), F.when(F.col("last"), F.struct(F.lit("gap").alias("k"), F.lit(0.0).alias("v")))))
+    rows = e.select("user_id", "ts", "event_id", F.posexplode(symbols).alias("i", "s")).select("user_id", "ts", "event_id", "i", "s.k", "s.v")
+    found = M.fold_rows(rows, "user_id", ["k", "v"], SESSIONS, order=["ts", "event_id", "user_id", "i"])
+    outs = found.select("user_id", F.posexplode(F.from_json("result", "array<array<double>>")).alias("i", "o"))
+    return outs.select("user_id", (F.col("i") + 1).cast("bigint").alias("session"), F.col("o")[0].cast("bigint").alias("n"), F.round(F.col("o")[1], 2).alias("total"))

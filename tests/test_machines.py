@@ -1,3 +1,4 @@
+import json
 import random
 
 import pytest
@@ -128,3 +129,38 @@ def test_lexer_and_brackets_in_small_chunks(monkeypatch):
             assert not lexed.alive or (lexed.end, lexed.outside.tolist()) == (end, outside)
         symbols = bytes(random.choice(b"{}[]()x") for _ in range(random.randint(0, 12)))
         assert pushdown.Brackets.of(symbols) == pushdown.Brackets.serial(symbols)
+
+
+def test_forms_of_the_geometry_grammar():
+    """Finite, nondeterministic and pushdown machines agree on where coordinates close, for any nesting up to the depth."""
+    random.seed(3)
+    finite, guessed = pushdown.geometry_finite(3), pushdown.geometry_nondeterministic(3)
+    assert finite.n == 5 and core.close_under_composition(pushdown.geometry_finite(1)) is not None
+    for _ in range(2000):
+        data = bytes(random.choice(b"[[]],1 x") for _ in range(random.randint(0, 14)))
+        end, out = finite.serial(data)
+        fits, closes = pushdown.geometry_pushdown(data.replace(b"x", b""))
+        deep = max((data[:i].count(b"[") - data[:i].count(b"]") for i in range(len(data) + 1)), default=0)
+        assert out == guessed.serial(data)[1]
+        if b"x" not in data and deep <= 3 and fits:
+            assert (end, out) == (finite.start, closes)
+
+
+def test_path_filters():
+    data = b'{"k": {"k": [1, {"k": 2}], "a": "x\\"k\\": 5"}, "a": {"k": -3.5}, "b": "say \\"k\\"", "z": null, "t": true}'
+    for path, want in ((["a", "k"], -3.5), (["k", "a"], 'x"k": 5'), (["k", "k"], None), (["b"], 'say "k"'), (["z"], None), (["t"], True), (["q"], None), (["a", "q"], None), (["b", "k"], None)):
+        assert pushdown.extract(data, path) == want, path
+
+
+def test_folds_over_rows(spark):
+    """Fragments of batches of any size merge to what one run gives, in order where the machine needs it."""
+    rows = [(i % 3, i, 1000 - i, random.choice([("gap", 0.0), ("event", 1.5), ("event", 2.0)])) for i in range(300)]
+    frame = spark.createDataFrame([(k, i, j, *s) for k, i, j, s in rows], "k bigint, i bigint, j bigint, s string, v double").repartition(7)
+    flush = folds.FlushMachine(lambda x: (1, x[1]), lambda a, b: (a[0] + b[0], a[1] + b[1]), (0, 0.0), lambda x: x[0] == "gap", lambda s: s)
+    chain = folds.FoldMachine(lambda x: x, lambda s, x: (s * 31 + x) % 1000003, 0, associative=False)
+    for k in range(3):
+        mine = [r for r in rows if r[0] == k]
+        got = M.fold_rows(frame, "k", ["s", "v"], flush, order=["i"]).where(f"k = {k}").first().result
+        assert got == json.dumps(flush.result(flush.fragment([r[3] for r in mine])))
+        got = M.fold_rows(frame, "k", ["j"], chain, order=["i"]).where(f"k = {k}").first().result
+        assert int(got) == chain.result([r[2] for r in mine])
