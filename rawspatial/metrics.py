@@ -83,3 +83,36 @@ def distance_error(edges: DataFrame, units: float = 1000.0, band: int = 10) -> D
 
 def selected_share(hit: DataFrame, all_: DataFrame) -> float:
     return hit.count() / max(1, all_.count())
+
+
+def stage_times(spark, path: str, ring=()) -> dict[str, float]:
+    """Seconds to split (read the blocks alone), to process (lift them to fragments) and to merge, of the fused pipeline."""
+    from .formats import geofused
+    from .machine import fused
+    from .sources.folders import cut
+    from .sources.rawblocks import block_size, read_blocks
+
+    blocks = read_blocks(spark, path, block_size(spark, path), anchor=fused.ANCHOR)
+    split = timed(lambda: blocks.select("path", "block_id", "start"))["median"]
+    both = timed(lambda: geofused.fragments(blocks, ring))["median"]
+    frags = cut(geofused.fragments(blocks, ring))
+    return {"split": split, "process": max(0.0, both - split), "merge": timed(lambda: geofused.merged(frags, path, ring))["median"]}
+
+
+def parse_share(spark, path: str, query: Callable[[DataFrame], DataFrame]) -> float:
+    """Share of a query's time that reading and parsing the text takes."""
+    from .formats import geojson
+
+    parse = timed(lambda: geojson.read(spark, path))["median"]
+    return min(1.0, parse / timed(lambda: query(geojson.read(spark, path)))["median"])
+
+
+def buffered(features: DataFrame) -> DataFrame:
+    """objects, bytes, largest: what a filter that keeps whole shapes holds, an object of 16 bytes a vertex at a time."""
+    size = F.size("ring").cast("bigint") * 16
+    return features.agg(F.count("*").alias("objects"), F.sum(size).alias("bytes"), F.max(size).alias("largest"))
+
+
+def candidate_bytes(pairs: DataFrame) -> DataFrame:
+    """pairs and the bytes that a candidate set takes: two numbers a pair."""
+    return pairs.agg(F.count("*").alias("pairs"), (F.count("*") * 16).alias("bytes"))

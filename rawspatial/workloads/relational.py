@@ -236,6 +236,13 @@ SELECT a.id AS id_a, b.id AS id_b FROM cells_a a JOIN cells_b b ON a.cx = b.cx A
 WHERE floor(greatest(a.mbr.xmin, b.mbr.xmin) / 1000) = a.cx AND floor(greatest(a.mbr.ymin, b.mbr.ymin) / 1000) = a.cy AND st_meet(a.ring, b.ring)""")
 
 
+@query("udtf_explode_geometry", f"{with_(G1)} SELECT id, CAST(j AS INT) AS position, x, y FROM v")
+def _(spark, sf_dir):
+    sqlapi.register_udtfs(spark)
+    carriers.polygons(spark, sf_dir).select("id", C.st_astext("ring").alias("wkt")).createOrReplaceTempView("shapes_as_text")
+    return spark.sql("SELECT id, position, x, y FROM shapes_as_text, LATERAL explode_geometry(wkt)")
+
+
 @query("udtf_cells", f"{with_(G1)} SELECT count(*) AS shapes, CAST(sum((floor(xmax / 1000) - floor(xmin / 1000) + 1) * (floor(ymax / 1000) - floor(ymin / 1000) + 1)) AS BIGINT) AS replicas FROM m")
 def _(spark, sf_dir):
     sqlapi.register_udtfs(spark)

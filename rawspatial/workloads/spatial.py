@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .. import carriers, metrics, synth
 from ..baselines import systems
-from ..formats import geojson, osmxml, wkt
+from ..formats import geofused, geojson, osmxml, wkt
 from ..functions import columns as C
 from ..operators import gridjoin as G
 from ..operators import overlay, select
@@ -254,24 +254,39 @@ def _(spark, sf_dir):
     return hit.groupBy("copy").agg(F.count("*").alias("n"), F.round(F.sum("area"), 3).alias("total_area"))
 
 
+SKEW_BYTES = 400_000
+#: Objects, vertices and the area of regular polygons, in hundred thousands, since vertices are rounded.
+SKEW_SQL = "SELECT count(*) AS n_objects, CAST(sum(k) AS BIGINT) AS n_vertices, max(k) AS max_vertices, round(sum(k * 20000.0 * sin({tau} / k)) / 1e5) AS area FROM ({rows})"
+
+
+def _skew_sql(n: int, sigma: float) -> str:
+    return SKEW_SQL.format(tau=repr(2 * math.pi), rows=synth.vertices_sql(n, sigma, SKEW_BYTES))
+
+
 def _skew(spark, n, sigma, size, mode):
+    """Objects, vertices and area from raw text in a mode; the fused fragments count a ring's closing point too."""
     path = once(spark, lambda p: geojson.write(synth.synth(spark, n, sigma, size), p, 1), "synth", f"{n}-{sigma}-{size}")
-    return geojson.read(spark, path, mode, 1 << 17).agg(F.count("*").alias("n_objects"), F.sum(F.size("ring").cast("bigint")).alias("n_vertices"), F.max(F.size("ring").cast("bigint")).alias("max_vertices"))
+    if mode == "fused":
+        rows = geofused.measures(spark, path, block_bytes=1 << 17).select((F.col("n") - 1).alias("k"), "area")
+    else:
+        rows = geojson.read(spark, path, mode, 1 << 17).select(F.size("ring").cast("bigint").alias("k"), C.st_area("ring").alias("area"))
+    return rows.agg(F.count("*").alias("n_objects"), F.sum("k").alias("n_vertices"), F.max("k").alias("max_vertices"), F.round(F.sum("area") / 1e5).alias("area"))
 
 
-SKEW_BYTES = 400_000
 for _n in (20, 200, 2000):
+    for _mode in ("auto", "resync", "speculate", "fused"):
 
-    @query(f"q_skew_objects_{_n}", f"SELECT count(*) AS n_objects, CAST(sum(k) AS BIGINT) AS n_vertices, max(k) AS max_vertices FROM ({synth.vertices_sql(_n, 0.0, SKEW_BYTES)})")
-    def _(spark, sf_dir, n=_n):
-        return _skew(spark, n, 0.0, SKEW_BYTES, "auto")
+        @query(f"q_skew_objects_{_n}" + ("" if _mode == "auto" else f"_{_mode}"), _skew_sql(_n, 0.0))
+        def _(spark, sf_dir, n=_n, mode=_mode):
+            return _skew(spark, n, 0.0, SKEW_BYTES, mode)
 
 
 for _sigma in (0, 1, 2, 3, 4, 5, 6):
+    for _mode in ("auto", "resync", "speculate", "fused") if _sigma % 3 == 0 else ("auto",):
 
-    @query(f"q_skew_sigma_{_sigma}", f"SELECT count(*) AS n_objects, CAST(sum(k) AS BIGINT) AS n_vertices, max(k) AS max_vertices FROM ({synth.vertices_sql(500, float(_sigma), SKEW_BYTES)})")
-    def _(spark, sf_dir, sigma=_sigma):
-        return _skew(spark, 500, float(sigma), SKEW_BYTES, "speculate" if sigma > 3 else "resync")
+        @query(f"q_skew_sigma_{_sigma}" + ("" if _mode == "auto" else f"_{_mode}"), _skew_sql(500, float(_sigma)))
+        def _(spark, sf_dir, sigma=_sigma, mode=_mode):
+            return _skew(spark, 500, float(sigma), SKEW_BYTES, mode)
 
 
 @query("q_distance_error", f"{with_(G1)}, d AS (SELECT CAST(floor(abs(y1) / 1000.0 / 10) * 10 AS BIGINT) AS band, {_sphere_sql('spherical')} AS s, {_sphere_sql('andoyer')} AS a FROM e) SELECT band, count(*) AS n, round(avg((s - a) / a), 6) AS gap FROM d WHERE a > 0 GROUP BY band")
