@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 
 #: Texts are worked on in slices of about so many bytes, which bounds a worker's memory.
 SLICE_BYTES = 1 << 21
+#: Labels whose counts are broadcast at most.
+MOST_LABELS = 10_000
 #: Bytes that end a word of the alphanumeric class become spaces and A-Z become lower case.
 ALNUM_TABLE = bytes(
     b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or 48 <= b <= 57 or b >= 128 else 32
@@ -100,6 +102,8 @@ def least_hashed(rows: DataFrame, label: str, most: int) -> DataFrame:
     """
     ident, total, rank = fresh(rows, "_h", "_n", "_r")
     counts = rows.groupBy(F.col(label).alias("_label")).agg(F.count("*").alias(total))
+    # few labels are broadcast, so that their counts do not draw the rows into a shuffle
+    counts = F.broadcast(counts) if counts.limit(MOST_LABELS + 1).count() <= MOST_LABELS else counts
     low = rows.withColumn(ident, F.xxhash64("doc_id")).join(counts, F.col(label) == F.col("_label")).drop("_label")
     share = F.col(ident).cast("double") / 2.0**64 + 0.5
     low = low.where((F.col(total) <= 2 * most + 100) | (share * F.col(total) <= 2 * most + 100))
