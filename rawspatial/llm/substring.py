@@ -205,12 +205,29 @@ def ranges(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int |
     return runs.groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("first", "n")).alias("runs"))
 
 
-def _with_runs(docs: DataFrame, length: int, gram: int, bits: int | None, depth: int) -> tuple[DataFrame, str]:
-    """docs with the runs of each row as a further, last column, and that column's name."""
-    ident, key, runs = common.fresh(docs, "_id", "_key", "_runs")
-    found = ranges(docs, length, gram, bits, depth).toDF(ident, key, runs).hint("shuffle_hash")
-    joined = docs.join(found, (F.col("doc_id") == F.col(ident)) & (F.xxhash64("text") == F.col(key)), "left")
-    return joined.drop(ident, key), runs
+def _parted(docs: DataFrame, length: int, gram: int, bits: int | None, depth: int):
+    """Rows that may lose words, with their runs as a further, last column; a test of the others; and that column's name.
+
+    A bitmap sized by the affected texts tells them apart without a shuffle: only rows that pass it meet the runs.
+    test(batch) takes batches of the second frame, docs with a last column of text keys.
+    """
+    ident, key, runs, own = common.fresh(docs, "_id", "_key", "_runs", "_own")
+    found = common.cut(ranges(docs, length, gram, bits, depth))
+    shape = bitmap.shape_for(found.count(), 1)
+    scramble = lambda keys: common.mix(keys.to_numpy().view(np.uint64))
+    held = docs.sparkSession.sparkContext.broadcast(bitmap.merged(bitmap.sketch(found.select("text_key"), lambda b: scramble(b.column(0)), shape), shape, least=1))
+    test = lambda batch: bitmap.test(scramble(batch.column(own)), held.value, shape)
+    keyed = docs.withColumn(own, F.xxhash64("text"))
+
+    def run(batches):
+        for b in batches:
+            if b.num_rows:
+                yield b.filter(pa.array(test(b)))
+
+    right = found.toDF(ident, key, runs).hint("shuffle_hash")
+    likely = keyed.mapInArrow(run, keyed.schema)
+    joined = likely.join(right, (F.col("doc_id") == F.col(ident)) & (F.col(own) == F.col(key)), "left").drop(ident, key, own)
+    return joined, keyed, test, runs, own
 
 
 def _flags(n_words: int, runs, length: int) -> np.ndarray:
@@ -222,9 +239,9 @@ def _flags(n_words: int, runs, length: int) -> np.ndarray:
 
 
 def digests(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int | None = None, depth: int = DEPTH) -> DataFrame:
-    def work(batch):
+    def judge(batch, all_runs):
         n_words, n_removed, kept = [], [], []
-        for text, runs in zip(common.binary_list(batch.column("text")), batch.column(runs_of).to_pylist(), strict=True):
+        for text, runs in zip(common.binary_list(batch.column("text")), all_runs, strict=True):
             words = text.split() if text else []
             n_words.append(len(words))
             if runs:
@@ -236,8 +253,15 @@ def digests(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int |
             kept.append(hashlib.sha256(b" ".join(words)).hexdigest())
         return {"doc_id": batch.column("doc_id"), "n_words": n_words, "n_removed": n_removed, "kept_sha256": kept}
 
-    joined, runs_of = _with_runs(docs.select("doc_id", "text"), length, gram, bits, depth)
-    return common.map_arrow(joined, work, "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 string")
+    joined, keyed, test, runs_of, _ = _parted(docs.select("doc_id", "text"), length, gram, bits, depth)
+    ddl = "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 string"
+
+    def untouched(batch):
+        part = batch.filter(pa.array(~test(batch)))
+        return judge(part, [None] * part.num_rows)
+
+    changed = common.map_arrow(joined, lambda b: judge(b, b.column(runs_of).to_pylist()), ddl)
+    return changed.unionByName(common.map_arrow(keyed, untouched, ddl))
 
 
 def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int | None = None, depth: int = DEPTH) -> DataFrame:
@@ -270,5 +294,10 @@ def dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bits: int | N
                     columns.append(column)
             yield pa.RecordBatch.from_arrays(columns, names=[f.name for f in part.schema if f.name != runs_of])
 
-    joined, runs_of = _with_runs(docs, length, gram, bits, depth)
-    return joined.mapInArrow(run, docs.schema)
+    def untouched(batches):
+        for b in batches:
+            if b.num_rows:
+                yield b.filter(pa.array(~test(b))).select([n for n in b.schema.names if n != own])
+
+    joined, keyed, test, runs_of, own = _parted(docs, length, gram, bits, depth)
+    return joined.mapInArrow(run, docs.schema).unionByName(keyed.mapInArrow(untouched, docs.schema))
