@@ -4,14 +4,16 @@ A document's set is its distinct word shingles. Equal sets are one class. Classe
 a band of their MinHash samples agrees; the chance to miss a pair at the threshold is
 (1 - 0.8^ROWS)^BANDS. Every sample is also folded into an odd sketch, a parity bitmap; the bits in
 which two sketches differ estimate their similarity, and candidate pairs estimated far below the
-threshold (`MARGIN`, six and a half standard errors) go. The rest are confirmed on the full sets.
+threshold (`MARGIN`, six and a half standard errors) go. The rest are confirmed on the full sets,
+a member's likeliest pair first, then those whose ends are not yet linked.
 
 Pairs inside a bucket are never all written out. First each member meets the bucket's least member.
 What is then still apart within a bucket is compared by odd sketches of the whole sets, whose parity
-bits give the number of elements that two sets do not share almost exactly. Members outside their
-bucket's main component meet their best partners (`FAN`) in other components, which joins most of
-them; for the rest every pair that the sketches leave possible (seven standard errors) is confirmed.
-Large buckets are dealt out in chunks, members and outsiders alike, so a task holds two chunks at most.
+bits give the number of elements that two sets do not share almost exactly. Of buckets with the very
+same outsiders a member is sent to one. Members outside their bucket's main component meet their best
+partners (`FAN`) in other components; in the buckets where one has more than that, every pair still
+apart that the sketches leave possible (seven standard errors) is confirmed. Large buckets are dealt
+out in chunks, members and outsiders alike, so a task holds two chunks at most.
 
 Empty or null texts have empty sets and no links. A null id is linked with nothing and kept. Rows of
 equal id are one node; if their texts differ, the node has the links of each. Extra columns pass through `keep`.
@@ -51,6 +53,24 @@ def shingle_sets(texts: list[bytes | None], size: int) -> list[np.ndarray]:
     return out
 
 
+def samples_of(values: np.ndarray, starts: np.ndarray, samples: int) -> np.ndarray:
+    """MinHash samples of sets that follow one another in values, none of them empty."""
+    least = np.empty((len(starts), samples), np.uint64)
+    work_space = np.empty_like(values)
+    for j in range(samples):
+        np.multiply(values, _A[j], out=work_space)
+        least[:, j] = np.minimum.reduceat(work_space, starts)
+    return least
+
+
+def bands_of(least: np.ndarray, rows: int) -> np.ndarray:
+    """The hash of each band of `rows` samples."""
+    band = np.empty((len(least), least.shape[1] // rows), np.uint64)
+    for b in range(band.shape[1]):
+        band[:, b] = common.mix(common.mix(least[:, b * rows : (b + 1) * rows] + np.arange(rows, dtype=np.uint64)).dot(_A[1000 : 1000 + rows]) + np.uint64(b))
+    return band
+
+
 _SIGNED = "doc_id bigint, n bigint, k1 bigint, k2 bigint, bands array<bigint>, sketch array<bigint>"
 
 
@@ -68,13 +88,8 @@ def signatures(docs: DataFrame, size: int, bands: int = BANDS, rows: int = ROWS,
             values, starts = np.concatenate(sets), common.offsets(n[full])[:-1]
             k1[full] = np.add.reduceat(common.mix(values ^ np.uint64(1)), starts)
             k2[full] = np.add.reduceat(common.mix(values ^ np.uint64(2)), starts)
-            least = np.empty((len(full), samples), np.uint64)
-            work_space = np.empty_like(values)
-            for j in range(samples):
-                np.multiply(values, _A[j], out=work_space)
-                least[:, j] = np.minimum.reduceat(work_space, starts)
-            for b in range(bands):
-                band[full, b] = common.mix(common.mix(least[:, b * rows : (b + 1) * rows] + np.arange(rows, dtype=np.uint64)).dot(_A[1000 : 1000 + rows]) + np.uint64(b))
+            least = samples_of(values, starts, samples)
+            band[full] = bands_of(least, rows)
             place = common.mix(least ^ _A[2000 : 2000 + samples]) % np.uint64(bits)
             flips = np.bincount((np.arange(len(full))[:, None] * bits + place.astype(np.int64)).ravel(), minlength=len(full) * bits)
             odd[full] = np.packbits((flips & 1).astype(np.uint8).reshape(len(full), bits), axis=1, bitorder="little").view(np.uint64)
@@ -108,18 +123,38 @@ def most_unshared(total: np.ndarray, percent: int, bits: int) -> np.ndarray:
 
 
 def _likely(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) whose sizes allow the threshold and whose sketches do not speak against it."""
+    """Pairs (a, b) whose sizes allow the threshold and whose sketches do not speak against it, and how likely they are."""
     left = reps.select(F.col("rep").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
     right = reps.select(F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
     both = pairs.join(left, "a").join(right, "b")
     differ = F.aggregate(F.zip_with("sa", "sb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
     sized = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
-    return both.where(sized).where(estimate(differ, BANDS * ROWS, SKETCH_BITS) >= percent / 100 - MARGIN).select("a", "b")
+    likely = estimate(differ, BANDS * ROWS, SKETCH_BITS)
+    return both.where(sized).select("a", "b", likely.alias("likely")).where(F.col("likely") >= percent / 100 - MARGIN)
+
+
+def _classes(alive: DataFrame) -> DataFrame:
+    """k1, k2, n, rep (least id), rows, bands and sketch of every set; only sets estimated to repeat are grouped by a shuffle."""
+    shape = bitmap.shape_for(alive.count(), 1)
+    scramble = lambda b: common.mix(b.column("k1").to_numpy().view(np.uint64))
+    held = alive.sparkSession.sparkContext.broadcast(bitmap.merged(bitmap.sketch(alive.select("k1"), scramble, shape), shape))
+    schema = common.arrow_schema(_SIGNED + ", again boolean")
+
+    def run(batches):
+        for b in batches:
+            yield common.as_batch(common.dict_rows(b, again=pa.array(bitmap.test(scramble(b), held.value, shape))), schema)
+        common.trim()
+
+    marked = alive.select(*(x.split()[0] for x in _SIGNED.split(", "))).mapInArrow(run, _SIGNED + ", again boolean")
+    row = ("k1", "k2", "n", "rep", "_rows", "bands", "sketch")
+    once = marked.where("not again").select("k1", "k2", "n", F.col("doc_id").alias("rep"), F.lit(1).cast("bigint").alias("_rows"), "bands", "sketch")
+    many = marked.where("again").groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.count("*").alias("_rows"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
+    return once.unionByName(many.select(*row))
 
 
 def _shared_keys(classes: DataFrame) -> DataFrame:
     """rep, key of band keys estimated to occur twice or more: merged sketches sized by the classes spare the rest the shuffle."""
-    shape = bitmap.shape_for(classes.count() * BANDS, 2)
+    shape = bitmap.shape_for(2 * classes.count() * BANDS, 1)
     scramble = lambda keys: common.mix(keys.view(np.uint64))
     flat = lambda b: b.column("bands").flatten().to_numpy()
     held = classes.sparkSession.sparkContext.broadcast(bitmap.merged(bitmap.sketch(classes.select("bands"), lambda b: scramble(flat(b)), shape), shape))
@@ -136,13 +171,22 @@ def _shared_keys(classes: DataFrame) -> DataFrame:
     return classes.select("rep", "bands").mapInArrow(run, "rep bigint, key bigint")
 
 
-def _sets_of(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
-    """rep and each of its full sets for wanted ids. A bitmap sized by them spares other rows the shuffle; the join is exact."""
-    shape = bitmap.shape_for(wanted.count(), 1)
+def _sets_of(docs: DataFrame, wanted: DataFrame, several: DataFrame, size: int) -> DataFrame:
+    """rep and each of its full sets for wanted ids, and a few other sets: a bitmap sized by the wanted passes some.
+
+    Only the sets of ids that have several rows are shuffled, so that each set of an id is there once.
+    """
     scramble = lambda ids: common.mix(ids.astype(np.uint64))
-    bits = bitmap.merged(bitmap.sketch(wanted, lambda b: scramble(b.column("rep").to_numpy()), shape), shape, least=1)
-    held = docs.sparkSession.sparkContext.broadcast(bits)
-    schema = common.arrow_schema("rep bigint, set_key bigint, set binary")
+
+    def known(ids: DataFrame):
+        shape = bitmap.shape_for(ids.count(), 1)
+        bits = bitmap.merged(bitmap.sketch(ids, lambda b: scramble(b.column(0).to_numpy()), shape), shape, least=1)
+        return shape, docs.sparkSession.sparkContext.broadcast(bits)
+
+    shape, held = known(wanted)
+    shape_again, held_again = known(several)
+    ddl = "rep bigint, set_key bigint, set binary, again boolean"
+    schema = common.arrow_schema(ddl)
 
     def run(batches):
         for part in common.slices(batches):
@@ -151,12 +195,18 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
             sets = shingle_sets(common.binary_list(part.column("text")), size)
             blobs = [s.tobytes() for s in sets]
             keys = common.word_hashes(blobs).view(np.int64)
-            yield common.as_batch({"rep": part.column("doc_id"), "set_key": keys, "set": blobs}, schema)
+            again = bitmap.test(scramble(part.column("doc_id").to_numpy()), held_again.value, shape_again)
+            yield common.as_batch({"rep": part.column("doc_id"), "set_key": keys, "set": blobs, "again": again}, schema)
         common.trim()
 
     rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
-    found = rows.mapInArrow(run, "rep bigint, set_key bigint, set binary").join(wanted, "rep", "left_semi")
-    return found.dropDuplicates(["rep", "set_key"]).select("rep", "set")
+    found = cut(rows.mapInArrow(run, ddl))
+    if not several.limit(1).count():
+        return found.select("rep", "set")
+    once = found.where("not again").select("rep", "set")
+    out = cut(once.unionByName(found.where("again").dropDuplicates(["rep", "set_key"]).select("rep", "set")))
+    drop(found)
+    return out
 
 
 def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -188,37 +238,57 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "sa", "sb").mapInArrow(run, "u bigint, v bigint")
 
 
-def _fine(sets: DataFrame, wanted: DataFrame) -> DataFrame:
-    """rep, n and the odd sketch of the whole set, of wanted sets."""
-    ddl = "rep bigint, n bigint, sketch array<bigint>"
+def _fine(sets: DataFrame, wanted: DataFrame, banded: bool = False) -> DataFrame:
+    """rep, n and the odd sketch of the whole set, and the band hashes if asked for, of wanted sets."""
+    ddl = "rep bigint, n bigint, sketch array<bigint>" + ", bands array<bigint>" * banded
     schema = common.arrow_schema(ddl)
 
     def run(batches):
         for b in batches:
-            out, sizes = [], []
+            out, sizes, bands = [], [], []
             for blob in common.binary_list(b.column("set")):
                 values = np.frombuffer(blob, np.uint64)
                 flips = np.bincount((common.mix(values ^ np.uint64(3)) % np.uint64(FINE_BITS)).astype(np.int64), minlength=FINE_BITS) & 1
                 out.append(np.packbits(flips.astype(np.uint8), bitorder="little").view(np.int64).tolist())
                 sizes.append(len(values))
-            yield common.as_batch({"rep": b.column("rep"), "n": sizes, "sketch": out}, schema)
+                if banded:
+                    bands.append(bands_of(samples_of(values, np.zeros(1, np.int64), BANDS * ROWS), ROWS)[0].view(np.int64).tolist() if len(values) else [0] * BANDS)
+            yield common.as_batch({"rep": b.column("rep"), "n": sizes, "sketch": out, "bands": bands}, schema)
         common.trim()
 
     return sets.join(wanted, "rep", "left_semi").mapInArrow(run, ddl)
 
 
 def _apart(members: DataFrame, labels: DataFrame) -> DataFrame:
-    """key, size, outer (members outside the main component), main, rep, label of the buckets that hold more than one component."""
+    """key, size, outer (members outside the main component), main, rep, label of the buckets that hold more than one component.
+
+    Of buckets with the very same outsiders a member of their main component is listed in that of least key alone:
+    it meets the same rows there. Size counts the members listed.
+    """
     named = members.join(labels, members.rep == labels.node, "left").select("key", "rep", F.coalesce("label", "rep").alias("label"))
     sizes = named.groupBy("key", "label").agg(F.count("*").alias("_n"))
-    mixed = sizes.groupBy("key").agg(F.sum("_n").alias("size"), F.count("*").alias("_labels"), F.max(F.struct("_n", "label")).alias("_main")).where("_labels > 1")
-    return named.join(mixed.select("key", "size", (F.col("size") - F.col("_main._n")).alias("outer"), F.col("_main.label").alias("main")), "key")
+    mixed = sizes.groupBy("key").agg(F.sum("_n").alias("_all"), F.count("*").alias("_labels"), F.max(F.struct("_n", "label")).alias("_main")).where("_labels > 1")
+    row = ("key", "outer", "main", "rep", "label")
+    listed = cut(named.join(mixed.select("key", (F.col("_all") - F.col("_main._n")).alias("outer"), F.col("_main.label").alias("main")), "key").select(*row))
+    own, others = listed.where("label = main"), listed.where("label <> main")
+    mark = lambda seed: F.sum(F.xxhash64("rep", F.lit(seed)).cast("decimal(38,0)"))
+    marks = others.groupBy("key").agg(mark(1).alias("_m1"), mark(2).alias("_m2"))
+    first = own.join(marks, "key").groupBy("rep", "label", "main", "outer", "_m1", "_m2").agg(F.min("key").alias("key"))
+    left = cut(first.select(*row).unionByName(others.select(*row)))
+    out = cut(left.join(left.groupBy("key").agg(F.count("*").alias("size")), "key"))
+    drop(listed, left)
+    return out
+
 
+def _partners(apart: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
+    """All candidate pairs (a, b) between components that share a bucket."""
+    return _met(apart, sketches, percent).select("a", "b").distinct()
 
-def _partners(apart: DataFrame, sketches: DataFrame, percent: int, fan: int | None = None) -> DataFrame:
+
+def _met(apart: DataFrame, sketches: DataFrame, percent: int, fan: int | None = None) -> DataFrame:
     """Candidate pairs (a, b) between components that share a bucket: all, or the best `fan` of each outsider.
 
-    A pair that shares several buckets is looked at in that of its first common band alone.
+    Where an outsider has more than `fan`, a row of the bucket's key alone says so. A pair that shares several buckets is looked at in that of the least key alone.
     """
     full = apart.join(sketches.select("rep", "n", "sketch", "bands"), "rep")
     # every chunk of members meets every part of the outsiders, each in a group of its own
@@ -234,61 +304,79 @@ def _partners(apart: DataFrame, sketches: DataFrame, percent: int, fan: int | No
         asking = table.column("asks").to_numpy()
         sketch, bands = (np.concatenate([c.flatten().to_numpy() for c in table.column(x).chunks]).reshape(len(rep), -1) for x in ("sketch", "bands"))
         sketch, key = sketch.view(np.uint64), table.column("key")[0].as_py()
-        m, found = np.flatnonzero(~asking), []
+        m, found, more = np.flatnonzero(~asking), [], False
         for q in np.flatnonzero(asking):
             at = m[(label[m] != label[q]) & (100 * np.minimum(n[m], n[q]) >= percent * np.maximum(n[m], n[q]))]
             apart_by, total = unshared(np.bitwise_count(sketch[at] ^ sketch[q]).sum(axis=1, dtype=np.int64), FINE_BITS), n[at] + n[q]
             order = np.flatnonzero(apart_by <= most_unshared(total, percent, FINE_BITS))
-            first = (bands[at[order]] == bands[q]).argmax(axis=1)
-            order = order[bands[q][first] == key]
+            common_keys = np.where(bands[at[order]] == bands[q], bands[q], np.iinfo(np.int64).max)
+            order = order[common_keys.min(axis=1, initial=np.iinfo(np.int64).max) == key]
             if fan is not None and len(order) > fan:
-                order = order[np.argsort((apart_by / total)[order], kind="stable")[:fan]]
+                order, more = order[np.argsort((apart_by / total)[order], kind="stable")[:fan]], True
             found.append(np.stack([np.minimum(rep[q], rep[at[order]]), np.maximum(rep[q], rep[at[order]])]))
         pairs = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
-        return pa.table({"a": pa.array(pairs[0], pa.int64()), "b": pa.array(pairs[1], pa.int64())})
+        a, b = (pa.array([*p.tolist(), *([None] * more)], pa.int64()) for p in pairs)
+        return pa.table({"a": a, "b": b, "key": pa.array([None] * pairs.shape[1] + [key] * more, pa.int64())})
 
-    return own.unionByName(asks).groupBy("key", "chunk", "part").applyInArrow(meet, "a bigint, b bigint").distinct()
+    return own.unionByName(asks).groupBy("key", "chunk", "part").applyInArrow(meet, "a bigint, b bigint, key bigint")
 
 
 def labelled(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """doc_id, n (set size) and component_id (least id reached by links) of every row."""
     signed = cut(signatures(docs, size))
     alive = signed.where("n > 0 and doc_id is not null")
-    classes = cut(alive.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("_last"), F.count("*").alias("_rows"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch")))
+    classes = cut(_classes(alive))
     ids = cut(signed.select("doc_id", "n", "k1", "k2"))
     drop(signed)
+    one = F.struct("k1", "k2", "n")
+    several = cut(ids.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("_rows"), F.min(one).alias("_a"), F.max(one).alias("_z")).where("_rows > 1").select("doc_id", (F.col("_a") != F.col("_z")).alias("differ")))
     shown = cut(_shared_keys(classes))
     shared = shown.groupBy("key").agg(F.min("rep").alias("hub"), F.max("rep").alias("_last")).where("hub < _last").select("key", "hub")
     members = cut(shown.join(shared, "key"))
     drop(shown)
     tried = cut(_likely(members.where("hub < rep").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct(), classes.select("rep", "n", "sketch"), percent))
-    sets = cut(_sets_of(docs, members.select("rep").distinct(), size))
-    links = cut(_confirmed(tried, sets, percent).unionByName(_bridges(ids, classes)))
+    sets = _sets_of(docs, members.select("rep").distinct(), several.select("doc_id"), size)
+    # each member meets its likeliest hub, then those of other components
+    best = cut(tried.groupBy("b").agg(F.max_by("a", F.struct("likely", -F.col("a"))).alias("a")).select("a", "b"))
+    nearest = cut(_confirmed(best, sets, percent).unionByName(_bridges(ids, classes, several)))
+    labels = components(nearest)
+    still = cut(_across(tried.select("a", "b").join(best, ["a", "b"], "left_anti"), labels))
+    links = cut(nearest.unionByName(_confirmed(still, sets, percent)))
+    drop(labels, nearest)
+    tested = best.unionByName(still)
     inside = members.select("key", "rep")
     labels = components(links)
-    apart = cut(_apart(inside, labels))
-    fine = cut(_fine(sets, apart.select("rep").distinct()).join(classes.select("rep", "bands"), "rep"))
-    found = cut(_partners(apart, fine, percent, FAN).join(tried, ["a", "b"], "left_anti"))
+    apart = _apart(inside, labels)
+    fine = cut(_fine(sets, apart.select("rep").distinct(), banded=True))
+    met = cut(_met(apart, fine, percent, FAN))
+    found = cut(met.where("key is null").select("a", "b").distinct().join(tested, ["a", "b"], "left_anti"))
     more = cut(_confirmed(found, sets, percent))
     drop(labels, apart)
     labels = components(links.unionByName(more))
-    apart = cut(_apart(inside, labels))
-    rest = cut(_partners(apart, fine, percent).join(tried.unionByName(found), ["a", "b"], "left_anti"))
+    # every pair of the other buckets is confirmed or ruled out
+    unsettled = cut(met.where("key is not null").select("key").distinct())
+    apart = _apart(inside.join(unsettled, "key", "left_semi"), labels)
+    rest = cut(_partners(apart, fine, percent).join(tested.unionByName(found), ["a", "b"], "left_anti"))
     last = cut(_confirmed(rest, sets, percent))
     drop(labels)
     labels = components(links.unionByName(more).unionByName(last))
     groups = cut(classes.where("_rows > 1").select("k1", "k2", "n", "rep"))
-    drop(classes, members, tried, sets, links, apart, fine, found, more, rest, last)
+    drop(classes, members, several, tried, sets, best, still, links, apart, fine, met, found, more, unsettled, rest, last)
     placed = ids.join(groups, ["k1", "k2", "n"], "left")
     placed = placed.withColumn("_rep", F.when(F.col("n") > 0, F.coalesce("rep", "doc_id")).otherwise(F.col("doc_id")))
     return placed.join(labels, F.col("_rep") == F.col("node"), "left").select("doc_id", "n", F.coalesce("label", "_rep").alias("component_id"))
 
 
-def _bridges(ids: DataFrame, classes: DataFrame) -> DataFrame:
+def _across(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """Pairs (a, b) whose ends are not yet of one component."""
+    ends = pairs.join(labels.toDF("a", "_la"), "a", "left").join(labels.toDF("b", "_lb"), "b", "left")
+    return ends.where(F.coalesce("_la", "a") != F.coalesce("_lb", "b")).select("a", "b")
+
+
+def _bridges(ids: DataFrame, classes: DataFrame, several: DataFrame) -> DataFrame:
     """Links (u, v) from an id that several sets have to the class of each."""
     alive = ids.where("n > 0 and doc_id is not null")
-    several = alive.groupBy("doc_id").agg(F.min(F.struct("k1", "k2", "n")).alias("_a"), F.max(F.struct("k1", "k2", "n")).alias("_z")).where("_a <> _z").select("doc_id")
-    return alive.join(several, "doc_id", "left_semi").join(classes.select("k1", "k2", "n", "rep"), ["k1", "k2", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
+    return alive.join(several.where("differ"), "doc_id", "left_semi").join(classes.select("k1", "k2", "n", "rep"), ["k1", "k2", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
 
 
 def digests(docs: DataFrame, size: int = 2, percent: int = PERCENT) -> DataFrame:
