@@ -191,3 +191,32 @@ def test_plan_tree(spark, shapes):
     assert p.build().count() == shapes.where("id < 50").count()
     j = tree.join_plan(lambda: shapes, lambda: shapes, lambda a, b: a.join(b, "id"), lambda d: d)
     assert j.pipelines() == [["parse left"], ["parse right"], ["grid join", "finish"]]
+
+
+@pytest.mark.parametrize("style", ["spaced", "lines"])
+def test_serial_holds_a_piece_and_one_feature(spark, shapes, tmp_path, style):
+    """The serial reader never asks for more than a step, and features come out before the file is read."""
+    import io
+
+    geojson.write(shapes.where("id < 40"), str(tmp_path / style), 1, style)
+    data = next((tmp_path / style).glob("part-*")).read_bytes()
+    level = geojson.feature_depth(lambda n: data[:n])
+    want = None
+    for step in (len(data), 4096, 777, 64, 3):
+        asked = []
+
+        class File(io.BytesIO):
+            def read(self, n=-1):
+                asked.append(n)
+                return super().read(n)
+
+        f, got, early = File(data), [], 0
+        for found in geojson.in_order(f, level, step):
+            got += found
+            early += f.tell() < len(data)
+        assert set(asked) == {step} and (early or step == len(data))
+        assert all(data[o : o + len(d)] == d for o, d in got)
+        want = want or got
+        assert got == want and len(got) == len(rows(shapes.where("id < 40")))
+    with pytest.raises(ValueError, match="breaks off"):
+        list(geojson.in_order(io.BytesIO(data[: len(data) // 2]), level, 100))
