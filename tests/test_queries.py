@@ -74,3 +74,37 @@ def test_metrics(spark):
     assert set(metrics.data_to_query(None, lambda _: spark.range(3))) == {"load", "query", "data_to_query"}
     assert metrics.planning_seconds(spark.range(3)) >= 0
     assert metrics.skew(spark.createDataFrame([(1,), (1,), (2,)], "k int"), "k").first().largest == 2
+
+
+def test_nested_loop_has_no_bound(spark, monkeypatch):
+    """Every block of one side meets every block of the other: the same pairs for blocks of any size, past the old bound too."""
+    from pyspark.sql import functions as F
+
+    from rawspatial.operators import gridjoin
+
+    box = carriers.box_ring(*(F.col("x").cast("double") + d for d in (0, 0)), *(F.col("x").cast("double") + d for d in (2, 1)))
+    side = lambda lo, hi: spark.range(lo, hi).select("id", (F.col("id") % 50 * 5).alias("x")).select("id", box.alias("ring"))
+    pairs = lambda df: sorted((r.id_a, r.id_b) for r in df.collect())
+    want = pairs(gridjoin.grid_join(side(0, 120), side(200, 300)))
+    assert len(want) == 240
+    for loop in (16_384, 37):
+        monkeypatch.setattr(systems, "LOOP", loop)
+        assert pairs(systems.nested_loop_join(side(0, 120), side(200, 300))) == want
+    assert pairs(systems.nested_loop_join(side(0, 0), side(200, 300))) == []
+    monkeypatch.setattr(systems, "LOOP", 4096)
+    assert systems.nested_loop_join(side(0, 8000), side(10_000, 18_000)).count() == 8000 * 160  # 64,000,000 pairs
+
+
+def test_reread_reads_a_shape_once(spark, tmp_path):
+    """A shape of many pairs has one row to read, and shapes of none have none."""
+    from rawspatial.formats import geojson
+    from rawspatial.workloads import joins
+
+    g = carriers.polygons(spark, "/root/testdata/sf0.001").where("id < 60")
+    geojson.write(g, str(tmp_path), 1)
+    kept = geojson.read(spark, str(tmp_path)).select("id", "path", "off", "len")
+    ids = sorted(r.id for r in kept.collect())[:3]
+    pairs = spark.createDataFrame([(i, k) for i in ids for k in range(20)], "id_a bigint, id_b bigint")
+    got = joins.shapes_again(kept, pairs, "id_a", str(tmp_path)).collect()
+    want = {r.id: r.ring for r in g.collect()}
+    assert sorted(r.id_a for r in got) == ids and all(r.ring == want[r.id_a] for r in got)
