@@ -108,3 +108,19 @@ def test_reread_reads_a_shape_once(spark, tmp_path):
     got = joins.shapes_again(kept, pairs, "id_a", str(tmp_path)).collect()
     want = {r.id: r.ring for r in g.collect()}
     assert sorted(r.id_a for r in got) == ids and all(r.ring == want[r.id_a] for r in got)
+
+
+@pytest.mark.parametrize("name", ["q_skew_objects_20", "q_skew_objects_200_resync", "q_skew_objects_2000_speculate"])
+def test_skewed_objects_come_from_the_table(spark, tmp_path, name):
+    """More customers give more vertices in the same number of objects; what was made up had one size."""
+    one = spark.read.parquet(f"{SF}/customer.parquet")
+    one.unionByName(one.withColumn("c_custkey", F.col("c_custkey") + 100_000)).write.parquet(str(tmp_path / "customer.parquet"))
+    n = int(name.split("_")[3])
+    for folder in (SF, str(tmp_path)):
+        own = spark.read.parquet(f"{folder}/customer.parquet")
+        got = QUERIES[name](spark, folder).first()
+        sizes = [3 * r["count"] for r in own.groupBy(F.col("c_custkey") % n).count().collect()]
+        assert (got.n_objects, got.n_vertices, got.max_vertices) == (len(sizes), sum(sizes), max(sizes))
+        db = duckdb.connect()
+        db.execute(f"CREATE VIEW customer AS SELECT * FROM read_parquet('{folder}/customer.parquet{'/*.parquet' if folder != SF else ''}')")
+        assert db.execute(SQL[name]).fetchall() == [tuple(got)]
