@@ -171,31 +171,30 @@ def _shared_keys(classes: DataFrame) -> DataFrame:
     return classes.select("rep", "bands").mapInArrow(run, "rep bigint, key bigint")
 
 
+def _known(ids: DataFrame, depth: int = 1):
+    """A test for tasks, sized by a table of ids (one column, none null): which of an array's ids are in it, and a few that are not."""
+    scramble = lambda x: common.mix(x.to_numpy().astype(np.uint64))
+    shape = bitmap.shape_for(ids.count(), depth)
+    held = ids.sparkSession.sparkContext.broadcast(bitmap.merged(bitmap.sketch(ids, lambda b: scramble(b.column(0)), shape), shape, least=1))
+    return lambda column: bitmap.test(scramble(column), held.value, shape)
+
+
 def _sets_of(docs: DataFrame, wanted: DataFrame, several: DataFrame, size: int) -> DataFrame:
     """rep and each of its full sets for wanted ids, and a few other sets: a bitmap sized by the wanted passes some.
 
     Only the sets of ids that have several rows are shuffled, so that each set of an id is there once.
     """
-    scramble = lambda ids: common.mix(ids.astype(np.uint64))
-
-    def known(ids: DataFrame):
-        shape = bitmap.shape_for(ids.count(), 1)
-        bits = bitmap.merged(bitmap.sketch(ids, lambda b: scramble(b.column(0).to_numpy()), shape), shape, least=1)
-        return shape, docs.sparkSession.sparkContext.broadcast(bits)
-
-    shape, held = known(wanted)
-    shape_again, held_again = known(several)
+    likely, several_rows = _known(wanted), _known(several)
     ddl = "rep bigint, set_key bigint, set binary, again boolean"
     schema = common.arrow_schema(ddl)
 
     def run(batches):
         for part in common.slices(batches):
-            likely = bitmap.test(scramble(part.column("doc_id").to_numpy()), held.value, shape)
-            part = part.filter(pa.array(likely))
+            part = part.filter(pa.array(likely(part.column("doc_id"))))
             sets = shingle_sets(common.binary_list(part.column("text")), size)
             blobs = [s.tobytes() for s in sets]
             keys = common.word_hashes(blobs).view(np.int64)
-            again = bitmap.test(scramble(part.column("doc_id").to_numpy()), held_again.value, shape_again)
+            again = several_rows(part.column("doc_id"))
             yield common.as_batch({"rep": part.column("doc_id"), "set_key": keys, "set": blobs, "again": again}, schema)
         common.trim()
 
@@ -385,12 +384,40 @@ def digests(docs: DataFrame, size: int = 2, percent: int = PERCENT) -> DataFrame
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"), kept.alias("kept"))
 
 
+def _without(docs: DataFrame, ids: DataFrame, gone: DataFrame) -> DataFrame:
+    """The rows of docs whose id is not among the gone. ids: those of docs that are not null, once or more.
+
+    Texts are hardly shuffled: a bitmap of the gone passes a few other ids, which are found among the ids alone and make up a second one.
+    Rows outside the first stay, those in the first but not in the second go, and only rows in both meet the gone.
+    """
+    own, name = common.fresh(docs, "_own", "_gone")
+    maybe = _known(gone, 2)
+
+    def likely(batches):
+        for b in batches:
+            yield b.filter(pa.array(maybe(b.column(0)), pa.bool_()))
+
+    spared = _known(cut(ids.mapInArrow(likely, "doc_id bigint").join(gone, "doc_id", "left_anti").distinct()), 2)
+    keyed = docs.withColumn(own, F.col("doc_id").cast("bigint"))
+
+    def rows(test):
+        def run(batches):
+            for b in batches:
+                yield b.filter(pa.array(test(b.column(own).fill_null(0), b.column(own).is_valid().to_numpy(False)), pa.bool_()))
+
+        return keyed.mapInArrow(run, keyed.schema)
+
+    clear = rows(lambda ids, valid: ~(valid & maybe(ids)))
+    both = rows(lambda ids, valid: valid & maybe(ids) & spared(ids))
+    left = clear.unionByName(both.join(gone.toDF(name), F.col(own) == F.col(name), "left_anti"))
+    return left.select(docs.columns)
+
+
 def keep(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """The rows of docs, all columns, that stay: of each component the least id; of rows of equal id one."""
     found = cut(labelled(docs, size, percent))
-    (name,) = common.fresh(docs, "_gone")
-    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias(name)).distinct()
-    left = docs.join(gone, F.col("doc_id") == F.col(name), "left_anti")
+    gone = cut(found.where("doc_id <> component_id").select("doc_id").distinct())
+    left = _without(docs, found.where("doc_id is not null").select("doc_id"), gone)
     twice = found.where("doc_id is not null and n > 0").groupBy("doc_id").count().where("count > 1").limit(1).count()
     if twice:
         some = left.where("doc_id is not null and text is not null").dropDuplicates(["doc_id"])

@@ -132,3 +132,25 @@ def test_whole_set_sketch_bounds():
             places = rng.integers(0, bits, extra)
             differ = np.array([(np.bincount(places, minlength=bits) & 1).sum()])
             assert neardup.unshared(differ, bits)[0] <= neardup.most_unshared(np.array([2 * shared + extra]), 80, bits)[0]
+
+
+def test_texts_are_not_shuffled_to_the_ids_that_go(spark):
+    rng = random.Random(5)
+    text = lambda: " ".join(f"{rng.getrandbits(64):x}" for _ in range(60))
+    rows = [(i, text(), "x") for i in range(1500)]
+    rows += [(5000 + i, rows[3 * i][1], "y") for i in range(300)] + [(None, rows[0][1], "z"), (None, None, "z"), (9000, "", "e")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, more string")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        left = neardup.keep(docs)
+        spark.sparkContext.setJobGroup("kept", "kept")
+        kept = left.collect()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert sorted(map(str, (tuple(r) for r in kept))) == sorted(map(str, (r for r in rows if r[0] is None or not 5000 <= r[0] < 9000)))
+    tracker, store = spark.sparkContext.statusTracker(), spark.sparkContext._jsc.sc().statusStore()
+    stages = {s for j in tracker.getJobIdsForGroup("kept") for s in tracker.getJobInfo(j).stageIds}
+    shuffled = sum(store.lastStageAttempt(s).shuffleWriteBytes() for s in stages)
+    assert shuffled < 0.1 * sum(len(r[1] or "") for r in rows)
