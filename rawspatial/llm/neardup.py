@@ -238,13 +238,18 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def _fine(sets: DataFrame, wanted: DataFrame, banded: bool = False) -> DataFrame:
-    """rep, n and the odd sketch of the whole set, and the band hashes if asked for, of wanted sets."""
+    """rep, n and the odd sketch of the whole set, and the band hashes if asked for, of wanted sets and a few others.
+
+    The sets are picked where they lie, by a bitmap of the wanted.
+    """
+    likely = _known(wanted)
     ddl = "rep bigint, n bigint, sketch array<bigint>" + ", bands array<bigint>" * banded
     schema = common.arrow_schema(ddl)
 
     def run(batches):
         for b in batches:
             out, sizes, bands = [], [], []
+            b = b.filter(pa.array(likely(b.column("rep")), pa.bool_()))
             for blob in common.binary_list(b.column("set")):
                 values = np.frombuffer(blob, np.uint64)
                 flips = np.bincount((common.mix(values ^ np.uint64(3)) % np.uint64(FINE_BITS)).astype(np.int64), minlength=FINE_BITS) & 1
@@ -255,7 +260,7 @@ def _fine(sets: DataFrame, wanted: DataFrame, banded: bool = False) -> DataFrame
             yield common.as_batch({"rep": b.column("rep"), "n": sizes, "sketch": out, "bands": bands}, schema)
         common.trim()
 
-    return sets.join(wanted, "rep", "left_semi").mapInArrow(run, ddl)
+    return sets.select("rep", "set").mapInArrow(run, ddl)
 
 
 def _apart(members: DataFrame, labels: DataFrame) -> DataFrame:

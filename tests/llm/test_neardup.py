@@ -154,3 +154,18 @@ def test_texts_are_not_shuffled_to_the_ids_that_go(spark):
     stages = {s for j in tracker.getJobIdsForGroup("kept") for s in tracker.getJobInfo(j).stageIds}
     shuffled = sum(store.lastStageAttempt(s).shuffleWriteBytes() for s in stages)
     assert shuffled < 0.1 * sum(len(r[1] or "") for r in rows)
+
+
+def test_whole_sets_are_sketched_where_they_lie(spark):
+    sets = spark.createDataFrame([(i, np.arange(i, i + 30, dtype=np.uint64).tobytes()) for i in range(2000)], "rep bigint, set binary")
+    wanted = spark.range(0, 2000, 7).toDF("rep")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        fine = neardup._fine(sets, wanted, banded=True)
+        assert "Exchange" not in fine._jdf.queryExecution().executedPlan().toString()
+        found = {r.rep: r for r in fine.collect()}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert set(range(0, 2000, 7)) <= set(found) and len(found) < 600
+    assert all(r.n == 30 and len(r.sketch) == neardup.FINE_BITS // 64 and len(r.bands) == neardup.BANDS for r in found.values())
