@@ -50,7 +50,7 @@ class Network:
 
     def inputs(self, words: list[str]):
         raw = [w.encode() for w in words]
-        flat, sizes = lexical.ragged([lexical.grams(w, 3, 4) for w in raw], self.buckets)
+        flat, sizes = lexical.gram_rows(raw, 3, 4, self.buckets)
         return np.array([zlib.crc32(w) % self.buckets for w in raw], np.int64), flat, sizes
 
     def vectors(self, inputs) -> np.ndarray:

@@ -105,3 +105,15 @@ def test_very_long_text():
     text = rng.choices(words, k=300_000)
     windows = [toxicity.scores(net, [text[s : s + 16]])[0] for s in range(0, 800, 8)]
     assert toxicity.scores(net, [text, []])[0] >= max(windows) - 1e-4
+
+
+def test_grams_of_many_words_are_those_of_each():
+    from rawspatial.llm import lexical
+
+    rng = np.random.default_rng(8)
+    words = [bytes(rng.integers(0, 256, n, dtype=np.uint8)) for n in [0, 1, 2, 3, 4, 40, *rng.integers(0, 12, 200)]] + ["größe".encode()]
+    for some in (words, words[:1], []):
+        for low, high in ((3, 4), (1, 5), (2, 2)):
+            flat, sizes = lexical.gram_rows(some, low, high, 1 << 15)
+            expected, lengths = lexical.ragged([lexical.grams(w, low, high) for w in some], 1 << 15)
+            assert flat.tolist() == expected.tolist() and sizes.tolist() == lengths.tolist()
