@@ -95,6 +95,18 @@ def test_nested_loop_has_no_bound(spark, monkeypatch):
     assert systems.nested_loop_join(side(0, 8000), side(10_000, 18_000)).count() == 8000 * 160  # 64,000,000 pairs
 
 
+def test_nested_loop_shuffles_no_copies(spark, monkeypatch):
+    """Blocks are read again for each meeting; rows are not dealt out in copies. A very wide box among small ones meets all that it should."""
+    monkeypatch.setattr(systems, "LOOP", 50)
+    ring = lambda x, w: [{"x": float(i), "y": float(j)} for i, j in ((x, 0), (x + w, 0), (x + w, 1), (x, 1))]
+    shapes = lambda boxes: spark.createDataFrame([(i, ring(x, w)) for i, x, w in boxes], "id bigint, ring array<struct<x:double,y:double>>")
+    one, two = [(i, i * 37 % 200 * 3, 5 if i else 900) for i in range(170)], [(1000 + i, i * 53 % 210 * 3, 7 if i % 60 else 400) for i in range(190)]
+    joined = systems.nested_loop_join(shapes(one), shapes(two))
+    tree = joined._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapCoGroups" not in tree and "hashpartitioning" not in tree and "Generate" not in tree
+    assert sorted((r.id_a, r.id_b) for r in joined.collect()) == sorted((i, j) for i, x, w in one for j, u, v in two if x <= u + v and u <= x + w)
+
+
 def test_reread_reads_a_shape_once(spark, tmp_path):
     """A shape of many pairs has one row to read, and shapes of none have none."""
     from rawspatial.formats import geojson
